@@ -7,7 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .language import op6_language
+from .packing import op5_packing
 from .quality import op9_quality
+from .token_store import op10_token_store
 from .toxicity import op3_toxicity
 
 
@@ -15,7 +17,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_toxicity": op3_toxicity,
         "op6_language": op6_language,
+        "op5_packing": op5_packing,
         "op9_quality": op9_quality,
+        "op10_token_store": op10_token_store,
     }
 
 
