@@ -11,12 +11,14 @@ from .packing import op5_packing
 from .quality import op9_quality
 from .token_store import op10_token_store
 from .toxicity import op3_toxicity
+from .warc import op7_warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_toxicity": op3_toxicity,
         "op6_language": op6_language,
+        "op7_warc": op7_warc,
         "op5_packing": op5_packing,
         "op9_quality": op9_quality,
         "op10_token_store": op10_token_store,
