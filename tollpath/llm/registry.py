@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .language import op6_language
+from .near_dup import op1_near_dup
 from .packing import op5_packing
 from .quality import op9_quality
 from .token_store import op10_token_store
@@ -16,6 +17,7 @@ from .warc import op7_warc
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_near_dup": op1_near_dup,
         "op3_toxicity": op3_toxicity,
         "op6_language": op6_language,
         "op7_warc": op7_warc,
