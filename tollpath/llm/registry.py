@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .decontaminate import op8_decontaminate
 from .language import op6_language
 from .near_dup import op1_near_dup
 from .packing import op5_packing
@@ -21,6 +22,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_toxicity": op3_toxicity,
         "op6_language": op6_language,
         "op7_warc": op7_warc,
+        "op8_decontaminate": op8_decontaminate,
         "op5_packing": op5_packing,
         "op9_quality": op9_quality,
         "op10_token_store": op10_token_store,
