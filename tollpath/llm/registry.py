@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op8_decontaminate
 from .language import op6_language
+from .line_dedup import op2_line_dedup
 from .near_dup import op1_near_dup
 from .packing import op5_packing
 from .quality import op9_quality
@@ -19,6 +20,7 @@ from .warc import op7_warc
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_near_dup": op1_near_dup,
+        "op2_line_dedup": op2_line_dedup,
         "op3_toxicity": op3_toxicity,
         "op6_language": op6_language,
         "op7_warc": op7_warc,
