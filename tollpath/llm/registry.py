@@ -12,6 +12,7 @@ from .line_dedup import op2_line_dedup
 from .near_dup import op1_near_dup
 from .packing import op5_packing
 from .quality import op9_quality
+from .repeats import op4_repeats
 from .token_store import op10_token_store
 from .toxicity import op3_toxicity
 from .warc import op7_warc
@@ -25,6 +26,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_language": op6_language,
         "op7_warc": op7_warc,
         "op8_decontaminate": op8_decontaminate,
+        "op4_repeats": op4_repeats,
         "op5_packing": op5_packing,
         "op9_quality": op9_quality,
         "op10_token_store": op10_token_store,
