@@ -47,8 +47,16 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def small_batches(spark: SparkSession, rows: int = 2_000) -> None:
+    """Arrow batches of texts stay small: a run-time setting, lowered only."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(name)) > rows:
+        spark.conf.set(name, rows)
+
+
 def text_bytes(docs: DataFrame, *extra: str) -> DataFrame:
     """(doc_id, body) with body = the whole text as UTF-8 bytes, null read as empty."""
+    small_batches(docs.sparkSession)
     return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("body"), *extra)
 
 

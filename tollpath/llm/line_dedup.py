@@ -29,7 +29,7 @@ from .common import U64, WordHash, by_bytes, keep_hashed, materialize, mix, read
 SKETCH = 1 << 20
 SLICES = 16
 RARE = 256
-NEAR = 64
+NEAR = RARE
 TOKEN = U64((1 << 48) - 1)
 LINES = "doc_id long, line_no int, n int, d1 long, d2 long, parity long, keys array<long>, places array<int>"
 
@@ -225,13 +225,13 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     sc = docs.sparkSession.sparkContext
     lines = materialize(text_bytes(docs).mapInArrow(_lines(sc.broadcast(word_counts(docs)), percent), LINES), "lines")
     firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).select("d1", "d2", "f.doc_id", "f.line_no", "copies"), "firsts")
-    reps = lines.join(firsts.drop("copies"), ["d1", "d2", "doc_id", "line_no"], "left_semi").dropDuplicates(["doc_id", "line_no"])
+    reps = lines.join(firsts.drop("copies"), ["d1", "d2", "doc_id", "line_no"], "left_semi")
     posts = reps.filter(F.size("keys") > 0).select("doc_id", "line_no", "n", "parity", F.explode(F.arrays_zip("keys", "places")).alias("k"))
     posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "n", "parity", F.col("k.places").alias("place"))
     found, quota = None, 8
     while True:
         pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota), "xd long, xl int, yd long, yl int, more boolean")
-        pairs = materialize(pairs.groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
+        pairs = materialize(pairs.filter("xd <> yd OR xl <> yl").groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
         ends = pairs.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")).union(pairs.select("yd", "yl"))
         wanted = ends.groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("wanted"))
         sets = keep_hashed(text_bytes(docs), ends.select("doc_id").distinct()).dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "body", "wanted").mapInArrow(_line_sets, "doc_id long, line_no int, words array<long>")

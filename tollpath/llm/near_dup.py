@@ -27,7 +27,7 @@ from .common import U64, WordHash, by_bytes, materialize, mix, ngram_hashes, rea
 from .components import connected_components
 
 #: Pivots that a bucket may bring per round.
-PIVOTS = 32
+PIVOTS = 256
 
 
 def shingles(body: bytes, hashes: WordHash, width: int) -> np.ndarray:
@@ -113,27 +113,32 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     classes = table.filter("n > 0").groupBy(*key).agg(F.min("doc_id").alias("rep"))
     reps = table.join(classes, key).filter("doc_id = rep")
     postings = reps.select("rep", "n", F.explode("bands").alias("bucket"))
-    shared = postings.groupBy("bucket").agg(F.min("rep").alias("p"), F.max("rep").alias("q")).filter("p < q").drop("q")
-    live = materialize(postings.join(shared, "bucket").select("bucket", F.col("rep").alias("x"), "n", "p").distinct(), "buckets")
+    shared = postings.groupBy("bucket").agg(F.countDistinct("rep").alias("mates")).filter("mates > 1")
+    live = materialize(postings.join(shared, "bucket").select("bucket", F.col("rep").alias("x"), "n", "mates").distinct(), "buckets")
+    # Whoever meets most others is tried first: the original of a family, which its copies resemble more than each other.
+    live = live.drop("mates").join(live.groupBy("x").agg(F.sum("mates").alias("rank")), "x")
+    pivot = live.groupBy("bucket").agg(F.max_by(F.struct(F.col("x").alias("p"), F.col("n").alias("m")), F.struct("rank", "x")).alias("v"))
+    live = materialize(live.join(pivot, "bucket").select("bucket", "x", "n", "rank", "v.p", "v.m"), "live")
     wanted = live.select(F.col("x").alias("doc_id")).distinct()
     texts = materialize(text_bytes(docs).join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
 
     close = lambda m, n: (100 * F.least(m, n) >= percent * F.greatest(m, n))
-    sizes = live.select(F.col("x").alias("p"), F.col("n").alias("m")).distinct()
-    pairs = live.filter("x <> p").select("p", "x", "n").distinct().join(sizes, "p").filter(close(F.col("m"), F.col("n"))).select("p", "x")
+    first = live.filter((F.col("x") != F.col("p")) & close(F.col("m"), F.col("n")))
+    pairs = first.groupBy(F.least("p", "x").alias("a"), F.greatest("p", "x").alias("b")).agg(F.min("p").alias("p")).select("p", (F.col("a") + F.col("b") - F.col("p")).alias("x"))
+    pairs = materialize(pairs, "tested")
     links = [materialize(_linked(pairs, texts, width, percent), "confirmed")]
-    tested = [materialize(pairs, "tested")]
-    rest = live.filter("x <> p").select("bucket", "x", "n")
+    tested = [pairs.select(F.least("p", "x").alias("p"), F.greatest("p", "x").alias("x"))]
+    rest = live.filter("x <> p").select("bucket", "x", "n", "rank")
     while True:
         found = reduce(DataFrame.union, links)
         labels = connected_components(found)
-        rest = rest.join(labels, rest["x"] == labels["node"], "left").select("bucket", "x", "n", F.coalesce("component", "x").alias("c"))
+        rest = rest.join(labels, rest["x"] == labels["node"], "left").select("bucket", "x", "n", "rank", F.coalesce("component", "x").alias("c"))
         open_ = rest.groupBy("bucket").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).filter("c0 < c1").select("bucket")
         rest = materialize(rest.join(open_, "bucket"), "open")
         if rest.isEmpty():
             break
         major = rest.groupBy("bucket", "c").count().groupBy("bucket").agg(F.max_by("c", F.struct("count", "c")).alias("major"))
-        turn = Window.partitionBy("bucket").orderBy("x")
+        turn = Window.partitionBy("bucket").orderBy(F.desc("rank"), "x")
         pivots = rest.join(major, "bucket").filter("c <> major").withColumn("turn", F.row_number().over(turn)).filter(F.col("turn") <= PIVOTS)
         pivots = materialize(pivots.select("bucket", F.col("x").alias("p"), F.col("n").alias("m"), F.col("c").alias("pc")), "pivots")
         met = rest.join(pivots, "bucket").filter((F.col("c") != F.col("pc")) & close(F.col("m"), F.col("n")))
@@ -141,7 +146,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
         met = materialize(met.join(reduce(DataFrame.union, tested), ["p", "x"], "left_anti"), "tested")
         tested.append(met)
         links.append(materialize(_linked(met, texts, width, percent), "confirmed"))
-        rest = rest.join(pivots.select("bucket", F.col("p").alias("x")), ["bucket", "x"], "left_anti").select("bucket", "x", "n")
+        rest = rest.join(pivots.select("bucket", F.col("p").alias("x")), ["bucket", "x"], "left_anti").select("bucket", "x", "n", "rank")
     members = table.select("doc_id", *key).join(classes, key, "left")
     out = members.join(labels, members["rep"] == labels["node"], "left")
     component = F.coalesce("component", "rep", "doc_id")

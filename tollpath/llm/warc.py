@@ -6,8 +6,9 @@ record, so any file system and its commit protocol serve.  Payload digests are
 SHA-1 in base32.  Of records with equal payloads the one with the largest id is
 the response, the others become revisits without a payload.
 
-Reading (`format("warc")`): partitions are groups of whole files, or byte
-ranges of large ones that start at the next record.  Record-type and header
+Reading (`format("warc")`): partitions are groups of whole files, which the
+writer keeps to `FILE_RECORDS` records; with the option splitBytes, byte ranges
+that start at the next record head (fit for payloads without records inside).  Record-type and header
 predicates are decided on the header block; a payload that nobody asked for, or
 of a record that fails a predicate, is skipped unread.
 
@@ -29,6 +30,8 @@ from pyspark.sql.types import StructType
 from .common import fresh_path, read_table
 
 END = "\r\n\r\n"
+FILE_RECORDS = 20_000
+GROUP_BYTES = 64 << 20
 #: Fixed value: the base32 alphabet.
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 SCHEMA = "record_id string, record_type string, target_uri string, refers_to string, payload_digest string, content_length long, payload_bytes long, headers map<string,string>, payload binary"
@@ -78,7 +81,7 @@ def write_warc(records: DataFrame, folder: str) -> None:
         F.lit("\r\n"),
         F.when(revisit, "").otherwise(F.col("html")),
     )
-    records.select(text.alias("value")).write.option("lineSep", END).text(folder)
+    records.select(text.alias("value")).write.option("lineSep", END).option("maxRecordsPerFile", FILE_RECORDS).text(folder)
 
 
 class _Files(InputPartition):
@@ -96,7 +99,7 @@ class WarcReader(DataSourceReader):
     def __init__(self, schema: StructType, options: dict[str, str]):
         self.schema, self.names = schema, schema.fieldNames()
         self.path = options["path"]
-        self.split = int(options.get("splitbytes", 64 << 20))
+        self.split = int(options.get("splitbytes", 0))
         self.wanted: dict[str, set[str]] = {}
         if kinds := options.get("recordtypes"):
             self.wanted["record_type"] = set(kinds.split(","))
@@ -108,10 +111,11 @@ class WarcReader(DataSourceReader):
         store, where = fs.FileSystem.from_uri(self.path) if ":" in self.path else (fs.LocalFileSystem(), self.path)
         infos = [i for i in store.get_file_info(fs.FileSelector(where, recursive=True)) if i.is_file and not i.base_name.startswith(("_", "."))]
         out, group, held = [], [], 0
+        most = self.split or GROUP_BYTES
         for i in sorted(infos, key=lambda i: i.path):
-            for lo in range(0, i.size, self.split):
-                size = min(self.split, i.size - lo)
-                if group and held + size > self.split:
+            for lo in range(0, i.size, self.split or max(1, i.size)):
+                size = min(self.split or i.size, i.size - lo)
+                if group and held + size > most:
                     out.append(_Files(group))
                     group, held = [], 0
                 group.append((i.path, lo, lo + size))
@@ -158,7 +162,8 @@ class WarcReader(DataSourceReader):
                 hit = window.find(mark, at - base)
                 if hit >= 0:
                     at = base + hit + 4
-                    if self._head(window[at - base : at - base + 8192]) is not None:
+                    head = self._head(window[at - base : at - base + 8192])
+                    if head is not None and {"warc-type", "warc-record-id", "content-length"} <= head[0].keys():
                         break
                     continue
                 if len(window) < 1 << 18 or base >= hi:
