@@ -22,6 +22,7 @@ import re
 import struct
 import uuid
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -100,42 +101,69 @@ def decode_block(code: bytes | memoryview) -> np.ndarray:
 
 
 class WordIds:
-    """ids of whole texts by way of their white-space words, remembered for a bounded number of words."""
+    """ids of whole texts by way of their white-space words; words met once go when the memory is full."""
 
-    def __init__(self, path: str, bound: int = 300_000):
+    #: New words are tokenized this many at a time, as one text.
+    CHUNK = 500
+
+    def __init__(self, path: str, bound: int = 800_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.bound = Tokenizer.from_file(path), bound
-        self.clear()
-
-    def clear(self) -> None:
         self.row: dict[str, int] = {}
-        self.ids, self.start, self.size = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.ids, self.start, self.size, self.uses = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def _gather(self, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of some known words in a row, and where each word's end."""
+        size = self.size[index]
+        ends = np.cumsum(size)
+        return self.ids[np.repeat(self.start[index] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)], ends
+
+    def _forget(self) -> None:
+        keep = np.flatnonzero(self.uses > 1) if (self.uses > 1).sum() < self.bound // 2 else np.zeros(0, np.int64)
+        words = list(self.row)
+        self.row = {words[k]: j for j, k in enumerate(keep.tolist())}
+        self.ids, ends = self._gather(keep)
+        self.size = self.size[keep]
+        self.start, self.uses = ends - self.size, np.zeros(len(keep), np.int64)
+
+    def _learn(self, fresh: list[str]) -> None:
+        ids, sizes = [], []
+        for lo in range(0, len(fresh), self.CHUNK):
+            part = fresh[lo : lo + self.CHUNK]
+            got = self.tokenizer.encode(" ".join(part), add_special_tokens=False)
+            width = np.fromiter(map(len, part), np.int64, len(part)) + 1
+            at = np.fromiter((o[0] for o in got.offsets), np.int64, len(got.ids))
+            sizes.append(np.bincount(np.searchsorted(np.cumsum(width) - width, at, "right") - 1, minlength=len(part)))
+            ids.append(np.array(got.ids, np.uint32))
+        size = np.concatenate(sizes)
+        self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
+        self.size, self.ids = np.concatenate([self.size, size]), np.concatenate([self.ids, *ids])
+        self.uses = np.concatenate([self.uses, np.zeros(len(fresh), np.int64)])
+        self.row.update(zip(fresh, range(len(self.row), len(self.row) + len(fresh))))
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """One array of ids per text; equal to encoding the whole text, as no token crosses white space."""
         if len(self.row) > self.bound:
-            self.clear()
+            self._forget()
         odd = {i for i, t in enumerate(texts) if ODD_SPACE.search(t)}
         docs = [[] if i in odd else t.split() for i, t in enumerate(texts)]
-        fresh = list({w for d in docs for w in d} - self.row.keys())
-        if fresh:
-            got = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
-            size = np.fromiter(map(len, got), np.int64, len(got))
-            self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
-            self.size = np.concatenate([self.size, size])
-            self.ids = np.concatenate([self.ids, np.array([x for g in got for x in g], np.uint32)])
-            self.row.update(zip(fresh, range(len(self.row), len(self.row) + len(fresh))))
+        if fresh := list({w for d in docs for w in d} - self.row.keys()):
+            self._learn(fresh)
         index = np.fromiter((self.row[w] for d in docs for w in d), np.int64, sum(map(len, docs)))
-        size = self.size[index]
-        ends = np.cumsum(size)
-        flat = self.ids[np.repeat(self.start[index] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)]
-        words = np.cumsum([0, *map(len, docs)])
-        cuts = np.concatenate([[0], ends])[words]
+        self.uses += np.bincount(index, minlength=len(self.uses))
+        flat, ends = self._gather(index)
+        cuts = np.concatenate([[0], ends])[np.cumsum([0, *map(len, docs)])]
         return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, np.uint32) if i in odd else flat[cuts[i] : cuts[i + 1]] for i, t in enumerate(texts)]
 
 
+@lru_cache(maxsize=1)
+def known_words(path: str) -> WordIds:
+    """One memory of words per worker process, for all its tasks."""
+    return WordIds(path)
+
+
 def _open(uri: str):
     """(filesystem, path) of a file or a folder in the shared store."""
     from pyarrow import fs
@@ -148,7 +176,7 @@ def _writer(folder: str, path: str, end_id: int):
         store, where = _open(folder)
         part = TaskContext.get().partitionId()
         name, temporary = f"{where}/tokens-{part:08d}.s8b", f"{where}/.{uuid.uuid4().hex}"
-        words = WordIds(path)
+        words = known_words(path)
         docs, sizes, offsets, held, waiting, sink, at = [], [], [], [], 0, None, 0
 
         def flush(least: int) -> None:
