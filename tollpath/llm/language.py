@@ -191,8 +191,8 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str, min_share:
             for part in by_bytes(iter([batch]), "text"):
                 body = pc.fill_null(part.column("text").cast(pa.binary()), b"")
                 ids = pa.array(range(part.num_rows), pa.int64())
-                got = next(run(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])])), None)
-                good = [p != "und" and s >= min_share for p, s in zip(got.column("lang_pred").to_pylist(), got.column("score").to_pylist())]
+                out = list(run(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])])))
+                good = [p != "und" and s >= min_share for x in out for p, s in zip(x.column("lang_pred").to_pylist(), x.column("score").to_pylist())]
                 yield part.filter(pa.array(good))
 
     return docs.select(*names).mapInArrow(keep, docs.schema)
