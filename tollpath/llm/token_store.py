@@ -23,6 +23,7 @@ import struct
 import uuid
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -39,8 +40,10 @@ MAGIC = b"S8BTOK01"
 #: Fixed values of the format: (ids, bits) of selectors 0 to 15; width 0 stands for a run of zeros.
 SELECTORS = ((240, 0), (120, 0), (60, 1), (30, 2), (20, 3), (15, 4), (12, 5), (10, 6), (8, 7), (7, 8), (6, 10), (5, 12), (4, 15), (3, 20), (2, 30), (1, 60))
 ESCAPE = (1 << 60) - 1
-#: Control characters that str.split takes for white space and the tokenizer does not.
-ODD_SPACE = re.compile("[\x1c-\x1f]")
+#: Control characters that str.split takes for white space and the tokenizer does not, and the separator.
+ODD_SPACE = re.compile("[\x02\x1c-\x1f]")
+#: Stands between words that are tokenized together; texts that hold it are encoded whole.
+BETWEEN = " \x02 "
 
 
 def encode_block(ids: np.ndarray) -> bytes:
@@ -55,9 +58,12 @@ def encode_block(ids: np.ndarray) -> bytes:
     choice = np.full(n, 15, np.int64)
     for s in range(14, -1, -1):  # the last that fits wins: the most ids per word
         count, bits = SELECTORS[s]
-        bad = np.append(np.where(width > bits, np.arange(n), n + 240), n + 240)
-        clear = np.minimum.accumulate(bad[::-1])[::-1][:-1] - np.arange(n)
-        choice[clear >= count] = s
+        bad = np.concatenate([[-1], np.flatnonzero(width > bits), [n + 240]])  # zeros may follow the last id
+        room = np.diff(bad) - count
+        some = np.flatnonzero(room > 0)
+        size = np.minimum(room[some], n - bad[some] - 1)
+        ends = np.cumsum(size)
+        choice[np.repeat(bad[some] + 1 - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)] = s
     step = np.array([c for c, _ in SELECTORS])[choice].tolist()
     at, i = [], 0
     while i < n:
@@ -111,6 +117,7 @@ class WordIds:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.bound = Tokenizer.from_file(path), bound
+        (self.between,) = self.tokenizer.encode(BETWEEN, add_special_tokens=False).ids
         self.row: dict[str, int] = {}
         self.ids, self.start, self.size, self.uses = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
@@ -132,11 +139,10 @@ class WordIds:
         ids, sizes = [], []
         for lo in range(0, len(fresh), self.CHUNK):
             part = fresh[lo : lo + self.CHUNK]
-            got = self.tokenizer.encode(" ".join(part), add_special_tokens=False)
-            width = np.fromiter(map(len, part), np.int64, len(part)) + 1
-            at = np.fromiter((o[0] for o in got.offsets), np.int64, len(got.ids))
-            sizes.append(np.bincount(np.searchsorted(np.cumsum(width) - width, at, "right") - 1, minlength=len(part)))
-            ids.append(np.array(got.ids, np.uint32))
+            got = np.array(self.tokenizer.encode(BETWEEN.join(part), add_special_tokens=False).ids, np.uint32)
+            gaps = np.flatnonzero(got == self.between)
+            sizes.append(np.diff(np.concatenate([[-1], gaps, [len(got)]])) - 1)
+            ids.append(np.delete(got, gaps))
         size = np.concatenate(sizes)
         self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
         self.size, self.ids = np.concatenate([self.size, size]), np.concatenate([self.ids, *ids])
@@ -149,9 +155,9 @@ class WordIds:
             self._forget()
         odd = {i for i, t in enumerate(texts) if ODD_SPACE.search(t)}
         docs = [[] if i in odd else t.split() for i, t in enumerate(texts)]
-        if fresh := list({w for d in docs for w in d} - self.row.keys()):
+        if fresh := list(set().union(*docs) - self.row.keys()):
             self._learn(fresh)
-        index = np.fromiter((self.row[w] for d in docs for w in d), np.int64, sum(map(len, docs)))
+        index = np.fromiter(map(self.row.__getitem__, chain.from_iterable(docs)), np.int64, sum(map(len, docs)))
         self.uses += np.bincount(index, minlength=len(self.uses))
         flat, ends = self._gather(index)
         cuts = np.concatenate([[0], ends])[np.cumsum([0, *map(len, docs)])]
