@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, by_bytes, mix, ngram_hashes, read_table, text_bytes
+from .common import U64, by_bytes, mix, ngram_hashes, read_table, small_batches, text_bytes
 
 WIDTH, LEAST, LITERALS = 8, 5, 4
 COVER = 0.5
@@ -173,8 +173,8 @@ class BenchmarkBlock:
 
 
 def _scan(shared, cover: float):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, canon = shared.value, Canon()
+    def run(batches: Iterator[pa.RecordBatch], canon: Canon | None = None) -> Iterator[pa.RecordBatch]:
+        block, canon = shared.value, canon or Canon()
         for batch in by_bytes(batches):
             ids = batch.column("doc_id").to_pylist()
             rows = [(i, 0, [], False) for i in ids]
@@ -218,15 +218,17 @@ def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Contaminated documents go; the rest keep all their columns."""
     sc = docs.sparkSession.sparkContext
+    small_batches(spark)
     for block in _blocks(read_table(spark, sf_dir, "benchmark"), BLOCK_BYTES):
         scan = _scan(sc.broadcast(block), COVER)
 
         def keep(batches: Iterator[pa.RecordBatch], scan=scan) -> Iterator[pa.RecordBatch]:
+            canon = Canon()
             for batch in batches:
                 for part in by_bytes(iter([batch]), "text"):
                     body = part.column("text").cast(pa.binary()).fill_null(b"")
                     ids = pa.array(range(part.num_rows), pa.int64())
-                    got = [x for out in scan(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])])) for x in out.column("items").to_pylist()]
+                    got = [x for out in scan(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])]), canon) for x in out.column("items").to_pylist()]
                     yield part.filter(pa.array([not x for x in got], pa.bool_()))
 
         docs = docs.mapInArrow(keep, docs.schema)

@@ -28,7 +28,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, by_bytes, held_out, read_table, text_bytes
+from .common import bounded_sample, by_bytes, held_out, read_table, small_batches, text_bytes
 
 TRAIN_ROWS = 6_000
 BUCKETS = 1 << 16
@@ -143,8 +143,8 @@ def infer(scores: np.ndarray, sizes: np.ndarray, penalty: float = 0.5) -> np.nda
 
 
 def _predict(model: LanguageModel):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known = WordScores(model)
+    def run(batches: Iterator[pa.RecordBatch], known: WordScores | None = None) -> Iterator[pa.RecordBatch]:
+        known = known or WordScores(model)
         for batch in by_bytes(batches, limit=2 << 20):
             bodies = batch.column("body").to_pylist()
             texts = [b.decode("utf-8", "replace").lower() for b in bodies]
@@ -184,14 +184,15 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str, min_share:
     """Reject documents without a language or without a dominant one; the rest keep all their columns."""
     model = train(docs)
     names = docs.columns
+    small_batches(spark)
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        run = _predict(model)
+        run, known = _predict(model), WordScores(model)
         for batch in batches:
             for part in by_bytes(iter([batch]), "text"):
                 body = pc.fill_null(part.column("text").cast(pa.binary()), b"")
                 ids = pa.array(range(part.num_rows), pa.int64())
-                out = list(run(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])])))
+                out = list(run(iter([pa.RecordBatch.from_arrays([ids, body], names=["doc_id", "body"])]), known))
                 good = [p != "und" and s >= min_share for x in out for p, s in zip(x.column("lang_pred").to_pylist(), x.column("score").to_pylist())]
                 yield part.filter(pa.array(good))
 
