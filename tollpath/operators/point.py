@@ -50,8 +50,9 @@ def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int) ->
     labels = front
     key = ["query", "node", "arr", "wgh"]
     for _ in range(max_hops):
-        j = front.join(arcs, front["node"] == arcs["u"]).join(q.select("query", "delta"), "query")
-        made = j.select("query", F.col("v").alias("node"), arrival(F.col("tf"), F.col("arr"), T).alias("arr"), (F.col("wgh") + step_eval(F.col("wf"), F.col("arr"), T)).alias("wgh"), F.concat("path", F.array("arc")).alias("path"), "delta")
+        # Renamed first: inside a lambda an alias of the same select would win over the column.
+        j = front.withColumnRenamed("arr", "at_").join(arcs, F.col("node") == F.col("u")).join(q.select("query", "delta"), "query")
+        made = j.select("query", F.col("v").alias("node"), arrival(F.col("tf"), F.col("at_"), T).alias("arr"), (F.col("wgh") + step_eval(F.col("wf"), F.col("at_"), T)).alias("wgh"), F.concat("path", F.array("arc")).alias("path"), "delta")
         made = made.filter("delta IS NULL OR wgh <= delta").groupBy(*key).agg(F.min("path").alias("path"))
         both = labels.withColumn("old", F.lit(0)).union(made.withColumn("old", F.lit(1))).groupBy(*key).agg(F.min_by("path", F.struct("old", "path")).alias("path"), F.min("old").alias("old"))
         if pruning == "pareto":
@@ -133,9 +134,9 @@ def point_csp_budgets(graph: TDGraph, tolls: DataFrame, queries: DataFrame, max_
     zero = F.transform_values("budgets", lambda k, v: F.lit(0).cast("bigint"))
     labels = front = settle(queries.select("query", F.col("s").alias("node"), F.col("t1").cast("double").alias("arr"), zero.alias("spent"), F.expr("CAST(array() AS array<bigint>)").alias("path")), "labels")
     for _ in range(max_hops):
-        j = front.join(arcs, front["node"] == arcs["u"]).join(q, "query")
-        spent = F.transform_values("spent", lambda k, w: w + step_eval(F.col("wfs")[k], F.col("arr"), T))
-        made = j.select("query", F.col("v").alias("node"), arrival(F.col("tf"), F.col("arr"), T).alias("arr"), spent.alias("spent"), F.concat("path", F.array("arc")).alias("path"), "budgets")
+        j = front.withColumnRenamed("arr", "at_").withColumnRenamed("spent", "had").join(arcs, F.col("node") == F.col("u")).join(q, "query")
+        spent = F.transform_values("had", lambda k, w: w + step_eval(F.col("wfs")[k], F.col("at_"), T))
+        made = j.select("query", F.col("v").alias("node"), arrival(F.col("tf"), F.col("at_"), T).alias("arr"), spent.alias("spent"), F.concat("path", F.array("arc")).alias("path"), "budgets")
         made = made.filter(F.forall(F.map_keys("budgets"), lambda k: F.col("spent")[k] <= F.col("budgets")[k])).drop("budgets").dropDuplicates(["query", "node", "path"])
         both = settle(labels.withColumn("old", F.lit(0)).union(made.withColumn("old", F.lit(1))), "labels")
         a, b = both.alias("a"), both.alias("b")

@@ -120,7 +120,8 @@ def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_
     begin = tasks.select("task", "node", F.col("t").alias("arr"), F.lit(0).cast("bigint").alias("wgh"), F.expr("CAST(array() AS array<bigint>)").alias("path"))
 
     def step(j: DataFrame) -> DataFrame:
-        at = F.col("arr")
+        # Renamed first: inside a lambda an alias of the same select would win over the column.
+        j, at = j.withColumnRenamed("arr", "at_"), F.col("at_")
         return j.select("task", "node", arrival(F.col("tf"), at, T).alias("arr"), (F.col("wgh") + step_eval(F.col("wf"), at, T)).alias("wgh"), F.concat("path", F.array("arc")).alias("path"))
 
     order = lambda p: F.struct(F.col(f"{p}arr"), F.col(f"{p}wgh"), F.col(f"{p}path"))
