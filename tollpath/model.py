@@ -8,8 +8,13 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-ARCS = T.StructType.fromDDL("arc BIGINT, u BIGINT, v BIGINT, tf ARRAY<STRUCT<t: DOUBLE, f: DOUBLE>>, wf ARRAY<STRUCT<t: DOUBLE, w: BIGINT>>")
-QUERIES = T.StructType.fromDDL("query BIGINT, s BIGINT, d BIGINT, t1 DOUBLE, t2 DOUBLE, delta BIGINT")
+def _points(value: str, kind: T.DataType) -> T.ArrayType:
+    return T.ArrayType(T.StructType([T.StructField("t", T.DoubleType()), T.StructField(value, kind)]))
+
+
+_LONGS = [T.StructField(c, T.LongType()) for c in ("arc", "u", "v", "query", "s", "d", "delta")]
+ARCS = T.StructType([*_LONGS[:3], T.StructField("tf", _points("f", T.DoubleType())), T.StructField("wf", _points("w", T.LongType()))])
+QUERIES = T.StructType([*_LONGS[3:6], T.StructField("t1", T.DoubleType()), T.StructField("t2", T.DoubleType()), _LONGS[6]])
 #: A graph goes to the workers as a whole only below these sizes; above them every search runs on frames.
 LOCAL_ARCS, LOCAL_POINTS = 2_000_000, 40_000_000
 

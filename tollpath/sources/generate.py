@@ -84,4 +84,4 @@ def random_toll(arcs: DataFrame, k: int = 4, cap: int = 20, period: int = 2048,
 def congest(arcs: DataFrame, central: DataFrame, top_share: float = 0.1) -> DataFrame:
     """Mark the arcs of the highest betweenness as `busy`; generators then widen their bumps."""
     cut = central.select(F.percentile_approx("score", F.lit(1 - top_share), F.lit(10_000))).first()[0]
-    return arcs.join(central.select("arc", "score"), "arc", "left").withColumn("busy", F.coalesce(F.col("score") > F.lit(cut), F.lit(False))).drop("score")
+    return arcs.join(central.select("arc", "score"), "arc", "left").withColumn("busy", F.coalesce(F.col("score") >= F.lit(cut), F.lit(False))).drop("score")
