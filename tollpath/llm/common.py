@@ -134,22 +134,22 @@ def bounded_sample(rows: DataFrame, bound: int, salt: int = 7) -> DataFrame:
     return rows.filter(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(salt)), F.lit(2**31)) < share)
 
 
-def keep_hashed(docs: DataFrame, ids: DataFrame, bits: int = 24) -> DataFrame:
-    """Documents whose doc_id may be among `ids`: a bit table of fixed size (2**bits bits) spares a shuffle of the rest.
+def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits: int = 24) -> DataFrame:
+    """Rows whose `column` may be among `wanted`: a bit table of fixed size (2**bits bits) spares a shuffle of the rest.
 
     Rows that only share a bit stay in, so an exact join must follow.
     """
-    h = F.pmod(F.xxhash64("doc_id"), F.lit(1 << bits))
-    words = ids.select(h.alias("h")).selectExpr("shiftright(h, 5) AS w", "shiftleft(1L, CAST(h & 31 AS int)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
+    h = F.pmod(F.xxhash64(column), F.lit(1 << bits))
+    words = wanted.select(h.alias("h")).selectExpr("shiftright(h, 5) AS w", "shiftleft(1L, CAST(h & 31 AS int)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
     table = np.zeros(1 << (bits - 5), np.uint32)
     table[np.asarray(words["w"], np.int64)] = np.asarray(words["b"], np.int64).astype(np.uint32)
-    shared = docs.sparkSession.sparkContext.broadcast(table)
-    names = docs.columns
+    shared = rows.sparkSession.sparkContext.broadcast(table)
+    names = rows.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = np.asarray(batch.column("h"), np.int64)
+            at = np.asarray(batch.column("h_"), np.int64)
             on = (shared.value[at >> 5] >> (at & 31).astype(np.uint32)) & 1
             yield batch.select(names).filter(pa.array(on.astype(bool)))
 
-    return docs.withColumn("h", h).mapInArrow(run, docs.schema)
+    return rows.withColumn("h_", h).mapInArrow(run, rows.schema)

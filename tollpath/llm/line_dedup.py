@@ -3,9 +3,9 @@
 A line is the set of its lower-cased words.  Equal sets collapse to a class that
 its first line (by doc_id, line number) stands for.  Words are ordered by rarity,
 taken from a fixed-size counting sketch of the whole corpus, ties by hash.  Two
-lines at the threshold share at least two words of their extended prefixes, so a
-line posts each rare word of its prefix alone and the common ones in pairs; lists
-stay short at any scale.  Length, positional and parity filters thin the
+lines at the threshold share a word of their prefixes, and two words of prefixes
+that are one word longer, so a line posts each rare word of its prefix alone and
+the common ones of the longer prefix in pairs; lists stay short at any scale.  Length, positional and parity filters thin the
 candidates, full sets confirm them.  A line goes when an earlier line matches it.
 
 Edge cases: lines without a word are never removed; lines of up to three words
@@ -28,10 +28,15 @@ from .common import U64, WordHash, by_bytes, keep_hashed, materialize, mix, read
 
 SKETCH = 1 << 20
 SLICES = 16
-RARE = 256
-NEAR = RARE
+RARE = 1024
+#: Lines that a task remembers, to post equal ones once.
+MEMORY = 500_000
 TOKEN = U64((1 << 48) - 1)
-LINES = "doc_id long, line_no int, n int, d1 long, d2 long, parity long, keys array<long>, places array<int>"
+LINES = "doc_id long, line_no int, d1 long, d2 long, parity long, parity2 long, n int, keys array<long>, places array<int>"
+
+
+#: Word counts and places are kept in 16 bits; a longer line passes the filters that need them.
+MOST = (1 << 16) - 1
 
 
 def _flat(bodies: list[bytes], hashes: WordHash) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -86,6 +91,7 @@ def ordered(tokens: np.ndarray, line: np.ndarray, counts: np.ndarray) -> tuple[n
 def _lines(shared, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, counts = WordHash(), shared.value
+        known: set[tuple[int, int]] = set()
         for batch in by_bytes(batches):
             tokens, line, doc, number = _flat(batch.column("body").to_pylist(), hashes)
             full, line = ordered(tokens, line, counts)
@@ -95,14 +101,25 @@ def _lines(shared, percent: int):
             mixed = mix(full & TOKEN)
             d1 = np.add.reduceat(mixed, start[some]) if len(some) else np.zeros(0, U64)
             d2 = np.bitwise_xor.reduceat(mix(mixed + U64(7)), start[some]) if len(some) else np.zeros(0, U64)
-            parity = np.bitwise_xor.reduceat(U64(1) << (mixed >> U64(58)), start[some]) if len(some) else np.zeros(0, U64)
+            bit = U64(1) << (mixed >> U64(57) & U64(63))  # 128 parity bits: a lower bound of the symmetric difference
+            half = mixed >> U64(63) == 0
+            none = np.zeros(0, U64)
+            parity = np.bitwise_xor.reduceat(np.where(half, bit, U64(0)), start[some]) if len(some) else none
+            parity2 = np.bitwise_xor.reduceat(np.where(half, U64(0), bit), start[some]) if len(some) else none
             place = np.arange(len(full)) - start[line]
             size = n[line]
-            prefix = (place < np.minimum(size, size - -(-percent * size // 100) + 2)) & (size > 3)
+            if len(known) > MEMORY:
+                known.clear()
+            fresh = np.zeros(len(doc), bool)  # equal lines of a task post once
+            for k, both in zip(some.tolist(), zip(d1.tolist(), d2.tolist())):
+                if both not in known:
+                    known.add(both)
+                    fresh[k] = True
+            reach = np.where((size > 3) & fresh[line], size - -(-percent * size // 100) + 1, 0)
             count = (full >> U64(48)).astype(np.int64)
-            rare = np.flatnonzero(prefix & (count <= RARE) & (count > 1))
+            rare = np.flatnonzero((place < reach) & (count <= RARE) & (count > 1))
             keys, owner, places = [mix(full[rare] & TOKEN)], [line[rare]], [place[rare]]
-            common = np.flatnonzero(prefix & (count > RARE))
+            common = np.flatnonzero((reach > 0) & (place < np.minimum(reach + 1, size)) & (count > RARE))
             left = np.arange(len(common))
             gap = 1
             while len(left := left[left + gap < len(common)]):
@@ -118,62 +135,68 @@ def _lines(shared, percent: int):
             ids = batch.column("doc_id").take(pa.array(doc[some]))
             yield pa.RecordBatch.from_arrays(
                 [
-                    ids, pa.array(number[some].astype(np.int32)), pa.array(n[some].astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(signed(parity)),
+                    ids, pa.array(number[some].astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(signed(parity)), pa.array(signed(parity2)), pa.array(np.minimum(n[some], MOST).astype(np.int32)),
                     pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(keys[order]))), pa.ListArray.from_arrays(pa.array(offsets), pa.array(places[order].astype(np.int32))),
                 ],
-                names=["doc_id", "line_no", "n", "d1", "d2", "parity", "keys", "places"],
+                names=["doc_id", "line_no", "d1", "d2", "parity", "parity2", "n", "keys", "places"],
             )
 
     return run
 
 
-def _plausible(n: np.ndarray, m: np.ndarray, i: np.ndarray, j: np.ndarray, p: np.ndarray, q: np.ndarray, percent: int) -> np.ndarray:
-    """Length, positional and parity filters for lines of n and m words that share the word at places i and j."""
+def _plausible(meta: np.ndarray, parity: np.ndarray, parity2: np.ndarray, a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs (a, b) of rows that share a word pass the length, positional and parity filters; cheap tests first."""
+    x, y = meta[a], meta[b]
+    n, m = x >> 16, y >> 16
+    long = (n == MOST) | (m == MOST)
+    out = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) | long
+    some = np.flatnonzero(out)
+    x, y, n, m, long = x[some], y[some], n[some], m[some], long[some]
     need = -(-percent * (n + m) // (100 + percent))
-    fits = 100 * np.minimum(n, m) >= percent * np.maximum(n, m)
-    fits &= np.minimum(i, j) + 1 + np.minimum(n - i, m - j) - 1 >= need
-    return fits & (np.bitwise_count(p ^ q) <= n + m - 2 * need)
+    i, j = x & MOST, y & MOST
+    fits = np.minimum(i, j) + np.minimum(n - i, m - j) >= need
+    a, b = a[some], b[some]
+    odd = np.bitwise_count(parity[a] ^ parity[b]).astype(np.int64) + np.bitwise_count(parity2[a] ^ parity2[b])
+    fits &= odd <= n + m - 2 * need
+    out[some] = fits | long
+    return out
 
 
 def _candidates(percent: int, quota: int):
-    """Earlier lines that each line may match, among rows sorted by key; beyond `NEAR` predecessors at most `quota` of them."""
+    """Earlier lines that each line may match, among rows sorted by key, first ones first, at most `quota` per key."""
 
     def group(cols: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        key, n, at, par = cols["key"], cols["n"].astype(np.int64), cols["place"].astype(np.int64), cols["parity"].view(U64)
-        test = lambda a, b: _plausible(n[a], n[b], at[a], at[b], par[a], par[b], percent)
-        later, earlier, more = [], [], []
-        left = np.arange(len(key))
-        for gap in range(1, NEAR):
-            left = left[left + gap < len(key)]
-            left = left[key[left] == key[left + gap]]
-            if not len(left):
-                break
-            hit = left[test(left, left + gap)]
-            later.append(hit + gap)
-            earlier.append(hit)
-            more.append(np.zeros(len(hit), bool))
-        starts = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else []
-        for lo, hi in zip(starts, [*starts[1:], len(key)]):
-            for x in range(lo + NEAR, hi):  # a long list: first predecessors first
-                got = 0
-                for begin in range(lo, x - NEAR + 1, 512):
-                    y = np.arange(begin, min(begin + 512, x - NEAR + 1))
-                    y = y[test(np.full(len(y), x), y)]
-                    room = quota - got
-                    later.append(np.full(min(len(y), room), x))
-                    earlier.append(y[:room])
-                    more.append(np.full(min(len(y), room), len(y) > room))
-                    got += min(len(y), room)
-                    if got >= quota:
-                        more[-1][:] = True
-                        break
-        cat = lambda v, t: np.concatenate(v) if v else np.zeros(0, t)
-        return cat(later, np.int64), cat(earlier, np.int64), cat(more, bool)
+        key, meta, parity = cols["key"], cols["meta"].astype(np.int64), cols["parity"].view(U64)
+        parity2 = cols["parity2"].view(U64)
+        many = len(key)
+        got, cut = np.zeros(many, np.int64), np.zeros(many, bool)
+        later, earlier = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+
+        def take(x: np.ndarray, y: np.ndarray) -> None:
+            ok = _plausible(meta, parity, parity2, x, y, percent)
+            x, y = x[ok], y[ok]
+            later.append(x)
+            earlier.append(y)
+            got[x] += 1  # each row occurs once per call
+            cut[x] = got[x] >= quota
+
+        first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(many), 0)) if many else np.zeros(0, np.int64)
+        rows, j = np.flatnonzero(cols["ask"]), 0
+        while len(rows := rows[(rows - first[rows] > j) & ~cut[rows]]):
+            take(rows, first[rows] + j)
+            j += 1
+        x = np.concatenate(later)
+        return x, np.concatenate(earlier), cut[x]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[str, np.ndarray] | None = None
 
         def out(cols: dict[str, np.ndarray]) -> pa.RecordBatch:
+            order = np.lexsort((np.arange(len(cols["key"])), cols["d1"], cols["key"]))  # of equal lines only the first counts
+            same = np.zeros(len(order), bool)
+            same[1:] = (cols["key"][order[1:]] == cols["key"][order[:-1]]) & (cols["d1"][order[1:]] == cols["d1"][order[:-1]])
+            keep = np.sort(order[~same])
+            cols = {c: v[keep] for c, v in cols.items()}
             x, y, more = group(cols)
             return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(more)], names=["xd", "xl", "yd", "yl", "more"])
 
@@ -225,10 +248,9 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     sc = docs.sparkSession.sparkContext
     lines = materialize(text_bytes(docs).mapInArrow(_lines(sc.broadcast(word_counts(docs)), percent), LINES), "lines")
     firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).select("d1", "d2", "f.doc_id", "f.line_no", "copies"), "firsts")
-    reps = lines.join(firsts.drop("copies"), ["d1", "d2", "doc_id", "line_no"], "left_semi")
-    posts = reps.filter(F.size("keys") > 0).select("doc_id", "line_no", "n", "parity", F.explode(F.arrays_zip("keys", "places")).alias("k"))
-    posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "n", "parity", F.col("k.places").alias("place"))
-    found, quota = None, 8
+    posts = lines.filter(F.size("keys") > 0).select("doc_id", "line_no", "d1", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k"))
+    posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "d1", "parity", "parity2", (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta"), F.lit(1).alias("ask"))
+    every, found, quota = posts, None, 2
     while True:
         pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota), "xd long, xl int, yd long, yl int, more boolean")
         pairs = materialize(pairs.filter("xd <> yd OR xl <> yl").groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
@@ -244,8 +266,10 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
         if again.isEmpty():
             return lines, firsts, found
         quota *= 32  # lines with no match among the candidates tried: all lists that hold one of them are read further
-        hot = posts.join(again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")), ["doc_id", "line_no"], "left_semi").select("key").distinct()
-        posts = posts.join(hot, "key", "left_semi").select("key", "doc_id", "line_no", "n", "parity", "place")
+        ask = again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), F.lit(1).alias("ask"))
+        hot = materialize(lines.join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
+        posts = keep_hashed(every.drop("ask"), hot, "key").join(hot, "key", "left_semi")
+        posts = posts.join(ask, ["doc_id", "line_no"], "left").na.fill(0, ["ask"]).select(*every.columns)
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
