@@ -86,10 +86,10 @@ def candidates(graph: TDGraph, queries: DataFrame, kind: str = "time", plan: Int
             for f in frames:
                 rows = []
                 for r in f.itertuples(index=False):
-                    back = g.latest(r.u, r.t, {r.s}, r.t1).get(r.s)
+                    back = g.latest(r.u, r.t, {r.s}, r.t1, g.bounds(r.s, False)).get(r.s)
                     if back is None or not r.t1 <= back[0] <= r.t2:
                         continue
-                    on = g.earliest(r.v, g.arrive(r.arc, r.t), {r.d}).get(r.d)
+                    on = g.earliest(r.v, g.arrive(r.arc, r.t), {r.d}, near=g.bounds(r.d, True)).get(r.d)
                     if on is None:
                         continue
                     path = (*back[1], r.arc, *on[2])
@@ -144,10 +144,18 @@ def validate_points(graph: TDGraph, cands: DataFrame, dominance: str = "strict",
                     bad.append(hit)
                 yield f.loc[bad, ["query", "grp", "lst"]]
 
-        # Other paths go in blocks of bounded size, so a query with many of them has many rows, not a long one.
-        block = groups.withColumn("b", F.pmod("grp", F.greatest(F.lit(1), F.floor(F.count("*").over(Window.partitionBy("query")) / 64).cast("bigint"))))
-        blocks = block.groupBy("query", "b").agg(F.collect_list(F.struct("grp", "path")).alias("others"))
-        lost = spread(c.join(blocks, "query"), "lst").mapInPandas(run, "query bigint, grp bigint, lst double").distinct()
+        # Most points fall to a few good paths, so those come first; the survivors then meet all others, in blocks of
+        # bounded size, so a query with many paths has many rows, not a long one.  The result is the same set.
+        per = Window.partitionBy("query")
+        merit = c.groupBy("query", "grp").agg(F.min(F.col("eat") - F.col("lst")).alias("time"), F.min("wgh").alias("least"))
+        rank = F.least(F.row_number().over(per.orderBy("time", "grp")), F.row_number().over(per.orderBy("least", "time", "grp")))
+        best = merit.withColumn("rank", rank).filter(F.col("rank") <= 16).join(groups, ["query", "grp"]).withColumn("b", F.lit(0).cast("bigint"))
+        block = groups.withColumn("b", F.pmod("grp", F.greatest(F.lit(1), F.floor(F.count("*").over(per) / 64).cast("bigint"))))
+        schema = "query bigint, grp bigint, lst double"
+        gather = lambda g: g.groupBy("query", "b").agg(F.collect_list(F.struct("grp", "path")).alias("others"))
+        early = settle(spread(c.join(gather(best), "query"), "lst").mapInPandas(run, schema).distinct(), "early")
+        left = settle(c.join(early, ["query", "grp", "lst"], "left_anti"), "left")
+        lost = early.union(spread(left.join(gather(block), "query"), "lst").mapInPandas(run, schema)).distinct()
     else:
         pairs = c.join(groups.select("query", F.col("grp").alias("g2"), "path"), "query").filter("grp <> g2").select("query", "grp", "lst", "eat", F.col("wgh").alias("own"), "path", F.col("lst").alias("t"))
         t = traverse(graph, pairs)

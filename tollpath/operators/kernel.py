@@ -22,6 +22,7 @@ class LocalGraph:
         self.arcs: dict[int, tuple] = {}
         self.out: dict[int, list[int]] = defaultdict(list)
         self.into: dict[int, list[int]] = defaultdict(list)
+        self._bounds: dict[tuple, dict] = {}
         for arc, u, v, tf, wf in rows:
             ts, fs = [p[0] for p in tf], [p[1] for p in tf]
             arr = [t + f for t, f in zip(ts, fs)]
@@ -52,13 +53,17 @@ class LocalGraph:
             k -= 1
         raise ValueError("no departure found")
 
-    def earliest(self, s: int, t: float, goals: set | None = None, latest: float = INF, arcs: set | None = None) -> dict:
-        """node -> (arrival, toll, path); stops when all goals are settled or arrivals pass `latest`."""
+    def earliest(self, s: int, t: float, goals: set | None = None, latest: float = INF, near: dict | None = None) -> dict:
+        """node -> (arrival, toll, path); stops when all goals are settled or arrivals pass `latest`.
+
+        `near` holds lower bounds of the time from nodes to the one goal: it
+        steers the search and leaves out nodes that cannot reach it.
+        """
         done: dict[int, tuple] = {}
-        heap = [(t, 0, (), s)]
+        heap = [(t + (near.get(s, INF) if near else 0.0), t, 0, (), s)]
         left = set(goals) if goals else None
         while heap:
-            a, w, path, x = heapq.heappop(heap)
+            _, a, w, path, x = heapq.heappop(heap)
             if x in done or a > latest:
                 continue
             done[x] = (a, w, path)
@@ -68,17 +73,18 @@ class LocalGraph:
                     break
             for arc in self.out.get(x, ()):
                 v = self.arcs[arc][1]
-                if v not in done and (arcs is None or arc in arcs):
-                    heapq.heappush(heap, (self.arrive(arc, a), w + self.toll(arc, a), (*path, arc), v))
+                if v not in done and (near is None or v in near):
+                    b = self.arrive(arc, a)
+                    heapq.heappush(heap, (b + near[v] if near else b, b, w + self.toll(arc, a), (*path, arc), v))
         return done
 
-    def latest(self, d: int, tau: float, goals: set | None = None, earliest: float = -INF) -> dict:
-        """node -> (latest departure that reaches d by tau, path to d)."""
+    def latest(self, d: int, tau: float, goals: set | None = None, earliest: float = -INF, near: dict | None = None) -> dict:
+        """node -> (latest departure that reaches d by tau, path to d); `near` bounds the time from the one goal to nodes."""
         done: dict[int, tuple] = {}
-        heap = [(-tau, (), d)]
+        heap = [(-tau + (near.get(d, INF) if near else 0.0), -tau, (), d)]
         left = set(goals) if goals else None
         while heap:
-            neg, path, x = heapq.heappop(heap)
+            _, neg, path, x = heapq.heappop(heap)
             if x in done or -neg < earliest:
                 continue
             done[x] = (-neg, path)
@@ -88,10 +94,19 @@ class LocalGraph:
                     break
             for arc in self.into.get(x, ()):
                 u = self.arcs[arc][0]
-                if u not in done:
-                    heapq.heappush(heap, (-self.depart(arc, -neg), (arc, *path), u))
+                if u not in done and (near is None or u in near):
+                    b = -self.depart(arc, -neg)
+                    heapq.heappush(heap, (b + near[u] if near else b, b, (arc, *path), u))
         return done
 
+    def bounds(self, x: int, back: bool) -> dict:
+        """Least possible times from x to all nodes (or from all to x), remembered for some nodes."""
+        if (x, back) not in self._bounds:
+            if len(self._bounds) > 64:
+                self._bounds.clear()
+            self._bounds[x, back] = {n: c for n, (c, _) in self.static(x, lambda a: self.arcs[a][6], back=back).items()}
+        return self._bounds[x, back]
+
     def static(self, s: int, cost, goals: set | None = None, back: bool = False, inside: set | None = None) -> dict:
         """node -> (distance, path) for one number per arc, forwards or to s."""
         done: dict[int, tuple] = {}
