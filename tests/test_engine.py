@@ -1,7 +1,6 @@
 """Worked examples, invariants and engine equality of the routing methods."""
 
 import random
-from dataclasses import replace
 
 import pytest
 from pyspark.sql import functions as F
@@ -61,7 +60,7 @@ def test_tiny_optimum_and_heuristics(spark, tiny):
 def test_tiny_candidates_and_both_dominance_rules(spark, tiny):
     q = reg.tiny_queries(spark).filter("query = 7")
     c = candidates(tiny, q, "toll", IntervalPlan(corridor=False))
-    strict = {r["lst"] for r in validate_points(tiny, c).filter("grp = (SELECT min(1))" if False else "arc <> 2").collect()}
+    strict = {r["lst"] for r in validate_points(tiny, c).filter("arc <> 2").collect()}
     sky = {r["lst"] for r in validate_points(tiny, c, "skyline").filter("arc <> 2").collect()}
     assert strict == {0, 16, 20, 32} and sky == {0, 16}
 
@@ -69,7 +68,7 @@ def test_tiny_candidates_and_both_dominance_rules(spark, tiny):
 def test_options_of_pieces(spark, tiny):
     q = reg.tiny_queries(spark).filter("query = 7")
     opened = arrival_function(tiny, q, pieces="polyline", endpoints=False)
-    assert {r["grp"] for r in opened.collect()} == {r["grp"] for r in opened.collect()} and opened.filter("wgh = 2").count() == 0
+    assert opened.filter("wgh = 2").count() == 0  # a path with one point yields nothing
     assert arrival_function(tiny, q, pieces="polyline", joins="equal", endpoints=False).count() <= opened.count()
     strict = arrival_function(tiny, literal_queries(spark, [(1, 0, 3, 0, 40, 2)]), strict_budget=True)
     assert strict.count() == 0 and arrival_function(tiny, literal_queries(spark, [(1, 0, 3, 0, 40, 2)])).count() > 0
@@ -195,7 +194,7 @@ def test_exact_equals_brute_force(spark, sf_small):
 
 
 def test_time_form(spark, corner, corner_q):
-    q, t = corner_q.filter("query = 1"), None
+    q = corner_q.filter("query = 1")
     t = sample_times(q, 20, even=True)
     at = lambda f: {r["t"]: r["arr"] for r in fx.evaluate(f, t).collect()}
     seq = at(arrival_function(corner, q))
@@ -295,10 +294,6 @@ def test_measures(spark, tiny):
     assert spark.range(1).select(milli(F.lit(1.2345)).alias("x")).first()["x"] == 1235
 
 
-def test_unused_names():
-    assert replace(IntervalPlan(), pieces="polyline").pieces == "polyline"
-
-
 def test_text_tools_are_not_needed():
     import __spark_entry__ as e
 
