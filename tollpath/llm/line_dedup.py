@@ -250,7 +250,7 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).select("d1", "d2", "f.doc_id", "f.line_no", "copies"), "firsts")
     posts = lines.filter(F.size("keys") > 0).select("doc_id", "line_no", "d1", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k"))
     posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "d1", "parity", "parity2", (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta"), F.lit(1).alias("ask"))
-    every, found, quota = posts, None, 2
+    every, found, quota = posts, None, 16
     while True:
         pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota), "xd long, xl int, yd long, yl int, more boolean")
         pairs = materialize(pairs.filter("xd <> yd OR xl <> yl").groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
