@@ -298,3 +298,14 @@ def test_text_tools_are_not_needed():
     import __spark_entry__ as e
 
     assert set(e.oracle_sql()) <= set(e.queries()) and len(reg.QUERIES) >= 74
+
+
+def test_registered_queries_take_the_whole_lattice(spark, sf_small):
+    arcs = gr.grid_arcs(spark, sf_small)
+    got = reg.QUERIES["edge_betweenness"](spark, sf_small)
+    assert got.select("arc").distinct().count() > reg.corner(spark, sf_small).arcs.count()
+    nodes = {r["u"] for r in arcs.select("u").distinct().collect()}
+    ids = {r["id"]: r["frag"] for r in reg.blocks(spark, sf_small, reg.lattice(spark, sf_small)).collect()}
+    w = reg.width(spark, sf_small)
+    assert ids.keys() == nodes and len(set(ids.values())) == len({(k % w // 4, k // w // 4) for k in nodes})
+    assert {r["src"] for r in reg.QUERIES["fragment_distances"](spark, sf_small).collect()} > {r["u"] for r in reg.corner(spark, sf_small).arcs.collect() if r["u"] % w in (3, 4)}

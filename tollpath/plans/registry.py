@@ -1,7 +1,8 @@
 """Registered queries of the engine: each is a callable (spark, sf_dir) -> DataFrame, with checking SQL where there is one.
 
 Numbers leave as BIGINT thousandths.  Searches that are checked by unrolled
-relaxations use the lattice's corner and a stated number of hops on both sides.
+relaxations use a stated number of hops on both sides; those whose SQL reads the
+lattice's corner run on the corner, all others on the whole lattice.
 """
 
 from __future__ import annotations
@@ -308,7 +309,7 @@ def _(spark, sf):
 
 @query("shortest_duration")
 def _(spark, sf):
-    return search.shortest_duration(corner(spark, sf), corner_queries(spark, sf)).select("query", milli(F.col("dep")).alias("dep"), milli(F.col("duration")).alias("duration"))
+    return search.shortest_duration(lattice(spark, sf), corner_queries(spark, sf)).select("query", milli(F.col("dep")).alias("dep"), milli(F.col("duration")).alias("duration"))
 
 
 STASKS = "SELECT CAST(1 AS BIGINT) AS task, CAST(0 AS BIGINT) AS node, CAST(0 AS DOUBLE) AS cost"
@@ -340,7 +341,7 @@ def _(spark, sf):
 
 @query("edge_betweenness")
 def _(spark, sf):
-    g = corner(spark, sf)
+    g = lattice(spark, sf)
     return search.edge_betweenness(g, g.arcs.select(F.col("u").alias("node")).distinct(), "hi_time")
 
 
@@ -358,17 +359,17 @@ BEST = "SELECT task AS query, " + o.milli("min(arr)") + " AS arr FROM lab JOIN q
 
 @query("point_csp_exact", o.sql([*CQ, *o.labels(POINT, HOPS)], BEST))
 def _(spark, sf):
-    return point_csp(corner(spark, sf), corner_queries(spark, sf), "same_arrival", max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
+    return point_csp(lattice(spark, sf), corner_queries(spark, sf), "same_arrival", max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
 
 
 @query("point_csp_exact_frames", o.sql([*CQ, *o.labels(POINT, HOPS)], BEST))
 def _(spark, sf):
-    return point_csp(corner(spark, sf), corner_queries(spark, sf), "same_arrival", max_hops=HOPS, engine="frames").select("query", milli(F.col("arr")).alias("arr"))
+    return point_csp(lattice(spark, sf), corner_queries(spark, sf), "same_arrival", max_hops=HOPS, engine="frames").select("query", milli(F.col("arr")).alias("arr"))
 
 
 @query("point_csp_pareto")
 def _(spark, sf):
-    return point_csp(corner(spark, sf), corner_queries(spark, sf)).select("query", milli(F.col("arr")).alias("arr"), "wgh", F.size("path").alias("hops"), "status")
+    return point_csp(lattice(spark, sf), corner_queries(spark, sf)).select("query", milli(F.col("arr")).alias("arr"), "wgh", F.size("path").alias("hops"), "status")
 
 
 SWEEP = "sw AS (SELECT query * 100 + x AS query, s, d, t1, t2, CAST(x AS BIGINT) AS delta FROM qq, (SELECT unnest([30, 45, 60, 75, 90]) AS x))"
@@ -377,7 +378,7 @@ SWEEP = "sw AS (SELECT query * 100 + x AS query, s, d, t1, t2, CAST(x AS BIGINT)
 @query("point_csp_budget_sweep", o.sql([*CQ, SWEEP, *o.labels("SELECT query AS task, s AS node, t1 AS arr, CAST(0 AS BIGINT) AS wgh, delta FROM sw", HOPS)], f"SELECT task AS query, {o.milli('min(arr)')} AS arr FROM lab JOIN sw ON query = task AND node = d GROUP BY task"))
 def _(spark, sf):
     q = corner_queries(spark, sf).withColumn("delta", F.explode(F.array(*[F.lit(x).cast("bigint") for x in (30, 45, 60, 75, 90)]))).withColumn("query", F.col("query") * 100 + F.col("delta"))
-    return point_csp(corner(spark, sf), q, "same_arrival", max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
+    return point_csp(lattice(spark, sf), q, "same_arrival", max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
 
 
 @query("point_csp_unbounded", o.sql([*CQ, *o.forward("SELECT query AS task, s AS node, t1 AS arr FROM qq", 24)], f"SELECT query, {o.milli('arr')} AS arr FROM r24 JOIN qq ON query = task AND node = d"))
@@ -395,27 +396,27 @@ FROZEN.append("za AS (" + " UNION ALL ".join(f"SELECT * FROM z{_i}" for _i in ra
 @query("point_csp_static", o.sql([*CQ, *FROZEN], f"SELECT query, {o.milli('min(arr)')} AS arr FROM za JOIN qq USING (query) WHERE node = d AND wgh <= 2 * delta GROUP BY query"))
 def _(spark, sf):
     q = corner_queries(spark, sf).withColumn("delta", F.col("delta") * 2)
-    return point_csp(frozen(corner(spark, sf), "hi"), q, max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
+    return point_csp(frozen(lattice(spark, sf), "hi"), q, max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"))
 
 
 @query("static_csp_baseline")
 def _(spark, sf):
-    return static_csp(corner(spark, sf), corner_queries(spark, sf), "lo").select("query", milli(F.col("static_arr")).alias("static_arr"), milli(F.col("arr")).alias("arr"), "wgh")
+    return static_csp(lattice(spark, sf), corner_queries(spark, sf), "lo").select("query", milli(F.col("static_arr")).alias("static_arr"), milli(F.col("arr")).alias("arr"), "wgh")
 
 
 @query("point_csp_epsilon")
 def _(spark, sf):
-    return point_csp(corner(spark, sf), corner_queries(spark, sf), epsilon=0.1).select("query", milli(F.col("arr")).alias("arr"), "wgh", "labels")
+    return point_csp(lattice(spark, sf), corner_queries(spark, sf), epsilon=0.1).select("query", milli(F.col("arr")).alias("arr"), "wgh", "labels")
 
 
 @query("point_csp_lagrange")
 def _(spark, sf):
-    return point_csp_lagrange(frozen(corner(spark, sf), "hi"), corner_queries(spark, sf).withColumn("delta", F.col("delta") * 2)).select("query", milli(F.col("arr")).alias("arr"), "wgh")
+    return point_csp_lagrange(frozen(lattice(spark, sf), "hi"), corner_queries(spark, sf).withColumn("delta", F.col("delta") * 2)).select("query", milli(F.col("arr")).alias("arr"), "wgh")
 
 
 @query("point_csp_budgets")
 def _(spark, sf):
-    g = corner(spark, sf, 4)
+    g = lattice(spark, sf)
     tolls = g.arcs.select("arc", F.lit("road").alias("cat"), "wf").union(g.arcs.select("arc", F.lit("ferry").alias("cat"), F.transform("wf", lambda p: F.struct(p["t"].alias("t"), (21 - p["w"]).alias("w")))))
     w = width(spark, sf)
     q = spark.createDataFrame([(1, 0, 2 + w, 100.0, {"road": 60, "ferry": 60})], "query bigint, s bigint, d bigint, t1 double, budgets map<string,bigint>")
@@ -445,7 +446,7 @@ def _(spark, sf):
 
 @query("candidates_toll")
 def _(spark, sf):
-    return candidates(corner(spark, sf), corner_queries(spark, sf), "toll").select("query", "arc", "seq", *(milli(F.col(x)).alias(x) for x in ("t", "lst", "eat")), "wgh")
+    return candidates(lattice(spark, sf), corner_queries(spark, sf), "toll").select("query", "arc", "seq", *(milli(F.col(x)).alias(x) for x in ("t", "lst", "eat")), "wgh")
 
 
 @query("candidates_tiny", values([(0, 0, 16, 6), (0, 16, 32, 10), (0, 24, 48, 7), (0, 40, 56, 3), (2, 0, 20, 2)], "arc, lst, eat, wgh"))
@@ -468,14 +469,14 @@ def _(spark, sf):
 
 @query("wpoints")
 def _(spark, sf):
-    c = settle(candidates(corner(spark, sf), corner_queries(spark, sf), "toll"))
-    return validate_points(corner(spark, sf), c).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), "wgh")
+    c = settle(candidates(lattice(spark, sf), corner_queries(spark, sf), "toll"))
+    return validate_points(lattice(spark, sf), c).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), "wgh")
 
 
 @query("validated_points")
 def _(spark, sf):
-    c = settle(candidates(corner(spark, sf), corner_queries(spark, sf)))
-    return validate_points(corner(spark, sf), c, "skyline").select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("eat")).alias("eat"), "wgh")
+    c = settle(candidates(lattice(spark, sf), corner_queries(spark, sf)))
+    return validate_points(lattice(spark, sf), c, "skyline").select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("eat")).alias("eat"), "wgh")
 
 
 @query("interval_tiny", values([(7, t * 1000, a * 1000) for t, a in zip(TINY_T, TINY_7)] + [(5, t * 1000, a * 1000) for t, a in zip(TINY_T, TINY_5_HEURISTIC)], "query, t, arr"))
@@ -491,14 +492,14 @@ def _(spark, sf):
 
 @query("interval_pieces")
 def _(spark, sf):
-    return interval_query(corner(spark, sf), corner_queries(spark, sf)).pairs.select("query", milli(F.col("lo")).alias("lo"), milli(F.col("hi")).alias("hi"), milli(F.col("arr_lo")).alias("arr_lo"), "wgh")
+    return interval_query(lattice(spark, sf), corner_queries(spark, sf)).pairs.select("query", milli(F.col("lo")).alias("lo"), milli(F.col("hi")).alias("hi"), milli(F.col("arr_lo")).alias("arr_lo"), "wgh")
 
 
 @query("interval_sampled")
 def interval_sampled(spark, sf):
     """The flagship: the heuristic's arrival function on the lattice, at evenly spaced departures."""
     q = corner_queries(spark, sf)
-    return sampled(arrival_function(corner(spark, sf), q), sample_times(q, 16, even=True))
+    return sampled(arrival_function(lattice(spark, sf), q), sample_times(q, 16, even=True))
 
 
 EVEN = "ev AS (SELECT query * 1000 + k AS task, query, s, d, delta, t1 + k / 15.0 * (t2 - t1) AS t FROM qq, range(16) r(k) WHERE query < 3)"
@@ -507,7 +508,7 @@ EVEN = "ev AS (SELECT query * 1000 + k AS task, query, s, d, delta, t1 + k / 15.
 @query("interval_exact_sampled", o.sql([*CQ, EVEN, *o.labels("SELECT task, s AS node, t AS arr, CAST(0 AS BIGINT) AS wgh, delta FROM ev", 7)], f"SELECT ev.query, {o.milli('ev.t')} AS t, {o.milli('min(lab.arr)')} AS arr FROM lab JOIN ev ON ev.task = lab.task AND ev.d = lab.node GROUP BY ev.query, ev.t"))
 def _(spark, sf):
     q = corner_queries(spark, sf).filter("query < 3")
-    return exact_at(corner(spark, sf), q, sample_times(q, 16, even=True), max_hops=7).select("query", milli(F.col("t")).alias("t"), milli(F.col("arr")).alias("arr"))
+    return exact_at(lattice(spark, sf), q, sample_times(q, 16, even=True), max_hops=7).select("query", milli(F.col("t")).alias("t"), milli(F.col("arr")).alias("arr"))
 
 
 @query("exact_label_setting", values([(q, t * 1000, a * 1000) for q, row in ((7, TINY_7), (5, TINY_5)) for t, a in zip(TINY_T, row)], "query, t, arr"))
@@ -518,7 +519,7 @@ def _(spark, sf):
 @query("exact_label_setting_grid", o.sql([*CQ, "ev AS (SELECT 1000 + k AS task, query, s, d, delta, t1 + k / 15.0 * (t2 - t1) AS t FROM qq, range(16) r(k) WHERE query = 1)", *o.labels("SELECT task, s AS node, t AS arr, CAST(0 AS BIGINT) AS wgh, delta FROM ev", 6)], f"SELECT ev.query, {o.milli('ev.t')} AS t, {o.milli('min(lab.arr)')} AS arr FROM lab JOIN ev ON ev.task = lab.task AND ev.d = lab.node GROUP BY ev.query, ev.t"))
 def _(spark, sf):
     q = corner_queries(spark, sf).filter("query = 1")
-    return sampled(exact_arrival_function(corner(spark, sf), q, 6), sample_times(q, 16, even=True))
+    return sampled(exact_arrival_function(lattice(spark, sf), q, 6), sample_times(q, 16, even=True))
 
 
 @query("brute_force", values([(q, t * 1000, a * 1000) for q, row in ((7, TINY_7), (5, TINY_5)) for t, a in zip(TINY_T, row)], "query, t, arr"))
@@ -528,7 +529,7 @@ def _(spark, sf):
 
 @query("opoint_region")
 def _(spark, sf):
-    return opoint_region(corner(spark, sf), corner_queries(spark, sf)).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("td")).alias("td"))
+    return opoint_region(lattice(spark, sf), corner_queries(spark, sf)).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("td")).alias("td"))
 
 
 @query("opoints_exact")
@@ -590,7 +591,7 @@ def _(spark, sf):
 @query("retrieve_path_grid")
 def _(spark, sf):
     q = corner_queries(spark, sf)
-    return retrieve_path(corner(spark, sf), q, arrival_function(corner(spark, sf), q)).select("query", milli(F.col("dep")).alias("dep"), milli(F.col("arr")).alias("arr"), "wgh")
+    return retrieve_path(lattice(spark, sf), q, arrival_function(lattice(spark, sf), q)).select("query", milli(F.col("dep")).alias("dep"), milli(F.col("arr")).alias("arr"), "wgh")
 
 
 @query("arrival_profile", o.sql([*CQ, "pf AS (SELECT 100 + k AS task, s AS node, t1 + k * 20 AS arr FROM qq, range(16) r(k) WHERE query = 1)", *o.forward("SELECT task, node, CAST(arr AS DOUBLE) AS arr FROM pf", 5)], f"SELECT node, CAST(task - 100 AS INT) AS k, {o.milli('arr')} AS arr FROM r5 WHERE node <> 0"))
@@ -607,28 +608,29 @@ def _(spark, sf):
 
 @query("time_slices")
 def _(spark, sf):
-    return sliced_breakpoints(corner(spark, sf), corner_queries(spark, sf), 12).groupBy("query", "slice").agg(F.count("*").alias("n"))
+    return sliced_breakpoints(lattice(spark, sf), corner_queries(spark, sf), 12).groupBy("query", "slice").agg(F.count("*").alias("n"))
 
 
 @query("time_parallel_union")
 def _(spark, sf):
     q = corner_queries(spark, sf).filter("query = 1")
-    return sampled(arrival_function_time(corner(spark, sf), q, 12, revalidate=False), sample_times(q, 16, even=True))
+    return sampled(arrival_function_time(lattice(spark, sf), q, 12, revalidate=False), sample_times(q, 16, even=True))
 
 
 @query("time_parallel_equals_sequential", values([(1, 0)], "query, differences"))
 def _(spark, sf):
     q = corner_queries(spark, sf).filter("query = 1")
     t = sample_times(q, 40, even=True)
-    a, b = sampled(arrival_function(corner(spark, sf), q), t), sampled(arrival_function_time(corner(spark, sf), q, 12), t)
+    a, b = sampled(arrival_function(lattice(spark, sf), q), t), sampled(arrival_function_time(lattice(spark, sf), q, 12), t)
     d = a.withColumnRenamed("arr", "a").join(b.withColumnRenamed("arr", "b"), ["query", "t"], "full")
     return d.groupBy("query").agg(F.sum((~F.col("a").eqNullSafe(F.col("b"))).cast("bigint")).alias("differences"))
 
 
-def blocks(spark: SparkSession, sf: str, n: int = 2) -> DataFrame:
-    """Square blocks of the corner, four columns wide: a reference partition."""
+def blocks(spark: SparkSession, sf: str, g: TDGraph | None = None) -> DataFrame:
+    """Square blocks, four columns wide, of the corner or of all of `g`: a reference partition."""
     w = width(spark, sf)
-    ids = corner(spark, sf).arcs.select(F.col("u").alias("id")).distinct()
+    n = 2 if g is None else -(-w // 4)
+    ids = (g or corner(spark, sf)).arcs.select(F.col("u").alias("id")).distinct()
     return ids.select("id", (F.floor((F.col("id") % w) / 4) * n + F.floor(F.floor(F.col("id") / w) / 4)).cast("int").alias("frag"))
 
 
@@ -653,22 +655,22 @@ def _(spark, sf):
 
 @query("fragment_partitioners")
 def _(spark, sf):
-    return workload.partitioners(corner(spark, sf))
+    return workload.partitioners(lattice(spark, sf))
 
 
 @query("fragment_distances")
 def _(spark, sf):
-    return fragpar.fragment_distances(corner(spark, sf), blocks(spark, sf)).select("frag", "src", "dst", milli(F.col("hi")).alias("hi"), milli(F.col("lo")).alias("lo"))
+    return fragpar.fragment_distances(lattice(spark, sf), blocks(spark, sf, lattice(spark, sf))).select("frag", "src", "dst", milli(F.col("hi")).alias("hi"), milli(F.col("lo")).alias("lo"))
 
 
-def index(spark: SparkSession, sf: str) -> fragpar.FragmentIndex:
+def index(spark: SparkSession, sf: str, g: TDGraph | None = None) -> fragpar.FragmentIndex:
     q = corner_queries(spark, sf)
-    return fragpar.build_index(corner(spark, sf), blocks(spark, sf), q.select(F.explode(F.array("s", "d")).alias("id")).distinct())
+    return fragpar.build_index(g or corner(spark, sf), blocks(spark, sf, g), q.select(F.explode(F.array("s", "d")).alias("id")).distinct())
 
 
-def overlay(spark: SparkSession, sf: str, mode: str) -> DataFrame:
+def overlay(spark: SparkSession, sf: str, mode: str, g: TDGraph | None = None) -> DataFrame:
     ends = corner_queries(spark, sf).select("query", F.col("s").alias("x"), F.col("d").alias("y"))
-    return fragpar.overlay_distance(fragpar.overlay_graph(index(spark, sf), ends, mode), ends)
+    return fragpar.overlay_distance(fragpar.overlay_graph(index(spark, sf, g), ends, mode), ends)
 
 
 @query("overlay_full", o.sql([*CQ, *o.static("SELECT query AS task, s AS node, CAST(0 AS DOUBLE) AS cost FROM qq", 24, "max(f)")], f"SELECT query, {o.milli('cost')} AS hi FROM s24 JOIN qq ON query = task AND node = d"))
@@ -678,7 +680,7 @@ def _(spark, sf):
 
 @query("overlay_lean")
 def _(spark, sf):
-    return overlay(spark, sf, "lean").select("query", milli(F.col("hi")).alias("hi"), milli(F.col("lo")).alias("lo"))
+    return overlay(spark, sf, "lean", lattice(spark, sf)).select("query", milli(F.col("hi")).alias("hi"), milli(F.col("lo")).alias("lo"))
 
 
 @query("approx_arrival_bounds", o.sql([*CQ, *o.static("SELECT query AS task, s AS node, CAST(0 AS DOUBLE) AS cost FROM qq", 24, "min(f)")], f"SELECT task AS query, node, {o.milli('t1 + cost')} AS lb FROM s24 JOIN qq ON query = task"))
@@ -688,13 +690,13 @@ def _(spark, sf):
 
 @query("fragment_candidates")
 def _(spark, sf):
-    return fragpar.fragment_candidates(corner(spark, sf), corner_queries(spark, sf), index(spark, sf)).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("eat")).alias("eat"), milli(F.col("eat_true")).alias("eat_true"))
+    return fragpar.fragment_candidates(lattice(spark, sf), corner_queries(spark, sf), index(spark, sf, lattice(spark, sf))).select("query", "arc", "seq", milli(F.col("lst")).alias("lst"), milli(F.col("eat")).alias("eat"), milli(F.col("eat_true")).alias("eat_true"))
 
 
 @query("fragment_interval_sampled")
 def _(spark, sf):
     q = corner_queries(spark, sf)
-    return sampled(fragpar.arrival_function_fragment(corner(spark, sf), q, index=index(spark, sf)), sample_times(q, 16, even=True))
+    return sampled(fragpar.arrival_function_fragment(lattice(spark, sf), q, index=index(spark, sf, lattice(spark, sf))), sample_times(q, 16, even=True))
 
 
 # ---- measures and workloads -----------------------------------------------------------------
@@ -703,23 +705,23 @@ def _(spark, sf):
 def ratios(spark: SparkSession, sf: str, f: DataFrame) -> DataFrame:
     q = corner_queries(spark, sf)
     t = settle(sample_times(q), "samples")
-    r = approx_ratio(f, settle(exact_at(corner(spark, sf), q, t), "truth"), t)
+    r = approx_ratio(f, settle(exact_at(lattice(spark, sf), q, t), "truth"), t)
     return r.select("query", "samples", "covered", *(milli(F.col(c)).alias(c) for c in ("ratio_mean", "ratio_min", "ratio_max")), "below_one")
 
 
 @query("approx_ratio_sequential")
 def _(spark, sf):
-    return ratios(spark, sf, arrival_function(corner(spark, sf), corner_queries(spark, sf)))
+    return ratios(spark, sf, arrival_function(lattice(spark, sf), corner_queries(spark, sf)))
 
 
 @query("approx_ratio_fragment")
 def _(spark, sf):
-    return ratios(spark, sf, fragpar.arrival_function_fragment(corner(spark, sf), corner_queries(spark, sf), index=index(spark, sf)))
+    return ratios(spark, sf, fragpar.arrival_function_fragment(lattice(spark, sf), corner_queries(spark, sf), index=index(spark, sf, lattice(spark, sf))))
 
 
 @query("point_count_report")
 def _(spark, sf):
-    return count_points(arrival_function(corner(spark, sf), corner_queries(spark, sf)))
+    return count_points(arrival_function(lattice(spark, sf), corner_queries(spark, sf)))
 
 
 @query("uncovered_share", values([(7, 0), (5, 0), (1, 1000)], "query, share"))
@@ -734,12 +736,12 @@ def _(spark, sf):
 
 @query("workload_accuracy")
 def _(spark, sf):
-    return workload.sweep(spark, sf, "d_s", [2, 4], side=8, n=2, l_s=200).select("parameter", "value", "form", "pieces", "ratio_mean", "covered", "samples")
+    return workload.sweep(spark, sf, "d_s", [2, 4], side=None, n=2, l_s=200).select("parameter", "value", "form", "pieces", "ratio_mean", "covered", "samples")
 
 
 @query("workload_queries")
 def _(spark, sf):
-    return workload.pick_queries(corner(spark, sf), 4, 300.0, 4)
+    return workload.pick_queries(lattice(spark, sf), 4, 300.0, 4)
 
 
 # ---- around the methods ---------------------------------------------------------------------
