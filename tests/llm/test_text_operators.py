@@ -132,6 +132,25 @@ def test_line_dedup_with_many_near_copies_of_a_line(spark):
     assert {tuple(r) for r in gone.collect()} == brute_lines(docs)
 
 
+@pytest.mark.parametrize("files", [1, 3])
+def test_line_classes_stand_under_their_first_line_in_any_order(spark, tmp_path, files):
+    rng = random.Random(11)
+    words = [f"v{i}" for i in range(300)]
+    rows, want = [], set()
+    for k in range(0, 300, 3):  # a line, a near copy, the line again: the last two go
+        base = rng.sample(words, 12)
+        near = base[:-1] + ["other"]
+        rows += [(k, " ".join(base)), (k + 1, " ".join(near)), (k + 2, " ".join(base))]
+        want |= {(k + 1, 0), (k + 2, 0)}
+    rng.shuffle(rows)
+    rows.sort(key=lambda r: r[0] % 3 != 2)
+    spark.createDataFrame(rows, "doc_id long, text string").repartition(files).write.parquet(f"{tmp_path}/docs")
+    read = spark.read.parquet(f"{tmp_path}/docs").coalesce(1)
+    for docs in (read, spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)):
+        _, gone = removed_lines(docs)
+        assert {tuple(r) for r in gone.collect()} == want
+
+
 def test_line_stage_on_odd_rows(odd, none, spark):
     out = {r["doc_id"]: r["text"] for r in line_dedup_stage(spark, odd, "").collect()}
     assert out[0] is None and out[1] == "" and out[2] == " \n\t " and out[3] == "one"

@@ -134,10 +134,10 @@ def bounded_sample(rows: DataFrame, bound: int, salt: int = 7) -> DataFrame:
     return rows.filter(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(salt)), F.lit(2**31)) < share)
 
 
-def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits: int = 24) -> DataFrame:
+def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits: int = 24, rest: bool = False) -> DataFrame:
     """Rows whose `column` may be among `wanted`: a bit table of fixed size (2**bits bits) spares a shuffle of the rest.
 
-    Rows that only share a bit stay in, so an exact join must follow.
+    Rows that only share a bit stay in, so an exact join must follow; `rest` gives the rows that do not stay.
     """
     h = F.pmod(F.xxhash64(column), F.lit(1 << bits))
     words = wanted.select(h.alias("h")).selectExpr("shiftright(h, 5) AS w", "shiftleft(1L, CAST(h & 31 AS int)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
@@ -150,6 +150,6 @@ def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits
         for batch in batches:
             at = np.asarray(batch.column("h_"), np.int64)
             on = (shared.value[at >> 5] >> (at & 31).astype(np.uint32)) & 1
-            yield batch.select(names).filter(pa.array(on.astype(bool)))
+            yield batch.select(names).filter(pa.array(on.astype(bool) != rest))
 
     return rows.withColumn("h_", h).mapInArrow(run, rows.schema)

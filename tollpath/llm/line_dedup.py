@@ -248,7 +248,13 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     sc = docs.sparkSession.sparkContext
     lines = materialize(text_bytes(docs).mapInArrow(_lines(sc.broadcast(word_counts(docs)), percent), LINES), "lines")
     firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).select("d1", "d2", "f.doc_id", "f.line_no", "copies"), "firsts")
-    posts = lines.filter(F.size("keys") > 0).select("doc_id", "line_no", "d1", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k"))
+    # A class stands under its first line of the corpus, whichever of its lines a task read first.
+    copied = firsts.filter("copies > 1").select("d1", "d2", F.struct("doc_id", "line_no").alias("f"))
+    keyed = lines.filter(F.size("keys") > 0)
+    moved = keep_hashed(keyed, copied, "d1").join(copied, ["d1", "d2"], "left").dropDuplicates(["d1", "d2"]).withColumn("f", F.coalesce("f", F.struct("doc_id", "line_no")))
+    moved = materialize(moved.select("f.doc_id", "f.line_no", *(c for c in lines.columns if c not in ("doc_id", "line_no"))), "moved")
+    posted = keep_hashed(keyed, copied, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
+    posts = posted.select("doc_id", "line_no", "d1", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k"))
     posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "d1", "parity", "parity2", (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta"), F.lit(1).alias("ask"))
     every, found, quota = posts, None, 16
     while True:
@@ -267,7 +273,7 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
             return lines, firsts, found
         quota *= 32  # lines with no match among the candidates tried: all lists that hold one of them are read further
         ask = again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), F.lit(1).alias("ask"))
-        hot = materialize(lines.join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
+        hot = materialize(posted.join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
         posts = keep_hashed(every.drop("ask"), hot, "key").join(hot, "key", "left_semi")
         posts = posts.join(ask, ["doc_id", "line_no"], "left").na.fill(0, ["ask"]).select(*every.columns)
 
