@@ -317,6 +317,26 @@ def test_decontamination_and_slots(spark, odd, none):
     assert find_contamination(none, bench).count() == 0
 
 
+def test_decontamination_finds_changed_and_partial_copies(spark):
+    rng = random.Random(5)
+    words = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(400)]
+    a, b = words[:59], words[60:80]
+    named = "a train leaves the city of Oslo and meets the other train of Anna near the old bridge at noon".split()
+    items = [(1, " ".join(a)), (2, " ".join(named)), (3, " ".join(b))]
+    two = " ".join(named).replace("Oslo", "New York City").replace("Anna", "Mary Ann Smith")
+    noise = words[100:]
+    docs = [
+        (1, " ".join(noise[:50] + a[:30] + ["inserted"] + a[30:])),
+        (2, " ".join(noise[50:90] + a[:29] + a[30:] + noise[90:99])),
+        (3, two),
+        (4, " ".join(noise[100:140] + a[20:45] + noise[140:180])),
+        (5, " ".join(noise[180:220] + a[20:32] + noise[220:260])),
+        (6, " ".join(noise[:40])),
+    ]
+    got = find_contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {r["doc_id"]: (r["items"], r["reparameterised"]) for r in got.collect()} == {1: ([1], False), 2: ([1], False), 3: ([2], True), 4: ([1], False), 5: ([], False), 6: ([], False)}
+
+
 def test_quality_counts_and_votes(spark, sample, odd, none):
     got = {r["doc_id"]: r for r in score_quality(sample).collect()}
     for r in sample.collect():

@@ -1,11 +1,12 @@
 """Benchmark decontamination by template canonicalisation.
 
-Numbers, names and units become typed placeholders, so a re-parameterised
-question keeps its template.  Windows of template words are hashed and looked up
-among the benchmark's; hits of an item are gathered along a diagonal (same
-offset between document and item), and the slot values must map one to one from
-item to document.  A document is contaminated when enough of some item's windows
-are found so.
+Numbers, names and units become typed placeholders, adjacent names or numbers
+one together, so a re-parameterised question keeps its template.  Windows of
+template words are hashed and looked up among the benchmark's; hits of an item
+are gathered along a diagonal (same offset between document and item) and its
+neighbours, as words may have come in or gone, and the slot values must map one
+to one from item to document.  A document is contaminated when enough of some
+item's windows are found so, or a passage of `RUN` words without a gap.
 
 The benchmark is taken in blocks of bounded bytes, each against all documents in
 one pass without a shuffle; a larger benchmark means more blocks.
@@ -31,6 +32,8 @@ from .common import U64, by_bytes, mix, ngram_hashes, read_table, small_batches,
 
 WIDTH, LEAST, LITERALS = 8, 5, 4
 COVER = 0.5
+#: Words of a passage that counts whatever its share of the item; words that may come in or go between parts of an item.
+RUN, SLIP = 20, 8
 BLOCK_BYTES = 16 << 20
 #: Unit words and signs that follow a number.
 UNITS = frozenset(
@@ -95,9 +98,15 @@ class Canon:
         unit = np.zeros(len(h), bool)
         unit[1:] = number[:-1] & ((kind[1:] & IS_UNIT) > 0) & (doc[1:] == doc[:-1])
         name = ((kind & IS_CAP) > 0) & ~first & ~number & ~unit
-        slot = np.where(number | unit | name, h | U64(1), U64(0))
         template = np.where(number, NUM, np.where(unit, UNIT, np.where(name, NAME, h)))
-        return template, slot, doc
+        # Adjacent names, or numbers, of a sentence are one placeholder, whose value is all of them in order.
+        head = np.ones(len(h), bool)
+        head[1:] = ~((name[1:] & name[:-1]) | (number[1:] & number[:-1])) | first[1:]
+        at = np.flatnonzero(head)
+        place = np.arange(len(h)) - at[np.cumsum(head) - 1]
+        value = np.add.reduceat(mix(h + place.astype(U64)), at) if len(at) else h
+        slot = np.where((number | unit | name)[at], value | U64(1), U64(0))
+        return template[at], slot, doc[at]
 
 
 def windows(template: np.ndarray, slot: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -146,30 +155,39 @@ class BenchmarkBlock:
             out.update(doc[hit[doc[hit] == doc[hit + width - 1]]].tolist())
         return sorted(out)
 
-    def matches(self, template: np.ndarray, slot: np.ndarray) -> list[tuple[int, int, float, bool]]:
-        """(item_id, windows found, share of the item, verbatim) of each item found in a document."""
-        groups: dict[tuple[int, int], set[int]] = defaultdict(set)
+    def matches(self, template: np.ndarray, slot: np.ndarray) -> list[tuple[int, int, float, bool, int]]:
+        """(item_id, windows found, share of the item, verbatim, words of the longest passage) of each item found in a document."""
+        groups: dict[int, dict[int, set[int]]] = defaultdict(lambda: defaultdict(set))
         for width in sorted(set(self.widths)):
             h, start = windows(template, slot, width)
             lo = np.searchsorted(self.hash, h)
             for k in np.flatnonzero((lo < len(self.hash)) & (self.hash[np.minimum(lo, len(self.hash) - 1)] == h)):
                 j = lo[k]
                 while j < len(self.hash) and self.hash[j] == h[k]:
-                    groups[int(self.item[j]), int(start[k] - self.at[j])].add(int(self.at[j]))
+                    groups[int(self.item[j])][int(start[k] - self.at[j])].add(int(self.at[j]))
                     j += 1
-        best: dict[int, tuple[int, bool]] = {}
-        for (item, shift), found in groups.items():
-            there, here, verbatim, good = {}, {}, True, 0
-            for p in sorted(found):  # windows in order; one whose slots contradict the mapping so far does not count
-                fresh = [(int(self.slots[item][q]), int(slot[q + shift])) for q in range(p, p + self.widths[item]) if self.slots[item][q]]
-                if all(there.get(a, b) == b and here.get(b, a) == a for a, b in fresh):
-                    there |= dict(fresh)
-                    here |= {b: a for a, b in fresh}
-                    good += 1
-                    verbatim &= all(a == b for a, b in fresh)
-            if good > best.get(item, (0, False))[0]:
-                best[item] = good, verbatim
-        return [(self.ids[i], n, n / self.totals[i], v) for i, (n, v) in sorted(best.items())]
+        return [(self.ids[i], n, n / self.totals[i], v, run) for i, shifts in sorted(groups.items()) for n, v, run in [self._best(i, shifts, slot)]]
+
+    def _best(self, item: int, shifts: dict[int, set[int]], slot: np.ndarray) -> tuple[int, bool, int]:
+        """Most consistent windows around one shift, whether they are verbatim, and the longest passage on one shift."""
+        own, width = self.slots[item], self.widths[item]
+        best, longest = (0, False), 0
+        for middle in shifts:
+            there, here, verbatim, good = {}, {}, True, set()
+            for shift in sorted((x for x in range(middle - SLIP, middle + SLIP + 1) if x in shifts), key=lambda x: (abs(x - middle), x)):
+                run, last = 0, None
+                for p in sorted(shifts[shift] - good):  # windows in order; one whose slots contradict the mapping so far does not count
+                    fresh = [(int(own[q]), int(slot[q + shift])) for q in range(p, p + width) if own[q]]
+                    if all(there.get(a, b) == b and here.get(b, a) == a for a, b in fresh):
+                        there |= dict(fresh)
+                        here |= {b: a for a, b in fresh}
+                        good.add(p)
+                        verbatim &= all(a == b for a, b in fresh)
+                        run = run + 1 if p - 1 == last else width
+                        last, longest = p, max(longest, run)
+            if len(good) > best[0]:
+                best = len(good), verbatim
+        return *best, longest
 
 
 def _scan(shared, cover: float):
@@ -182,7 +200,7 @@ def _scan(shared, cover: float):
             edge = np.searchsorted(doc, np.arange(len(ids) + 1))
             for k in block.touched(template, slot, doc):
                 span = slice(edge[k], edge[k + 1])
-                if got := [m for m in block.matches(template[span], slot[span]) if m[2] >= cover]:
+                if got := [m for m in block.matches(template[span], slot[span]) if m[2] >= cover or m[4] >= RUN]:
                     rows[k] = (ids[k], sum(m[1] for m in got), [m[0] for m in got], any(not m[3] for m in got))
             types = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.bool_()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names=["doc_id", "n_windows", "items", "reparameterised"])
