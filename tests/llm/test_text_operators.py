@@ -337,6 +337,15 @@ def test_decontamination_finds_changed_and_partial_copies(spark):
     assert {r["doc_id"]: (r["items"], r["reparameterised"]) for r in got.collect()} == {1: ([1], False), 2: ([1], False), 3: ([2], True), 4: ([1], False), 5: ([], False), 6: ([], False)}
 
 
+def test_decontamination_finds_verbatim_items_without_a_template(spark):
+    values = "x 12 kg 13 kg 15 kg 18 kg 21 kg 25 kg 30 kg 36 kg 44 kg"
+    names = "says Anna Bert Carl Dora Emil Fritz Gerd Hans Ida Karl Lena"
+    items = [(1, values), (2, names), (3, "zig zag"), (4, "quux"), (5, " \n ")]
+    docs = [(1, f"some words {values} and more"), (2, f"some words {names}\nand more"), (3, "a zig zag line"), (4, "zig and zag apart, quuxes"), (5, "quux"), (6, values.replace("1", "7")), (7, "")]
+    got = find_contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {r["doc_id"]: r["items"] for r in got.collect()} == {1: [1], 2: [2], 3: [3], 4: [], 5: [4], 6: [], 7: []}
+
+
 def test_quality_counts_and_votes(spark, sample, odd, none):
     got = {r["doc_id"]: r for r in score_quality(sample).collect()}
     for r in sample.collect():

@@ -6,14 +6,17 @@ template words are hashed and looked up among the benchmark's; hits of an item
 are gathered along a diagonal (same offset between document and item) and its
 neighbours, as words may have come in or gone, and the slot values must map one
 to one from item to document.  A document is contaminated when enough of some
-item's windows are found so, or a passage of `RUN` words without a gap.
+item's windows are found so, or a passage of `RUN` words without a gap.  Windows
+of the words as they stand are looked up too: template windows need `LITERALS`
+words outside placeholders, which lists of values or names do not have.
 
 The benchmark is taken in blocks of bounded bytes, each against all documents in
 one pass without a shuffle; a larger benchmark means more blocks.
 
 Edge cases: null and empty documents or items match nothing; items shorter than
 a window are one window of their own length, items of fewer than `LEAST` words
-are ignored; repeated rows get equal results; an empty table of either kind
+match only their words as they stand (so an item of one word matches every text
+that has it), items without a word match nothing; repeated rows get equal results; an empty table of either kind
 gives no hits; other columns are ignored.
 """
 
@@ -83,8 +86,8 @@ class Canon:
             self.kind = np.concatenate([self.kind, np.array([k for _, k in got], np.uint8)])
         return docs
 
-    def of(self, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Template hashes, slot values (0 marks a literal) and text numbers of the words of texts that `learn` has split."""
+    def of(self, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Template hashes, slot values (0 marks a literal) and text numbers; then plain hashes and text numbers of the words of texts that `learn` has split."""
         sizes = np.fromiter(map(len, docs), np.int64, len(docs))
         index = np.fromiter((self.row[w] for d in docs for w in d), np.int64, int(sizes.sum()))
         h, kind, doc = self.hash[index], self.kind[index], np.repeat(np.arange(len(docs)), sizes)
@@ -106,7 +109,7 @@ class Canon:
         place = np.arange(len(h)) - at[np.cumsum(head) - 1]
         value = np.add.reduceat(mix(h + place.astype(U64)), at) if len(at) else h
         slot = np.where((number | unit | name)[at], value | U64(1), U64(0))
-        return template[at], slot, doc[at]
+        return template[at], slot, doc[at], h, doc
 
 
 def windows(template: np.ndarray, slot: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -118,66 +121,104 @@ def windows(template: np.ndarray, slot: np.ndarray, width: int) -> tuple[np.ndar
     return ngram_hashes(template, width)[at] + mix(np.full(1, width, U64)), at
 
 
+def ends_of(h: np.ndarray, width: int) -> np.ndarray:
+    """20 bits of the first and last word of each window."""
+    return (mix(h[: len(h) - width + 1]) * U64(3) + h[width - 1 :]) >> U64(44)
+
+
+def plain_windows(h: np.ndarray, at: np.ndarray, width: int) -> np.ndarray:
+    """Hashes of the windows of plain words that start at `at`."""
+    out = np.full(len(at), width, U64)
+    for k in range(width):
+        out = mix(out * U64(3) + h[at + k])
+    return out
+
+
 class BenchmarkBlock:
     """Window index of some items: sorted hashes with item number and position."""
 
     def __init__(self, items: list[tuple[int, str]]):
         canon = Canon()
-        self.ids, self.slots, self.totals, self.widths = [], [], [], []
-        hashes, item, at = [], [], []
+        self.ids, self.slots, self.totals, self.widths, self.plain = [], [], [], [], []
+        found: tuple[list, list] = ([], [])
         for item_id, text in items:
-            template, slot, _ = canon.of(canon.learn([(text or "").encode()]))
-            if len(template) < LEAST:
+            template, slot, _, word, _ = canon.of(canon.learn([(text or "").encode()]))
+            if not len(word):
                 continue
-            width = min(WIDTH, len(template))
-            h, start = windows(template, slot, width)
-            if len(h):
-                hashes.append(h)
-                item.append(np.full(len(h), len(self.ids)))
-                at.append(start)
-                self.ids.append(item_id)
-                self.slots.append(slot)
-                self.totals.append(len(h))
-                self.widths.append(width)
-        self.hash = np.concatenate(hashes) if hashes else np.zeros(0, U64)
-        order = np.argsort(self.hash, kind="stable")
-        self.hash = self.hash[order]
-        self.item = np.concatenate(item)[order] if item else np.zeros(0, np.int64)
-        self.at = np.concatenate(at)[order] if at else np.zeros(0, np.int64)
-
-    def touched(self, template: np.ndarray, slot: np.ndarray, doc: np.ndarray) -> list[int]:
+            k, width = len(self.ids), min(WIDTH, len(template))
+            h, start = windows(template, slot, width) if len(template) >= LEAST else (np.zeros(0, U64), np.zeros(0, np.int64))
+            found[0].append((h, np.full(len(h), k), start))
+            self.ids.append(item_id)
+            self.slots.append(slot)
+            self.totals.append(len(h))
+            self.widths.append(width)
+            self.plain.append(min(WIDTH, len(word)))
+            start = np.arange(len(word) - self.plain[k] + 1)
+            found[1].append((plain_windows(word, start, self.plain[k]), np.full(len(start), k), start, ends_of(word, self.plain[k])))
+        self.marks = {w: np.zeros(1 << 20, bool) for w in set(self.plain)}
+        for k, part in enumerate(found[1]):
+            self.marks[self.plain[k]][part[3].astype(np.int64)] = True
+        self.counts = [len(part[0]) for part in found[1]]
+        self.used = sorted({w for w, n in zip(self.widths, self.totals) if n})
+        self.template, self.literal = self._sorted(found[0]), self._sorted(found[1])
+
+    @staticmethod
+    def _sorted(parts: list[tuple]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Hashes in order, with item number and position."""
+        if not parts:
+            return np.zeros(0, U64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        hashes, item, at = (np.concatenate([p[c] for p in parts]) for c in range(3))
+        order = np.argsort(hashes, kind="stable")
+        return hashes[order], item[order], at[order]
+
+    def _plain(self, word: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+        """Hashes and starts of the plain windows whose ends some item has."""
+        if len(word) < width:
+            return np.zeros(0, U64), np.zeros(0, np.int64)
+        at = np.flatnonzero(self.marks[width][ends_of(word, width).astype(np.int64)])
+        return plain_windows(word, at, width), at
+
+    def touched(self, template: np.ndarray, slot: np.ndarray, doc: np.ndarray, word: np.ndarray, of: np.ndarray) -> list[int]:
         """Numbers of the texts that share a window with some item."""
         out: set[int] = set()
-        for width in set(self.widths):
-            h, at = windows(template, slot, width)
-            lo = np.minimum(np.searchsorted(self.hash, h), len(self.hash) - 1)
-            hit = at[self.hash[lo] == h]
-            out.update(doc[hit[doc[hit] == doc[hit + width - 1]]].tolist())
+        tries = [(self.template[0], *windows(template, slot, w), w, doc) for w in self.used]
+        tries += [(self.literal[0], *self._plain(word, w), w, of) for w in self.marks]
+        for have, h, at, width, text in tries:
+            lo = np.minimum(np.searchsorted(have, h), len(have) - 1)
+            hit = at[have[lo] == h]
+            out.update(text[hit[text[hit] == text[hit + width - 1]]].tolist())
         return sorted(out)
 
-    def matches(self, template: np.ndarray, slot: np.ndarray) -> list[tuple[int, int, float, bool, int]]:
-        """(item_id, windows found, share of the item, verbatim, words of the longest passage) of each item found in a document."""
-        groups: dict[int, dict[int, set[int]]] = defaultdict(lambda: defaultdict(set))
-        for width in sorted(set(self.widths)):
-            h, start = windows(template, slot, width)
-            lo = np.searchsorted(self.hash, h)
-            for k in np.flatnonzero((lo < len(self.hash)) & (self.hash[np.minimum(lo, len(self.hash) - 1)] == h)):
-                j = lo[k]
-                while j < len(self.hash) and self.hash[j] == h[k]:
-                    groups[int(self.item[j])][int(start[k] - self.at[j])].add(int(self.at[j]))
-                    j += 1
-        return [(self.ids[i], n, n / self.totals[i], v, run) for i, shifts in sorted(groups.items()) for n, v, run in [self._best(i, shifts, slot)]]
-
-    def _best(self, item: int, shifts: dict[int, set[int]], slot: np.ndarray) -> tuple[int, bool, int]:
+    def matches(self, template: np.ndarray, slot: np.ndarray, word: np.ndarray, cover: float) -> list[tuple[int, int, bool]]:
+        """(item_id, windows found, verbatim) of each item that a document holds enough of, by template or else as it stands."""
+        out: dict[int, tuple[int, int, bool]] = {}
+        ways = [(self.template, [windows(template, slot, w) for w in self.used], self.totals), (self.literal, [self._plain(word, w) for w in self.marks], self.counts)]
+        for (have, item, at), tries, totals in ways:
+            groups: dict[int, dict[int, set[int]]] = defaultdict(lambda: defaultdict(set))
+            for h, start in tries:
+                lo = np.searchsorted(have, h)
+                for k in np.flatnonzero((lo < len(have)) & (have[np.minimum(lo, len(have) - 1)] == h)):
+                    j = lo[k]
+                    while j < len(have) and have[j] == h[k]:
+                        groups[int(item[j])][int(start[k] - at[j])].add(int(at[j]))
+                        j += 1
+            for i in groups.keys() - out.keys():
+                masked = totals is self.totals
+                n, verbatim, run = self._best(self.slots[i] if masked else None, self.widths[i] if masked else self.plain[i], groups[i], slot)
+                if n / totals[i] >= cover or run >= RUN:
+                    out[i] = self.ids[i], n, verbatim
+        return [out[i] for i in sorted(out)]
+
+    @staticmethod
+    def _best(own: np.ndarray | None, width: int, shifts: dict[int, set[int]], slot: np.ndarray) -> tuple[int, bool, int]:
         """Most consistent windows around one shift, whether they are verbatim, and the longest passage on one shift."""
-        own, width = self.slots[item], self.widths[item]
         best, longest = (0, False), 0
         for middle in shifts:
             there, here, verbatim, good = {}, {}, True, set()
             for shift in sorted((x for x in range(middle - SLIP, middle + SLIP + 1) if x in shifts), key=lambda x: (abs(x - middle), x)):
                 run, last = 0, None
                 for p in sorted(shifts[shift] - good):  # windows in order; one whose slots contradict the mapping so far does not count
-                    fresh = [(int(own[q]), int(slot[q + shift])) for q in range(p, p + width) if own[q]]
+                    fresh = [(int(own[q]), int(slot[q + shift])) for q in range(p, p + width) if own is not None and own[q]]
                     if all(there.get(a, b) == b and here.get(b, a) == a for a, b in fresh):
                         there |= dict(fresh)
                         here |= {b: a for a, b in fresh}
@@ -196,12 +237,12 @@ def _scan(shared, cover: float):
         for batch in by_bytes(batches):
             ids = batch.column("doc_id").to_pylist()
             rows = [(i, 0, [], False) for i in ids]
-            template, slot, doc = canon.of(canon.learn(batch.column("body").to_pylist()))
-            edge = np.searchsorted(doc, np.arange(len(ids) + 1))
-            for k in block.touched(template, slot, doc):
+            template, slot, doc, word, of = canon.of(canon.learn(batch.column("body").to_pylist()))
+            edge, edges = (np.searchsorted(x, np.arange(len(ids) + 1)) for x in (doc, of))
+            for k in block.touched(template, slot, doc, word, of):
                 span = slice(edge[k], edge[k + 1])
-                if got := [m for m in block.matches(template[span], slot[span]) if m[2] >= cover or m[4] >= RUN]:
-                    rows[k] = (ids[k], sum(m[1] for m in got), [m[0] for m in got], any(not m[3] for m in got))
+                if got := block.matches(template[span], slot[span], word[edges[k] : edges[k + 1]], cover):
+                    rows[k] = (ids[k], sum(m[1] for m in got), [m[0] for m in got], any(not m[2] for m in got))
             types = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.bool_()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names=["doc_id", "n_windows", "items", "reparameterised"])
 
