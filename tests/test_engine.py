@@ -309,3 +309,14 @@ def test_registered_queries_take_the_whole_lattice(spark, sf_small):
     w = reg.width(spark, sf_small)
     assert ids.keys() == nodes and len(set(ids.values())) == len({(k % w // 4, k // w // 4) for k in nodes})
     assert {r["src"] for r in reg.QUERIES["fragment_distances"](spark, sf_small).collect()} > {r["u"] for r in reg.corner(spark, sf_small).arcs.collect() if r["u"] % w in (3, 4)}
+
+
+def test_capped_exact_answers_are_told(spark, tiny):
+    q = reg.tiny_queries(spark).filter("query = 7")
+    with pytest.raises(Exception, match="not the optimum"):
+        exact_arrival_function(tiny, q, 5, max_labels=1)
+    t = sample_times(q, 4, even=True)
+    truth = exact_at(tiny, q, t, max_labels=1)
+    assert {(r["arr"], r["status"]) for r in truth.collect()} == {(None, "capped")} and truth.count() == 4
+    r = approx_ratio(arrival_function(tiny, q), truth, t).first()
+    assert (r["samples"], r["capped"], r["covered"]) == (0, 4, 0)

@@ -13,8 +13,11 @@ from ..model import TDGraph, settle
 from .search import shipped, spread
 
 
-def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str = "same_arrival", max_labels: int = 200_000, everywhere: bool = False) -> DataFrame:
-    """(query, node, grp, lo, hi, arr_lo, arr_hi, wgh, status): function labels from s; the work does not depend on d."""
+def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str = "same_arrival", max_labels: int = 200_000, everywhere: bool = False, whole: bool = False) -> DataFrame:
+    """(query, node, grp, lo, hi, arr_lo, arr_hi, wgh, status): function labels from s; the work does not depend on d.
+
+    `whole` makes a query that hits the label cap an error.
+    """
     get = shipped(graph)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -23,6 +26,8 @@ def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str
             rows = []
             for r in f.itertuples(index=False):
                 best, status, _ = g.label_functions(r.s, r.t1, r.t2, None if pd.isna(r.delta) else int(r.delta), max_hops, pruning, max_labels)
+                if whole and status != "ok":
+                    raise RuntimeError(f"query {r.query}: {status} at {max_labels} labels, which is not the optimum; give a larger max_labels")
                 for node in best if everywhere else [r.d]:
                     for k, (_, pieces) in enumerate(sorted(best.get(node, []))):
                         rows += [(r.query, node, k, *p, status) for p in pieces]
@@ -33,10 +38,10 @@ def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str
 
 
 def exact_arrival_function(graph: TDGraph, queries: DataFrame, max_hops: int = 12, pruning: str = "same_arrival", max_labels: int = 200_000, fragments: int | None = None) -> DataFrame:
-    """The optimum over paths of at most max_hops arcs; has no fragment form, as none can scale."""
+    """The optimum over paths of at most max_hops arcs; a search that hits max_labels is an error; has no fragment form, as none can scale."""
     if fragments is not None:
         raise ValueError("the exact solver cannot be split by fragments")
-    labels = settle(exact_labels(graph, queries, max_hops, pruning, max_labels), "exact")
+    labels = settle(exact_labels(graph, queries, max_hops, pruning, max_labels, whole=True), "exact")
     return lower_envelope(labels.select("query", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"))
 
 
@@ -73,9 +78,12 @@ def brute_force(graph: TDGraph, queries: DataFrame, times: DataFrame, max_hops:
 
 
 def exact_at(graph: TDGraph, queries: DataFrame, times: DataFrame, **options) -> DataFrame:
-    """(query, t, arr, wgh): exact point answers at sampled departures, for graphs where function labels explode."""
+    """(query, t, arr, wgh, status): exact point answers at sampled departures, for graphs where function labels explode.
+
+    A departure whose search hit its label cap stays, with arr null and status "capped".
+    """
     from .point import point_csp
 
     ids = settle(times.join(queries.select("query", "s", "d", "delta"), "query").withColumn("id", F.xxhash64("query", "t")), "samples")
     got = point_csp(graph, ids.select(F.col("id").alias("query"), "s", "d", F.col("t").alias("t1"), "delta"), pruning="same_arrival", **options)
-    return got.filter("arr IS NOT NULL").withColumnRenamed("query", "id").join(ids.select("id", "query", "t"), "id").select("query", "t", "arr", "wgh")
+    return got.withColumnRenamed("query", "id").join(ids.select("id", "query", "t"), "id").select("query", "t", "arr", "wgh", "status")

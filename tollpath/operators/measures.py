@@ -22,16 +22,18 @@ def sample_times(queries: DataFrame, w: int = 40, seed: int = 3, even: bool = Fa
 
 
 def approx_ratio(found: DataFrame, exact: DataFrame, times: DataFrame) -> DataFrame:
-    """(query, samples, covered, ratio_mean, ratio_min, ratio_max, below_one) of found over exact arrivals.
+    """(query, samples, capped, covered, ratio_mean, ratio_min, ratio_max, below_one) of found over exact arrivals.
 
     Both are piece-wise functions, or exact is a table (query, t, arr).  Samples
     where the exact answer exists and found has none count as uncovered, not in
-    the mean; a ratio below 1 shows a polyline that runs under the truth.
+    the mean; a ratio below 1 shows a polyline that runs under the truth.  Samples
+    whose exact answer is unknown, as its search was capped, count as capped only.
     """
     mine = evaluate(found, times).select("query", "t", F.col("arr").alias("own"))
-    true = exact.select("query", "t", "arr") if "t" in exact.columns else evaluate(exact, times).select("query", "t", "arr")
+    true = exact.select("query", "t", "arr", *(["status"] if "status" in exact.columns else [])) if "t" in exact.columns else evaluate(exact, times).select("query", "t", "arr")
     j = true.join(mine, ["query", "t"], "left").withColumn("r", F.try_divide("own", "arr"))
-    return j.groupBy("query").agg(F.count("*").alias("samples"), F.count("r").alias("covered"), F.avg("r").alias("ratio_mean"), F.min("r").alias("ratio_min"), F.max("r").alias("ratio_max"), F.sum((F.col("r") < 1 - 1e-9).cast("int")).alias("below_one"))
+    capped = F.coalesce(F.col("status") != "ok", F.lit(False)) if "status" in j.columns else F.lit(False)
+    return j.groupBy("query").agg(F.count(F.when(~capped, 1)).alias("samples"), F.count(F.when(capped, 1)).alias("capped"), F.count("r").alias("covered"), F.avg("r").alias("ratio_mean"), F.min("r").alias("ratio_min"), F.max("r").alias("ratio_max"), F.sum((F.col("r") < 1 - 1e-9).cast("int")).alias("below_one"))
 
 
 def uncovered(function: DataFrame, queries: DataFrame) -> DataFrame:

@@ -260,7 +260,9 @@ def arrival_profile(graph: TDGraph, queries: DataFrame, max_hops: int = 12) -> D
         for f in frames:
             rows = []
             for r in f.itertuples(index=False):
-                best, _, _ = g.label_functions(r.s, r.t1, r.t2, None, max_hops, "time_only")
+                best, status, made = g.label_functions(r.s, r.t1, r.t2, None, max_hops, "time_only")
+                if status != "ok":
+                    raise RuntimeError(f"query {r.query}: {status} at {made} labels, which is not the optimum")
                 rows += [(r.query, x, k, *p) for x, ls in best.items() for k, (_, ps) in enumerate(ls) for p in ps]
             yield pd.DataFrame(rows, columns=["query", "node", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"])
 

@@ -706,7 +706,7 @@ def ratios(spark: SparkSession, sf: str, f: DataFrame) -> DataFrame:
     q = corner_queries(spark, sf)
     t = settle(sample_times(q), "samples")
     r = approx_ratio(f, settle(exact_at(lattice(spark, sf), q, t), "truth"), t)
-    return r.select("query", "samples", "covered", *(milli(F.col(c)).alias(c) for c in ("ratio_mean", "ratio_min", "ratio_max")), "below_one")
+    return r.select("query", "samples", "capped", "covered", *(milli(F.col(c)).alias(c) for c in ("ratio_mean", "ratio_min", "ratio_max")), "below_one")
 
 
 @query("approx_ratio_sequential")

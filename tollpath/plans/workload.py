@@ -55,9 +55,9 @@ def run_forms(graph: TDGraph, queries: DataFrame, forms: tuple[str, ...] = ("seq
             r = interval_fragment(graph, queries, machines, mode, plan=plan)
         count = r.function.count()
         seconds = time.time() - began
-        a = approx_ratio(r.function, truth, times).agg(F.avg("ratio_mean"), F.min("ratio_min"), F.max("ratio_max"), F.sum("covered"), F.sum("samples")).first()
+        a = approx_ratio(r.function, truth, times).agg(F.avg("ratio_mean"), F.min("ratio_min"), F.max("ratio_max"), F.sum("covered"), F.sum("samples"), F.sum("capped")).first()
         gap = uncovered(r.function, queries).agg(F.avg("share")).first()[0]
-        rows.append({"form": form, "seconds": round(seconds, 3), "exact_seconds": round(exact_s, 3), "candidates": r.time_candidates.count() + r.toll_candidates.count(), "groups": r.groups.count(), "pieces": count, "ratio_mean": a[0], "ratio_min": a[1], "ratio_max": a[2], "covered": a[3], "samples": a[4], "uncovered": gap})
+        rows.append({"form": form, "seconds": round(seconds, 3), "exact_seconds": round(exact_s, 3), "candidates": r.time_candidates.count() + r.toll_candidates.count(), "groups": r.groups.count(), "pieces": count, "ratio_mean": a[0], "ratio_min": a[1], "ratio_max": a[2], "covered": a[3], "samples": a[4], "capped": a[5], "uncovered": gap})
     return rows
 
 
