@@ -396,6 +396,13 @@ def test_token_files_hold_every_text(request, spark, tmp_path, which):
     assert got == want
 
 
+def test_token_files_keep_null_ids(spark, tmp_path):
+    docs = spark.createDataFrame([(3, "three words here"), (None, "no id"), (-1, None), (None, ""), (0, "zero")], "doc_id long, text string")
+    got = read_tokens(write_tokens(docs, f"file://{tmp_path}/t", vocabulary_path("word_bpe_49k.json"))).orderBy("start").collect()
+    assert [r["doc_id"] for r in got] == [None, None, -1, 0, 3]
+    assert [r["start"] for r in got] == [sum(x["n_tokens"] for x in got[:k]) for k in range(5)]
+
+
 def test_token_files_of_nothing(spark, none, tmp_path):
     assert read_tokens(write_tokens(none, f"file://{tmp_path}/t", vocabulary_path("word_bpe_49k.json"))).count() == 0
 

@@ -10,8 +10,8 @@ block lists its escapes.
 Files are written to a temporary name and renamed, so a repeated task replaces
 its file by an equal one.
 
-Edge cases: null and empty texts hold only the end id; ties in doc_id stay
-neighbours; an empty table writes no file and gives an empty result; other
+Edge cases: null and empty texts hold only the end id; null ids come first, and
+the file tells how many they are; ties in doc_id stay neighbours; an empty table writes no file and gives an empty result; other
 columns are ignored.
 """
 
@@ -36,7 +36,7 @@ from .packing import vocabulary_path
 
 END_ID = 2
 BLOCK = 1 << 16
-MAGIC = b"S8BTOK01"
+MAGIC = b"S8BTOK02"
 #: Fixed values of the format: (ids, bits) of selectors 0 to 15; width 0 stands for a run of zeros.
 SELECTORS = ((240, 0), (120, 0), (60, 1), (30, 2), (20, 3), (15, 4), (12, 5), (10, 6), (8, 7), (7, 8), (6, 10), (5, 12), (4, 15), (3, 20), (2, 30), (1, 60))
 ESCAPE = (1 << 60) - 1
@@ -210,8 +210,8 @@ def _writer(folder: str, path: str, end_id: int):
                 flush(BLOCK)
         if sink is not None:
             flush(1)
-            table = np.array(docs, "<i8").tobytes() + np.array(sizes, "<i8").tobytes() + np.array(offsets, "<i8").tobytes()
-            sink.write(table + struct.pack("<QQQ", len(docs), len(offsets), at))
+            table = np.array([d or 0 for d in docs], "<i8").tobytes() + np.array(sizes, "<i8").tobytes() + np.array(offsets, "<i8").tobytes()
+            sink.write(table + struct.pack("<QQQQ", docs.count(None), len(docs), len(offsets), at))
             sink.close()
             store.move(temporary, name)
             yield pa.RecordBatch.from_pylist([{"file": f"{folder}/tokens-{part:08d}.s8b", "part": part, "n_docs": len(docs), "n_ids": int(sum(sizes))}], schema=pa.schema([("file", pa.string()), ("part", pa.int64()), ("n_docs", pa.int64()), ("n_ids", pa.int64())]))
@@ -221,7 +221,7 @@ def _writer(folder: str, path: str, end_id: int):
 
 def write_tokens(docs: DataFrame, folder: str, path: str, end_id: int = END_ID) -> DataFrame:
     """Write the ids of all documents in ascending doc_id order; returns the manifest, one row per file in order."""
-    ordered = text_bytes(docs.filter(F.col("doc_id").isNotNull())).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
+    ordered = text_bytes(docs).repartitionByRange("doc_id").sortWithinPartitions("doc_id")
     rows = ordered.mapInArrow(_writer(folder, path, end_id), "file string, part long, n_docs long, n_ids long").collect()  # one row per file
     start, manifest = 0, []
     for r in sorted(rows, key=lambda r: r["part"]):
@@ -235,8 +235,8 @@ def read_file(uri: str) -> Iterator[tuple[list[int], list[np.ndarray]]]:
     store, where = _open(uri)
     with store.open_input_file(where) as f:
         end = f.size()
-        f.seek(end - 24)
-        n, blocks, table = struct.unpack("<QQQ", f.read(24))
+        f.seek(end - 32)
+        nulls, n, blocks, table = struct.unpack("<QQQQ", f.read(32))
         f.seek(table)
         raw = np.frombuffer(f.read(8 * (2 * n + blocks)), "<i8")
         docs, ends, offsets = raw[:n], np.cumsum(raw[n : 2 * n]), np.append(raw[2 * n :], table)
@@ -246,7 +246,7 @@ def read_file(uri: str) -> Iterator[tuple[list[int], list[np.ndarray]]]:
             rest = np.concatenate([rest, decode_block(f.read(int(hi - lo)))])
             upto = int(np.searchsorted(ends, begin + len(rest), "right"))
             cuts = ends[done:upto] - begin
-            yield docs[done:upto].tolist(), [rest[a:b] for a, b in zip([0, *cuts[:-1]], cuts)]
+            yield [None if k < nulls else d for k, d in enumerate(docs[done:upto].tolist(), done)], [rest[a:b] for a, b in zip([0, *cuts[:-1]], cuts)]
             if upto > done:
                 rest, begin, done = rest[cuts[-1] :], int(ends[upto - 1]), upto
 
