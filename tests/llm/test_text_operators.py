@@ -14,7 +14,7 @@ from tokenizers import Tokenizer
 from tollpath.llm import registry
 from tollpath.llm.decontaminate import find_contamination
 from tollpath.llm.language import LanguageModel, identify, language_stage, train
-from tollpath.llm.line_dedup import line_dedup_stage, removed_lines
+from tollpath.llm.line_dedup import HASH_BITS, line_dedup_stage, postings, removed_lines
 from tollpath.llm.near_dup import near_dup_stage, near_duplicates
 from tollpath.llm.packing import pack, plan_runs, token_pieces, vocabulary_path
 from tollpath.llm.quality import fit_label_model, score_quality
@@ -151,6 +151,47 @@ def test_line_classes_stand_under_their_first_line_in_any_order(spark, tmp_path,
         assert {tuple(r) for r in gone.collect()} == want
 
 
+@pytest.mark.parametrize("rare_share", [0.0, 0.1, 0.3])
+def test_matching_lines_share_a_posting_whatever_words_are_common(rare_share):
+    rng = random.Random(5)
+    rank = {w: (20 if rng.random() < rare_share else 120) for w in range(3_000)}
+    sets = []
+    for n in (4, 5, 6, 8, 9, 12, 20, 33, 64, 150, 400):
+        for _ in range(12):
+            x = rng.sample(range(3_000), n)
+            sets.append(set(x))
+            for _ in range(6):
+                y = set(rng.sample(x, n - rng.randrange(1 + n // 9))) | set(rng.sample(range(3_000), rng.randrange(1 + n // 9)))
+                sets.append(y)
+    codes = [np.sort(np.array([rank[w] << HASH_BITS | w * 7919 for w in x], np.uint64)) for x in sets]
+    n = np.array([len(c) for c in codes])
+    keys, line, _ = postings(np.concatenate(codes), np.repeat(np.arange(len(n)), n), n, 80)
+    per = [set(keys[line == k].tolist()) for k in range(len(n))]
+    matches = 0
+    for i, x in enumerate(sets):
+        for j in range(i):
+            if x != sets[j] and 10 * len(x & sets[j]) >= 8 * len(x | sets[j]):
+                matches += 1
+                assert per[i] & per[j]
+    assert matches > 200
+
+
+def test_postings_are_linear_in_a_line():
+    code = np.sort(np.array([120 << HASH_BITS | w * 7919 for w in range(20_000)], np.uint64))
+    keys, _, _ = postings(code, np.zeros(20_000, np.int64), np.array([20_000]), 80)
+    assert 4_000 < len(keys) < 20_000
+
+
+def test_line_dedup_of_a_very_long_line_and_rows_without_an_id(spark):
+    rng = random.Random(6)
+    long = [f"w{rng.randrange(10**6)}" for _ in range(20_000)]
+    near = [f"x{k}" if k % 20 == 0 else w for k, w in enumerate(long)]
+    rows = [(9, " ".join(near)), (3, " ".join(long)), (None, "p q r s t u"), (4, "p q r s t u v"), (None, "k l m n o")]
+    docs = spark.createDataFrame([(i, t, 1, "a", "b") for i, t in rows], "doc_id long, text string, removed_ int, h_ string, id_ string").repartition(3)
+    out = {(r["doc_id"], r["text"]) for r in line_dedup_stage(spark, docs, "").collect()}
+    assert out == {(3, " ".join(long)), (None, "p q r s t u"), (4, "p q r s t u v"), (None, "k l m n o")}
+
+
 def test_line_stage_on_odd_rows(odd, none, spark):
     out = {r["doc_id"]: r["text"] for r in line_dedup_stage(spark, odd, "").collect()}
     assert out[0] is None and out[1] == "" and out[2] == " \n\t " and out[3] == "one"

@@ -101,6 +101,38 @@ class WordHash(dict):
         return np.fromiter(map(self.__getitem__, words), U64, len(words))
 
 
+#: White space of bytes.split.
+_SPACE = np.zeros(256, bool)
+_SPACE[[9, 10, 11, 12, 13, 32]] = True
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+
+
+def words_of(body: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(64-bit hash, first byte, end) of every word of a text, ASCII letters lower-cased; no object per word is made."""
+    raw = _LOWER[np.frombuffer(body, np.uint8)]
+    edge = np.flatnonzero(np.diff(_SPACE[raw], prepend=True, append=True))
+    start, end = edge[::2], edge[1::2]
+    size = end - start
+    view = np.ndarray(len(raw) + 1, "<u8", np.concatenate([raw, np.zeros(8, np.uint8)]).data, strides=(1,))
+    h = np.zeros(len(start), U64)
+    left, at, rest = np.arange(len(start)), start, size
+    while len(left):  # eight bytes of every word that has them
+        part = view[at] & np.where(rest >= 8, ~U64(0), (U64(1) << (U64(8) * np.minimum(rest, 7).astype(U64))) - U64(1))
+        h[left] = mix((h[left] ^ part) * U64(0x9E3779B97F4A7C15) + np.minimum(rest, 8).astype(U64))
+        more = np.flatnonzero(rest > 8)
+        left, at, rest = left[more], at[more] + 8, rest[more] - 8
+    return h, start, end
+
+
+def spare_name(taken: list[str], base: str) -> str:
+    """A column name that no column has, whatever its case."""
+    used = {c.lower() for c in taken}
+    while base.lower() in used:
+        base += "_"
+    return base
+
+
 def ngram_hashes(h: np.ndarray, n: int) -> np.ndarray:
     """Hashes of all n-word windows; fewer than n words give the whole sequence as one, none give none."""
     if not len(h):
@@ -145,11 +177,12 @@ def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits
     table[np.asarray(words["w"], np.int64)] = np.asarray(words["b"], np.int64).astype(np.uint32)
     shared = rows.sparkSession.sparkContext.broadcast(table)
     names = rows.columns
+    spare = spare_name(names, "h_")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = np.asarray(batch.column("h_"), np.int64)
+            at = np.asarray(batch.column(spare), np.int64)
             on = (shared.value[at >> 5] >> (at & 31).astype(np.uint32)) & 1
             yield batch.select(names).filter(pa.array(on.astype(bool) != rest))
 
-    return rows.withColumn("h_", h).mapInArrow(run, rows.schema)
+    return rows.withColumn(spare, h).mapInArrow(run, rows.schema)

@@ -3,15 +3,21 @@
 A line is the set of its lower-cased words.  Equal sets collapse to a class that
 its first line (by doc_id, line number) stands for.  Words are ordered by rarity,
 taken from a fixed-size counting sketch of the whole corpus, ties by hash.  Two
-lines at the threshold share a word of their prefixes, and two words of prefixes
-that are one word longer, so a line posts each rare word of its prefix alone and
-the common ones of the longer prefix in pairs; lists stay short at any scale.  Length, positional and parity filters thin the
+lines at the threshold share a word of their prefixes.  A line posts each rare
+word of its prefix alone.  If its prefix reaches into its common words and no
+rare word is shared, the pair's few differences fall among the common words
+alone; they are dealt by hash over more parts than there can be differences, so
+a part of at least two words is left whole on both sides, and the line posts as
+many such parts as that takes.  So lists stay short at any scale and postings
+are linear in a line's words.  Length, positional and parity filters thin the
 candidates, full sets confirm them.  A line goes when an earlier line matches it.
 
 Edge cases: lines without a word are never removed; lines of up to three words
 match only equal sets; null and empty texts have no words; repeated rows count
-as equal lines of one id (all but the first are removed); an empty table gives
-an empty result; other columns are ignored or, in the stage, kept.
+as equal lines of one id (rows that share an id must share their text); rows
+without an id have no place in the order and stay as they are; an empty table
+gives an empty result; other columns, of any name, are ignored or, in the stage,
+kept.
 """
 
 from __future__ import annotations
@@ -24,40 +30,50 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, WordHash, by_bytes, keep_hashed, materialize, mix, read_table, signed, text_bytes
+from .common import U64, by_bytes, keep_hashed, materialize, mix, read_table, signed, spare_name, text_bytes, words_of
 
-SKETCH = 1 << 20
+#: Cells of the counting sketch, and the rows it travels in.
+SKETCH = 1 << 22
 SLICES = 16
+#: Bits of a word in the order of rarity: its rank, then its hash.
+RANK_BITS, HASH_BITS = 7, 44
+#: A word that occurs more often is common; the bound on the list of a rare word.
 RARE = 1024
+#: Text bytes and lines of one numpy step.
+STEP, BLOCK = 1 << 20, 1 << 13
 #: Lines that a task remembers, to post equal ones once.
 MEMORY = 500_000
-TOKEN = U64((1 << 48) - 1)
+#: Rows of one step of the candidate search.
+CHUNK = 1 << 18
+WORD = U64((1 << RANK_BITS + HASH_BITS) - 1)
 LINES = "doc_id long, line_no int, d1 long, d2 long, parity long, parity2 long, n int, keys array<long>, places array<int>"
-
-
 #: Word counts and places are kept in 16 bits; a longer line passes the filters that need them.
 MOST = (1 << 16) - 1
 
 
-def _flat(bodies: list[bytes], hashes: WordHash) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """48-bit word hashes of all lines, the line each belongs to, and (text number, line number) of the lines."""
-    words, size, doc, line = [], [], [], []
-    for k, body in enumerate(bodies):
-        for j, text in enumerate(body.lower().split(b"\n")):
-            w = text.split()
-            words += w
-            size.append(len(w))
-            doc.append(k)
-            line.append(j)
-    return hashes.of(words) & TOKEN, np.repeat(np.arange(len(size)), size), np.array(doc, np.int64), np.array(line, np.int64)
+def rank_of(counts: np.ndarray) -> np.ndarray:
+    """Eighths of the binary logarithm of a count: 0 for one occurrence."""
+    return np.minimum(8 * np.log2(np.maximum(counts, 1)), (1 << RANK_BITS) - 1).astype(np.uint8)
 
 
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    hashes, total = WordHash(), np.zeros(SKETCH, np.int64)
-    for batch in by_bytes(batches):
-        words = [w for b in batch.column("body").to_pylist() for w in b.lower().split()]
-        total += np.bincount((hashes.of(words) & U64(SKETCH - 1)).astype(np.int64), minlength=SKETCH)
-    parts = np.split(np.minimum(total, 2**31).astype("<u4"), SLICES)
+    total, held, many = np.zeros(SKETCH, np.uint32), [], 0
+
+    def add() -> None:
+        nonlocal held, many
+        if held:
+            cell, n = np.unique(np.concatenate(held), return_counts=True)
+            total[cell] = np.minimum(total[cell] + n, 2**31)
+        held, many = [], 0
+
+    for batch in by_bytes(batches, limit=STEP):
+        cells = (words_of(b"\n".join(batch.column("body").to_pylist()))[0] & U64(SKETCH - 1)).astype(np.uint32)
+        held.append(cells)
+        many += len(cells)
+        if many > CHUNK * 8:
+            add()
+    add()
+    parts = np.split(total.astype("<u4"), SLICES)
     yield pa.RecordBatch.from_arrays([pa.array(range(SLICES), pa.int32()), pa.array([zlib.compress(p.tobytes(), 1) for p in parts], pa.binary())], names=["slice", "counts"])
 
 
@@ -65,168 +81,218 @@ def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     total: dict[int, np.ndarray] = {}
     for batch in batches:
         for k, code in zip(batch.column("slice").to_pylist(), batch.column("counts").to_pylist()):
-            total[k] = total.get(k, 0) + np.frombuffer(zlib.decompress(code), "<u4").astype(np.int64)
-    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([np.minimum(v, 65535).astype("<u2").tobytes() for v in total.values()], pa.binary())], names=["slice", "counts"])
+            part = np.frombuffer(zlib.decompress(code), "<u4").astype(np.int64)
+            total[k] = total[k] + part if k in total else part
+    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([zlib.compress(rank_of(v).tobytes(), 1) for v in total.values()], pa.binary())], names=["slice", "counts"])
 
 
-def word_counts(docs: DataFrame) -> np.ndarray:
-    """Occurrences of every word of every document, in a table of fixed size, saturating at 65,535."""
+def word_ranks(docs: DataFrame) -> np.ndarray:
+    """Rarity of every word of every document, in a table of fixed size: one byte a cell."""
     parts = text_bytes(docs).mapInArrow(_count, "slice int, counts binary").repartition(SLICES, "slice").mapInArrow(_merge, "slice int, counts binary")
-    out = np.zeros(SKETCH, np.uint16)
+    out = np.zeros(SKETCH, np.uint8)
     for r in parts.collect():  # SLICES rows of fixed size
-        out[r["slice"] * (SKETCH // SLICES) :][: SKETCH // SLICES] = np.frombuffer(r["counts"], "<u2")
+        out[r["slice"] * (SKETCH // SLICES) :][: SKETCH // SLICES] = np.frombuffer(zlib.decompress(r["counts"]), np.uint8)
     return out
 
 
-def ordered(tokens: np.ndarray, line: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct words of each line, rarest first; the count sits above the 48 hash bits."""
-    full = counts[(tokens & U64(SKETCH - 1)).astype(np.int64)].astype(U64) << U64(48) | tokens
-    order = np.lexsort((full, line))
-    full, line = full[order], line[order]
-    fresh = np.ones(len(full), bool)
-    fresh[1:] = (full[1:] != full[:-1]) | (line[1:] != line[:-1])
-    return full[fresh], line[fresh]
+def _flat(bodies: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Word hashes of all lines, the line each belongs to, and (text number, line number) of the lines."""
+    whole = b"\n".join(bodies)
+    breaks = np.flatnonzero(np.frombuffer(whole, np.uint8) == 10)
+    hashes, start, _ = words_of(whole)
+    many = np.array([b.count(b"\n") + 1 for b in bodies], np.int64)
+    doc = np.repeat(np.arange(len(bodies)), many)
+    return hashes, np.searchsorted(breaks, start), doc, np.arange(len(doc)) - np.repeat(np.cumsum(many) - many, many)
+
+
+def size_classes(percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(largest size, most differences of two matching lines, parts) of each class: sizes that match meet in the larger one's class."""
+    top = [8]
+    while top[-1] <= MOST:
+        top.append(max(top[-1] + 1, top[-1] * 100 // percent))
+    top = np.array(top, np.int64)
+    differ = (100 - percent) * 2 * top // (100 + percent)
+    return top, differ, -(-5 * (differ + 1) // 4)
+
+
+def part_keys(word: np.ndarray, line: np.ndarray, size: np.ndarray, rare: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """(key, line) of the parts that lines post whose prefix reaches their common words; word and line run over these words."""
+    top, differ, parts = size_classes(percent)
+    own = np.searchsorted(top, np.minimum(size, MOST))
+    over = np.searchsorted(top, np.minimum(size * 100 // percent, MOST))
+    keys, owner = [], []
+    mixed = mix(word ^ U64(0x5851F42D4C957F2D))
+    for kind, asked in ((own, size > 0), (over, over != own)):
+        need = differ[kind] - rare + 1  # parts that must be whole in one of the two
+        some = np.flatnonzero(asked & (need > 0))
+        if not len(some):
+            continue
+        at = np.full(len(size), -1)
+        at[some] = np.arange(len(some))
+        mine = at[line] >= 0
+        row, w = at[line[mine]], mixed[mine]
+        k, need = parts[kind[some]], need[some]
+        base = np.cumsum(k) - k
+        slot = base[row] + (w >> U64(16)).astype(np.int64) % k[row]
+        held = np.bincount(slot, minlength=int(k.sum()))
+        content = np.zeros(len(held), U64)
+        np.add.at(content, slot, w)
+        of = np.repeat(np.arange(len(some)), k)
+        strong = held >= 2
+        before = np.cumsum(strong) - strong
+        before -= before[base][of]
+        enough = np.add.reduceat(strong.astype(np.int64), base) >= need
+        post = np.flatnonzero(np.where(enough[of], strong & (before < need[of]), True))
+        where = (kind[some][of[post]] << 32) + post - base[of[post]]
+        keys.append(mix(content[post] + mix(where.astype(U64) + U64(0x1B873593))))
+        owner.append(some[of[post]])
+    return (np.concatenate(keys), np.concatenate(owner)) if keys else (np.zeros(0, U64), np.zeros(0, np.int64))
+
+
+def postings(word: np.ndarray, line: np.ndarray, n: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(key, line, place) of the postings; word and line run over the distinct words of each line, rarest first."""
+    start = np.cumsum(n) - n
+    place = np.arange(len(word)) - start[line]
+    reach = np.where(n > 3, n - -(-percent * n // 100) + 1, 0)
+    rank = (word >> U64(HASH_BITS)).astype(np.int64)
+    common = rank > int(rank_of(np.array([RARE]))[0])
+    alone = np.flatnonzero((place < reach[line]) & ~common & (rank > 0))  # a word that occurs once is nobody else's
+    rare = n - np.bincount(line[common], minlength=len(n))
+    some = (rare < reach) & (n > 3)
+    taken = np.flatnonzero(common & some[line])
+    keys, owner = part_keys(word[taken], line[taken], np.where(some, n, 0), np.where(some, rare, 1 << 40), percent)
+    return np.concatenate([mix(word[alone]), keys]), np.concatenate([line[alone], owner]), np.concatenate([place[alone], np.zeros(len(keys), np.int64)])
 
 
 def _lines(shared, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, counts = WordHash(), shared.value
         known: set[tuple[int, int]] = set()
-        for batch in by_bytes(batches):
-            tokens, line, doc, number = _flat(batch.column("body").to_pylist(), hashes)
-            full, line = ordered(tokens, line, counts)
-            n = np.bincount(line, minlength=len(doc))
-            start = np.cumsum(n) - n
-            some = np.flatnonzero(n)
-            mixed = mix(full & TOKEN)
-            d1 = np.add.reduceat(mixed, start[some]) if len(some) else np.zeros(0, U64)
-            d2 = np.bitwise_xor.reduceat(mix(mixed + U64(7)), start[some]) if len(some) else np.zeros(0, U64)
-            bit = U64(1) << (mixed >> U64(57) & U64(63))  # 128 parity bits: a lower bound of the symmetric difference
-            half = mixed >> U64(63) == 0
-            none = np.zeros(0, U64)
-            parity = np.bitwise_xor.reduceat(np.where(half, bit, U64(0)), start[some]) if len(some) else none
-            parity2 = np.bitwise_xor.reduceat(np.where(half, U64(0), bit), start[some]) if len(some) else none
-            place = np.arange(len(full)) - start[line]
-            size = n[line]
-            if len(known) > MEMORY:
-                known.clear()
-            fresh = np.zeros(len(doc), bool)  # equal lines of a task post once
-            for k, both in zip(some.tolist(), zip(d1.tolist(), d2.tolist())):
-                if both not in known:
-                    known.add(both)
-                    fresh[k] = True
-            reach = np.where((size > 3) & fresh[line], size - -(-percent * size // 100) + 1, 0)
-            count = (full >> U64(48)).astype(np.int64)
-            rare = np.flatnonzero((place < reach) & (count <= RARE) & (count > 1))
-            keys, owner, places = [mix(full[rare] & TOKEN)], [line[rare]], [place[rare]]
-            common = np.flatnonzero((reach > 0) & (place < np.minimum(reach + 1, size)) & (count > RARE))
-            left = np.arange(len(common))
-            gap = 1
-            while len(left := left[left + gap < len(common)]):
-                left = left[line[common[left]] == line[common[left + gap]]]
-                a, b = common[left], common[left + gap]
-                keys.append(mix(mix(full[a] & TOKEN) * U64(3) + (full[b] & TOKEN)))
-                owner.append(line[a])
-                places.append(place[a])
-                gap += 1
-            keys, owner, places = np.concatenate(keys), np.concatenate(owner), np.concatenate(places)
-            order = np.argsort(owner, kind="stable")
-            offsets = np.concatenate([[0], np.cumsum(np.bincount(owner, minlength=len(doc))[some])]).astype(np.int32)
-            ids = batch.column("doc_id").take(pa.array(doc[some]))
-            yield pa.RecordBatch.from_arrays(
-                [
-                    ids, pa.array(number[some].astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(signed(parity)), pa.array(signed(parity2)), pa.array(np.minimum(n[some], MOST).astype(np.int32)),
-                    pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(keys[order]))), pa.ListArray.from_arrays(pa.array(offsets), pa.array(places[order].astype(np.int32))),
-                ],
-                names=["doc_id", "line_no", "d1", "d2", "parity", "parity2", "n", "keys", "places"],
-            )
+        for batch in by_bytes(batches, limit=STEP):
+            hashes, line, doc, number = _flat(batch.column("body").to_pylist())
+            rank = shared.value[(hashes & U64(SKETCH - 1)).astype(np.int64)].astype(U64)
+            full = rank << U64(HASH_BITS) | hashes >> U64(64 - HASH_BITS)
+            cuts = np.searchsorted(line, np.arange(0, len(doc) + BLOCK, BLOCK))
+            for b, (lo, hi) in enumerate(zip(cuts, cuts[1:])):
+                if hi > lo:
+                    at = slice(b * BLOCK, (b + 1) * BLOCK)
+                    yield block(full[lo:hi], line[lo:hi] - b * BLOCK, batch.column("doc_id").take(pa.array(doc[at])), number[at], known)
+
+    def block(full: np.ndarray, line: np.ndarray, ids: pa.Array, number: np.ndarray, known: set) -> pa.RecordBatch:
+        both = np.sort(line.astype(U64) << U64(RANK_BITS + HASH_BITS) | full)
+        both = both[np.r_[True, both[1:] != both[:-1]]]
+        line, full = (both >> U64(RANK_BITS + HASH_BITS)).astype(np.int64), both & WORD
+        some = np.unique(line)
+        ids, number = ids.take(pa.array(some)), number[some]
+        line = np.searchsorted(some, line)
+        n = np.bincount(line)
+        start = np.cumsum(n) - n
+        mixed = mix(full)
+        d1, d2 = np.add.reduceat(mixed, start), np.bitwise_xor.reduceat(mix(mixed + U64(7)), start)
+        bit = U64(1) << (mixed >> U64(57) & U64(63))  # 128 parity bits: a lower bound of the symmetric difference
+        half = mixed >> U64(63) == 0
+        parity = np.bitwise_xor.reduceat(np.where(half, bit, U64(0)), start)
+        parity2 = np.bitwise_xor.reduceat(np.where(half, U64(0), bit), start)
+        if len(known) > MEMORY:
+            known.clear()
+        fresh = np.zeros(len(n), bool)  # equal lines of a task post once
+        for k, digest in enumerate(zip(d1.tolist(), d2.tolist())):
+            if digest not in known:
+                known.add(digest)
+                fresh[k] = True
+        mine = fresh[line]
+        keys, owner, places = postings(full[mine], (np.cumsum(fresh) - 1)[line[mine]], n[fresh], percent)
+        owner = np.flatnonzero(fresh)[owner]
+        order = np.argsort(owner, kind="stable")
+        offsets = np.concatenate([[0], np.cumsum(np.bincount(owner, minlength=len(n)))]).astype(np.int32)
+        return pa.RecordBatch.from_arrays(
+            [
+                ids, pa.array(number.astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(signed(parity)), pa.array(signed(parity2)), pa.array(np.minimum(n, MOST).astype(np.int32)),
+                pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(keys[order]))), pa.ListArray.from_arrays(pa.array(offsets), pa.array(places[order].astype(np.int32))),
+            ],
+            names=["doc_id", "line_no", "d1", "d2", "parity", "parity2", "n", "keys", "places"],
+        )
 
     return run
 
 
-def _plausible(meta: np.ndarray, parity: np.ndarray, parity2: np.ndarray, a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
-    """Which pairs (a, b) of rows that share a word pass the length, positional and parity filters; cheap tests first."""
-    x, y = meta[a], meta[b]
-    n, m = x >> 16, y >> 16
+def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs (a, b) of rows that share a key pass the length, positional and parity filters; cheap tests first."""
+    n, m = cols["n"][a], cols["n"][b]
+    some = np.flatnonzero((100 * np.minimum(n, m) >= percent * np.maximum(n, m)) | (n == MOST) | (m == MOST))
+    a, b, n, m = a[some], b[some], n[some], m[some]
     long = (n == MOST) | (m == MOST)
-    out = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) | long
-    some = np.flatnonzero(out)
-    x, y, n, m, long = x[some], y[some], n[some], m[some], long[some]
     need = -(-percent * (n + m) // (100 + percent))
-    i, j = x & MOST, y & MOST
-    fits = np.minimum(i, j) + np.minimum(n - i, m - j) >= need
-    a, b = a[some], b[some]
-    odd = np.bitwise_count(parity[a] ^ parity[b]).astype(np.int64) + np.bitwise_count(parity2[a] ^ parity2[b])
-    fits &= odd <= n + m - 2 * need
-    out[some] = fits | long
-    return out
-
+    odd = np.bitwise_count(cols["parity"][a] ^ cols["parity"][b]).astype(np.int64) + np.bitwise_count(cols["parity2"][a] ^ cols["parity2"][b])
+    i, j = cols["place"][a], cols["place"][b]
+    return some[((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long]
 
-def _candidates(percent: int, quota: int):
-    """Earlier lines that each line may match, among rows sorted by key, first ones first, at most `quota` per key."""
 
-    def group(cols: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        key, meta, parity = cols["key"], cols["meta"].astype(np.int64), cols["parity"].view(U64)
-        parity2 = cols["parity2"].view(U64)
-        many = len(key)
-        got, cut = np.zeros(many, np.int64), np.zeros(many, bool)
-        later, earlier = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+def _candidates(percent: int, quota: int, heads: int):
+    """Earlier lines that each line may match, among rows sorted by key, first ones first.
 
-        def take(x: np.ndarray, y: np.ndarray) -> None:
-            ok = _plausible(meta, parity, parity2, x, y, percent)
-            x, y = x[ok], y[ok]
-            later.append(x)
-            earlier.append(y)
-            got[x] += 1  # each row occurs once per call
-            cut[x] = got[x] >= quota
+    A line is held against the first `heads` lines of each of its keys and takes
+    up to `quota` of them; where that leaves lines untried, `more` says so (with
+    the line itself as its partner if it has none).  No more of a key is held.
+    """
 
-        first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(many), 0)) if many else np.zeros(0, np.int64)
+    def group(cols: dict[str, np.ndarray]) -> pa.RecordBatch:
+        key, many = cols["key"], len(cols["key"])
+        first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(many), 0))
+        got, later, earlier = np.zeros(many, np.int64), [], []
         rows, j = np.flatnonzero(cols["ask"]), 0
-        while len(rows := rows[(rows - first[rows] > j) & ~cut[rows]]):
-            take(rows, first[rows] + j)
+        while j < heads and len(rows := rows[(rows - first[rows] > j) & (got[rows] < quota)]):
+            y = first[rows] + j
+            ok = _plausible(cols, rows, y, percent)
+            later.append(rows[ok])
+            earlier.append(y[ok])
+            got[rows[ok]] += 1
             j += 1
-        x = np.concatenate(later)
-        return x, np.concatenate(earlier), cut[x]
+        untried = (np.arange(many) - first > heads) | (got >= quota)
+        alone = np.flatnonzero(untried & (got == 0) & cols["ask"])
+        x, y = np.concatenate([*later, alone]).astype(np.int64), np.concatenate([*earlier, alone]).astype(np.int64)
+        return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(untried[x])], names=["xd", "xl", "yd", "yl", "more"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, np.ndarray] | None = None
-
-        def out(cols: dict[str, np.ndarray]) -> pa.RecordBatch:
-            order = np.lexsort((np.arange(len(cols["key"])), cols["d1"], cols["key"]))  # of equal lines only the first counts
-            same = np.zeros(len(order), bool)
-            same[1:] = (cols["key"][order[1:]] == cols["key"][order[:-1]]) & (cols["d1"][order[1:]] == cols["d1"][order[:-1]])
-            keep = np.sort(order[~same])
-            cols = {c: v[keep] for c, v in cols.items()}
-            x, y, more = group(cols)
-            return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(more)], names=["xd", "xl", "yd", "yl", "more"])
+        held: list[dict[str, np.ndarray]] = []
+        size = 0
+
+        def step(last: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal held, size
+            cols = {c: np.concatenate([h[c] for h in held]) for c in held[0]}
+            cut = len(cols["key"]) if last else int(np.searchsorted(cols["key"], cols["key"][-1]))
+            if cut == 0:  # one key fills the step: its rows are done but for the heads that later rows need
+                yield group(cols)
+                held = [{c: v[: heads + 1] for c, v in cols.items()}]
+                held[0]["ask"] = np.zeros(len(held[0]["key"]), bool)
+            else:
+                yield group({c: v[:cut] for c, v in cols.items()})
+                held = [{c: v[cut:] for c, v in cols.items()}]
+            size = 0
 
         for batch in batches:
-            cols = {c: np.asarray(batch.column(c)) for c in batch.schema.names}
-            if held is not None:
-                cols = {c: np.concatenate([held[c], v]) for c, v in cols.items()}
-            if not len(cols["key"]):
-                continue
-            cut = int(np.searchsorted(cols["key"], cols["key"][-1]))
-            if cut:
-                yield out({c: v[:cut] for c, v in cols.items()})
-            held = {c: v[cut:] for c, v in cols.items()}
-        if held is not None:
-            yield out(held)
+            cols = {c: np.asarray(batch.column(c)) for c in ("key", "doc_id", "line_no", "ask")}
+            meta = np.asarray(batch.column("meta"))
+            cols |= {"parity": np.asarray(batch.column("parity")).view(U64), "parity2": np.asarray(batch.column("parity2")).view(U64), "n": meta >> 16, "place": meta & MOST}
+            held.append(cols)
+            size += len(meta)
+            if size >= CHUNK:
+                yield from step(False)
+        if held and sum(len(h["key"]) for h in held):
+            yield from step(True)
 
     return run
 
 
 def _line_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Sorted word hashes of the wanted lines of each document."""
-    hashes = WordHash()
     for batch in by_bytes(batches):
         docs, numbers, sets = [], [], []
         for doc_id, body, wanted in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "body", "wanted"))):
-            lines = body.lower().split(b"\n")
+            lines = body.split(b"\n")
             for k in wanted:
                 docs.append(doc_id)
                 numbers.append(k)
-                sets.append(signed(np.unique(hashes.of(lines[k].split()) & TOKEN)))
+                sets.append(signed(np.unique(words_of(lines[k])[0])))
         yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(numbers, pa.int32()), pa.array(sets, pa.list_(pa.int64()))], names=["doc_id", "line_no", "words"])
 
 
@@ -246,43 +312,44 @@ def _confirm(percent: int):
 def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(lines, first line of each class of equal lines with its count, class firsts that an earlier line matches)."""
     sc = docs.sparkSession.sparkContext
-    lines = materialize(text_bytes(docs).mapInArrow(_lines(sc.broadcast(word_counts(docs)), percent), LINES), "lines")
-    firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).select("d1", "d2", "f.doc_id", "f.line_no", "copies"), "firsts")
+    docs = docs.filter(F.col("doc_id").isNotNull()).select("doc_id", "text")
+    lines = materialize(text_bytes(docs).mapInArrow(_lines(sc.broadcast(word_ranks(docs)), percent), LINES), "lines")
+    firsts = materialize(lines.groupBy("d1", "d2").agg(F.min(F.struct("doc_id", "line_no")).alias("f"), F.count("*").alias("copies")).filter("copies > 1").select("d1", "d2", "f"), "firsts")
     # A class stands under its first line of the corpus, whichever of its lines a task read first.
-    copied = firsts.filter("copies > 1").select("d1", "d2", F.struct("doc_id", "line_no").alias("f"))
     keyed = lines.filter(F.size("keys") > 0)
-    moved = keep_hashed(keyed, copied, "d1").join(copied, ["d1", "d2"], "left").dropDuplicates(["d1", "d2"]).withColumn("f", F.coalesce("f", F.struct("doc_id", "line_no")))
+    moved = keep_hashed(keyed, firsts, "d1").join(firsts, ["d1", "d2"], "left").dropDuplicates(["d1", "d2"]).withColumn("f", F.coalesce("f", F.struct("doc_id", "line_no")))
     moved = materialize(moved.select("f.doc_id", "f.line_no", *(c for c in lines.columns if c not in ("doc_id", "line_no"))), "moved")
-    posted = keep_hashed(keyed, copied, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
-    posts = posted.select("doc_id", "line_no", "d1", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k"))
-    posts = posts.select(F.col("k.keys").alias("key"), "doc_id", "line_no", "d1", "parity", "parity2", (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta"), F.lit(1).alias("ask"))
-    every, found, quota = posts, None, 16
+    posted = keep_hashed(keyed, firsts, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
+    meta = (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta")
+    every = posted.select("doc_id", "line_no", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", "parity2", meta)
+    posts, found, quota, heads = every.withColumn("ask", F.lit(True)), None, 2, RARE
     while True:
-        pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota), "xd long, xl int, yd long, yl int, more boolean")
-        pairs = materialize(pairs.filter("xd <> yd OR xl <> yl").groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
-        ends = pairs.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")).union(pairs.select("yd", "yl"))
+        pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean")
+        pairs = materialize(pairs.groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
+        tried = pairs.filter("xd <> yd OR xl <> yl")
+        ends = tried.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")).union(tried.select("yd", "yl"))
         wanted = ends.groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("wanted"))
         sets = keep_hashed(text_bytes(docs), ends.select("doc_id").distinct()).dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "body", "wanted").mapInArrow(_line_sets, "doc_id long, line_no int, words array<long>")
         sets = materialize(sets, "sets")
-        full = pairs.join(sets.select(F.col("doc_id").alias("xd"), F.col("line_no").alias("xl"), F.col("words").alias("xw")), ["xd", "xl"]).join(sets.select(F.col("doc_id").alias("yd"), F.col("line_no").alias("yl"), F.col("words").alias("yw")), ["yd", "yl"])
+        full = tried.join(sets.select(F.col("doc_id").alias("xd"), F.col("line_no").alias("xl"), F.col("words").alias("xw")), ["xd", "xl"]).join(sets.select(F.col("doc_id").alias("yd"), F.col("line_no").alias("yl"), F.col("words").alias("yw")), ["yd", "yl"])
         links = materialize(full.select("xd", "xl", "yd", "yl", "xw", "yw").mapInArrow(_confirm(percent), "xd long, xl int, yd long, yl int"), "links")
         found = links if found is None else found.union(links).distinct()
         matched = links.select("xd", "xl").distinct()
         again = materialize(pairs.filter("more").select("xd", "xl").distinct().join(matched, ["xd", "xl"], "left_anti"), "again")
         if again.isEmpty():
             return lines, firsts, found
-        quota *= 32  # lines with no match among the candidates tried: all lists that hold one of them are read further
-        ask = again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), F.lit(1).alias("ask"))
-        hot = materialize(posted.join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
-        posts = keep_hashed(every.drop("ask"), hot, "key").join(hot, "key", "left_semi")
-        posts = posts.join(ask, ["doc_id", "line_no"], "left").na.fill(0, ["ask"]).select(*every.columns)
+        quota, heads = quota * 32, heads * 32  # lines with no match among the candidates tried: all lists that hold one of them are read further
+        ask = again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), F.lit(True).alias("ask"))
+        hot = materialize(keep_hashed(posted, ask, "doc_id").join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
+        posts = keep_hashed(every, hot, "key").join(hot, "key", "left_semi")
+        posts = posts.join(ask, ["doc_id", "line_no"], "left").na.fill(False, ["ask"])
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
     """(lines with their classes, doc_id and line_no of every line that goes)."""
     lines, firsts, links = line_links(docs, percent)
-    copies = firsts.filter("copies > 1").select("d1", "d2", F.col("doc_id").alias("fd"), F.col("line_no").alias("fl"))
-    later = lines.select("doc_id", "line_no", "d1", "d2").join(copies, ["d1", "d2"]).filter("doc_id <> fd or line_no <> fl").select("doc_id", "line_no")
+    copies = firsts.select("d1", "d2", F.col("f.doc_id").alias("fd"), F.col("f.line_no").alias("fl"))
+    later = keep_hashed(lines.select("doc_id", "line_no", "d1", "d2"), copies, "d1").join(copies, ["d1", "d2"]).filter("doc_id <> fd or line_no <> fl").select("doc_id", "line_no")
     return lines, later.union(links.select("xd", "xl")).distinct()
 
 
@@ -299,13 +366,15 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drop the later of matching lines from every text; a document left without a word goes."""
     _, gone = removed_lines(docs)
-    per = gone.groupBy("doc_id").agg(F.collect_list("line_no").alias("removed"))
     names, schema = docs.columns, docs.schema
+    spare = spare_name(names, "removed_")
+    per = gone.groupBy("doc_id").agg(F.collect_list("line_no").alias(spare))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keep = [], []
-            for text, removed in zip(batch.column("text").to_pylist(), batch.column("removed_").to_pylist()):
+            gone = batch.column(spare).to_pylist()
+            for text, removed in zip(batch.column("text").to_pylist(), gone):
                 if removed:
                     out = set(removed)
                     text = "\n".join(x for k, x in enumerate(text.split("\n")) if k not in out)
@@ -314,8 +383,7 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
             cols = dict(zip(batch.schema.names, batch.columns))
             cols["text"] = pa.array(texts, pa.string())
             if "n_chars" in cols:
-                kind = cols["n_chars"].type
-                cols["n_chars"] = pa.array([len(t) if r and t is not None else c for t, r, c in zip(texts, batch.column("removed_").to_pylist(), cols["n_chars"].to_pylist())], kind)
+                cols["n_chars"] = pa.array([len(t) if r and t is not None else c for t, r, c in zip(texts, gone, cols["n_chars"].to_pylist())], cols["n_chars"].type)
             yield pa.RecordBatch.from_arrays([cols[n] for n in names], names=names).filter(pa.array(keep, pa.bool_()))
 
-    return docs.join(per.select("doc_id", F.col("removed").alias("removed_")), "doc_id", "left").select(*names, "removed_").mapInArrow(cut, schema)
+    return docs.join(per, "doc_id", "left").select(*names, spare).mapInArrow(cut, schema)
