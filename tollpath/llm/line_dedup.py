@@ -360,7 +360,7 @@ def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     many = lines.groupBy("doc_id").agg(F.countDistinct("line_no").alias("n_lines"))
     out = docs.select("doc_id").join(many, "doc_id", "left").join(per, "doc_id", "left")
     removed = F.coalesce("removed", F.array().cast("array<int>"))
-    return out.select("doc_id", F.coalesce("n_lines", F.lit(0)).alias("n_lines"), F.size(removed).cast("long").alias("n_removed"), removed.alias("removed"))
+    return out.select("doc_id", F.coalesce("n_lines", F.lit(0)).alias("n_lines"), F.size(removed).cast("long").alias("n_removed"), F.array_join(removed, ",").alias("removed"))
 
 
 def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

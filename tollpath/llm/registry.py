@@ -10,6 +10,7 @@ from .decontaminate import op8_decontaminate
 from .language import op6_language
 from .line_dedup import op2_line_dedup
 from .near_dup import op1_near_dup
+from .oracle import ORACLES
 from .packing import op5_packing
 from .quality import op9_quality
 from .repeats import op4_repeats
@@ -34,4 +35,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(ORACLES)

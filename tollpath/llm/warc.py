@@ -27,11 +27,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, In, InputPartition
 from pyspark.sql.types import StructType
 
-from .common import fresh_path, read_table
+from .common import fresh_path, keep_hashed, materialize, read_table, small_batches
 
 END = "\r\n\r\n"
 FILE_RECORDS = 20_000
 GROUP_BYTES = 64 << 20
+#: Parts that the rows of one repeated payload are dealt over.
+SALTS = 16
 #: Fixed value: the base32 alphabet.
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 SCHEMA = "record_id string, record_type string, target_uri string, refers_to string, payload_digest string, content_length long, payload_bytes long, headers map<string,string>, payload binary"
@@ -48,13 +50,22 @@ def sha1_base32(data: Column) -> Column:
 
 
 def plan_records(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
-    """Add payload length, digest, and for each page whether it is the response or which one it revisits."""
+    """Add payload length, digest, and for each page whether it is the response or which one it revisits.
+
+    Repeated digests are found on (id, digest, length) alone; payloads whose digest
+    cannot be among them (a bit table of fixed size) go to the writer as they are.
+    """
     body = F.coalesce(F.col("html"), F.lit(""))
+    small_batches(pages.sparkSession)
     rows = pages.select("page_id", F.coalesce(F.col("url"), F.lit("")).alias("url"), body.alias("html"))
     rows = rows.withColumn("payload_bytes", F.octet_length("html").cast("long")).withColumn("payload_digest", sha1_base32(F.col("html").cast("binary")))
-    last = rows.filter(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest", "payload_bytes").agg(F.max("page_id").alias("last"), F.count("*").alias("n")).filter("n > 1").drop("n")
-    rows = rows.join(last, ["payload_digest", "payload_bytes"], "left")
-    return rows.withColumn("refers_to", F.when(F.col("last") != F.col("page_id"), F.col("last"))).drop("last")
+    key = ["payload_digest", "payload_bytes"]
+    last = rows.filter(F.col("payload_bytes") >= min_bytes).groupBy(*key).agg(F.max("page_id").alias("last"), F.count("*").alias("n")).filter("n > 1").drop("n")
+    last = materialize(last, "repeated")
+    salted = last.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))  # one payload may be a third of all
+    again = keep_hashed(rows, last, key[0]).withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(salted, [*key, "salt"], "left")
+    refers = F.when(F.col("last") != F.col("page_id"), F.col("last")).alias("refers_to")
+    return again.select(*rows.columns, refers).union(keep_hashed(rows, last, key[0], rest=True).select(*rows.columns, F.lit(None).cast("long").alias("refers_to")))
 
 
 def _line(name: str, value: Column) -> Column:
@@ -250,10 +261,26 @@ def read_warc(spark: SparkSession, folder: str, record_types: str | None = None,
 
 
 def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Write an archive of all pages and read it back: responses with their payloads, revisits from headers alone."""
     folder = fresh_path(spark, "warc")
     write_warc(plan_records(read_table(spark, sf_dir, "pages")), folder)
     number = lambda c: F.regexp_extract(c, r"(-?\d+)>$", 1).cast("long")
-    back = read_warc(spark, folder, schema="record_id string, record_type string, refers_to string, payload_digest string, payload_bytes long, payload binary")
-    stored = F.when(F.col("record_type") == "revisit", F.col("payload_digest")).otherwise(sha1_base32(F.col("payload")))
-    length = F.when(F.col("record_type") == "revisit", F.col("payload_bytes")).otherwise(F.octet_length("payload").cast("long"))
-    return back.select(number("record_id").alias("page_id"), length.alias("payload_bytes"), stored.alias("payload_digest"), "record_type", F.when(F.col("refers_to").isNotNull(), number("refers_to")).alias("refers_to"))
+    heads = "record_id string, record_type string, refers_to string, payload_digest string, payload_bytes long"
+    full = read_warc(spark, folder, "response", schema=f"{heads}, payload binary")
+    full = full.withColumns({"payload_digest": sha1_base32(F.col("payload")), "payload_bytes": F.octet_length("payload").cast("long")}).drop("payload")
+    back = full.union(read_warc(spark, folder, "revisit", payload=False, schema=heads))
+    return back.select(number("record_id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.when(F.col("refers_to").isNotNull(), number("refers_to")).alias("refers_to"))
+
+
+#: DuckDB has SHA-1 but no base32: 160 bits are 32 letters, taken from 8 groups of 5 hex digits.
+_SHA = "sha1(coalesce(html, ''))"
+_GROUP = "('0x' || substr(s, {at}, 5))::BIGINT"
+_LETTERS = " || ".join(f"substr('{BASE32}', ({_GROUP.format(at=5 * k + 1)} >> {shift} & 31)::INT + 1, 1)" for k in range(8) for shift in (15, 10, 5, 0))
+ORACLE_SQL = f"""
+WITH p AS (SELECT page_id, strlen(coalesce(html, ''))::BIGINT AS payload_bytes, coalesce(html, '') AS body, {_SHA} AS s FROM pages),
+     k AS (SELECT *, max(page_id) OVER (PARTITION BY body) AS last FROM p)
+SELECT page_id, payload_bytes, {_LETTERS} AS payload_digest,
+       CASE WHEN page_id = last THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id = last THEN NULL ELSE last END AS refers_to
+FROM k
+"""
