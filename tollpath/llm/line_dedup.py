@@ -215,8 +215,8 @@ def _lines(shared, percent: int):
     return run
 
 
-def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
-    """Which pairs (a, b) of rows that share a key pass the length, positional and parity filters; cheap tests first."""
+def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Which pairs (a, b) of rows that share a key pass the length, positional and parity filters, and the odd bits of each."""
     n, m = cols["n"][a], cols["n"][b]
     some = np.flatnonzero((100 * np.minimum(n, m) >= percent * np.maximum(n, m)) | (n == MOST) | (m == MOST))
     a, b, n, m = a[some], b[some], n[some], m[some]
@@ -224,33 +224,42 @@ def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percen
     need = -(-percent * (n + m) // (100 + percent))
     odd = np.bitwise_count(cols["parity"][a] ^ cols["parity"][b]).astype(np.int64) + np.bitwise_count(cols["parity2"][a] ^ cols["parity2"][b])
     i, j = cols["place"][a], cols["place"][b]
-    return some[((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long]
+    ok = ((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long
+    return some[ok], odd[ok]
 
 
-def _candidates(percent: int, quota: int, heads: int):
-    """Earlier lines that each line may match, among rows sorted by key, first ones first.
+def _candidates(percent: int, quota: int | None, heads: int):
+    """Earlier lines that each line may match, among rows sorted by key.
 
     A line is held against the first `heads` lines of each of its keys and takes
-    up to `quota` of them; where that leaves lines untried, `more` says so (with
-    the line itself as its partner if it has none).  No more of a key is held.
+    the one whose parity is closest, or, with a quota, the first so many; where
+    that leaves lines untried, `more` says so (with the line itself as its
+    partner if it has none).  No more of a key is held.
     """
 
     def group(cols: dict[str, np.ndarray]) -> pa.RecordBatch:
         key, many = cols["key"], len(cols["key"])
         first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(many), 0))
         got, later, earlier = np.zeros(many, np.int64), [], []
+        best, which = np.full(many, 1 << 20), np.arange(many)
         rows, j = np.flatnonzero(cols["ask"]), 0
-        while j < heads and len(rows := rows[(rows - first[rows] > j) & (got[rows] < quota)]):
-            y = first[rows] + j
-            ok = _plausible(cols, rows, y, percent)
-            later.append(rows[ok])
-            earlier.append(y[ok])
-            got[rows[ok]] += 1
+        while j < heads and len(rows := rows[(rows - first[rows] > j) & (got[rows] < (quota or many))]):
+            ok, odd = _plausible(cols, rows, first[rows] + j, percent)
+            x = rows[ok]
+            got[x] += 1
+            if quota is None:
+                closer = odd < best[x]
+                best[x[closer]], which[x[closer]] = odd[closer], first[x[closer]] + j
+            else:
+                later.append(x)
+                earlier.append(first[x] + j)
             j += 1
-        untried = (np.arange(many) - first > heads) | (got >= quota)
-        alone = np.flatnonzero(untried & (got == 0) & cols["ask"])
+        untried = cols["ask"] & ((np.arange(many) - first > heads) | (got > 1 if quota is None else got >= quota))
+        alone = np.flatnonzero(untried & (got == 0))
+        if quota is None:
+            later, earlier = [np.flatnonzero(got)], [which[got > 0]]
         x, y = np.concatenate([*later, alone]).astype(np.int64), np.concatenate([*earlier, alone]).astype(np.int64)
-        return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(untried[x])], names=["xd", "xl", "yd", "yl", "more"])
+        return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(untried[x]), pa.array(key[x])], names=["xd", "xl", "yd", "yl", "more", "key"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[dict[str, np.ndarray]] = []
@@ -322,11 +331,11 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     posted = keep_hashed(keyed, firsts, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
     meta = (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta")
     every = posted.select("doc_id", "line_no", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", "parity2", meta)
-    posts, found, quota, heads = every.withColumn("ask", F.lit(True)), None, 2, RARE
+    posts, found, quota, heads = every.withColumn("ask", F.lit(True)), None, None, RARE
     while True:
-        pairs = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean")
-        pairs = materialize(pairs.groupBy("xd", "xl", "yd", "yl").agg(F.max("more").alias("more")), "pairs")
-        tried = pairs.filter("xd <> yd OR xl <> yl")
+        met = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean, key long")
+        met = materialize(met, "met")
+        tried = materialize(met.filter("xd <> yd OR xl <> yl").select("xd", "xl", "yd", "yl").distinct(), "pairs")
         ends = tried.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")).union(tried.select("yd", "yl"))
         wanted = ends.groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("wanted"))
         sets = keep_hashed(text_bytes(docs), ends.select("doc_id").distinct()).dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "body", "wanted").mapInArrow(_line_sets, "doc_id long, line_no int, words array<long>")
@@ -334,15 +343,13 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
         full = tried.join(sets.select(F.col("doc_id").alias("xd"), F.col("line_no").alias("xl"), F.col("words").alias("xw")), ["xd", "xl"]).join(sets.select(F.col("doc_id").alias("yd"), F.col("line_no").alias("yl"), F.col("words").alias("yw")), ["yd", "yl"])
         links = materialize(full.select("xd", "xl", "yd", "yl", "xw", "yw").mapInArrow(_confirm(percent), "xd long, xl int, yd long, yl int"), "links")
         found = links if found is None else found.union(links).distinct()
-        matched = links.select("xd", "xl").distinct()
-        again = materialize(pairs.filter("more").select("xd", "xl").distinct().join(matched, ["xd", "xl"], "left_anti"), "again")
+        # Lines with no match so far, and their keys that hold untried partners: those lists are read further.
+        again = materialize(met.filter("more").join(links.select("xd", "xl").distinct(), ["xd", "xl"], "left_anti").select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), "key", F.lit(True).alias("ask")), "again")
         if again.isEmpty():
             return lines, firsts, found
-        quota, heads = quota * 32, heads * 32  # lines with no match among the candidates tried: all lists that hold one of them are read further
-        ask = again.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), F.lit(True).alias("ask"))
-        hot = materialize(keep_hashed(posted, ask, "doc_id").join(ask, ["doc_id", "line_no"], "left_semi").select(F.explode("keys").alias("key")).distinct(), "hot")
-        posts = keep_hashed(every, hot, "key").join(hot, "key", "left_semi")
-        posts = posts.join(ask, ["doc_id", "line_no"], "left").na.fill(False, ["ask"])
+        quota, heads = 64 if quota is None else quota * 32, heads if quota is None else heads * 32
+        posts = keep_hashed(every, again, "key").join(again.select("key").distinct(), "key", "left_semi")
+        posts = posts.join(again, ["doc_id", "line_no", "key"], "left").na.fill(False, ["ask"])
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
