@@ -9,7 +9,7 @@ rare word is shared, the pair's few differences fall among the common words
 alone; they are dealt by hash over more parts than there can be differences, so
 a part of at least two words is left whole on both sides, and the line posts as
 many such parts as that takes.  So lists stay short at any scale and postings
-are linear in a line's words.  Length, positional and parity filters thin the
+are linear in a line's words.  Length, positional and parity filters (more bits for longer lines) thin the
 candidates, full sets confirm them.  A line goes when an earlier line matches it.
 
 Edge cases: lines without a word are never removed; lines of up to three words
@@ -27,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -46,7 +47,9 @@ MEMORY = 500_000
 #: Rows of one step of the candidate search.
 CHUNK = 1 << 18
 WORD = U64((1 << RANK_BITS + HASH_BITS) - 1)
-LINES = "doc_id long, line_no int, d1 long, d2 long, parity long, parity2 long, n int, keys array<long>, places array<int>"
+LINES = "doc_id long, line_no int, d1 long, d2 long, parity binary, n int, keys array<long>, places array<int>"
+#: Parity bits of a line: 128, twice as many above the first of these sizes and four times above the second.
+MORE_BITS = (96, 192)
 #: Word counts and places are kept in 16 bits; a longer line passes the filters that need them.
 MOST = (1 << 16) - 1
 
@@ -164,6 +167,46 @@ def postings(word: np.ndarray, line: np.ndarray, n: np.ndarray, percent: int) ->
     return np.concatenate([mix(word[alone]), keys]), np.concatenate([line[alone], owner]), np.concatenate([place[alone], np.zeros(len(keys), np.int64)])
 
 
+def parities(mixed: np.ndarray, line: np.ndarray, n: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Parity bits of the lines' words, 64 to a number, and how many numbers each line has.
+
+    Bits that differ between two lines are a lower bound of their symmetric
+    difference; more bits fold onto fewer, so lines of any two sizes compare.
+    """
+    spot = (mixed >> U64(55)).astype(np.int64)
+    bit = U64(1) << (mixed >> U64(55) & U64(63))
+    words = np.where(n <= MORE_BITS[0], 2, np.where(n <= MORE_BITS[1], 4, 8))
+    base = np.cumsum(words) - words
+    out = np.zeros(int(words.sum()), U64)
+    odd = (spot >> 6) & 1 == 1
+    short = np.flatnonzero(words == 2)
+    for k in (0, 1):
+        out[base[short] + k] = np.bitwise_xor.reduceat(np.where(odd == bool(k), bit, U64(0)), start)[short]
+    long = np.flatnonzero(words[line] > 2)
+    np.bitwise_xor.at(out, base[line[long]] + ((spot[long] >> 6) & (words[line[long]] - 1)), bit[long])
+    return out, words
+
+
+def binary_rows(flat: np.ndarray, words: np.ndarray) -> pa.Array:
+    offsets = np.concatenate([[0], np.cumsum(8 * words)]).astype(np.int32)
+    return pa.BinaryArray.from_buffers(pa.binary(), len(words), [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(np.ascontiguousarray(flat).tobytes())])
+
+
+def folded(column: pa.Array) -> list[np.ndarray]:
+    """Parities of rows in 128, 256 and 512 bits; a row of fewer bits has zeros in the longer forms."""
+    size = np.asarray(pc.binary_length(column)) // 8
+    flat = np.frombuffer(b"".join(column.to_pylist()), U64)
+    start = np.cumsum(size) - size
+    out = [np.zeros((len(size), w), U64) for w in (2, 4, 8)]
+    for level, w in enumerate((2, 4, 8)):
+        rows = np.flatnonzero(size == w)
+        part = flat[start[rows, None] + np.arange(w)]
+        for k in range(level, -1, -1):
+            out[k][rows] = part
+            part = part[:, : part.shape[1] // 2] ^ part[:, part.shape[1] // 2 :]
+    return out
+
+
 def _lines(shared, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: set[tuple[int, int]] = set()
@@ -188,10 +231,7 @@ def _lines(shared, percent: int):
         start = np.cumsum(n) - n
         mixed = mix(full)
         d1, d2 = np.add.reduceat(mixed, start), np.bitwise_xor.reduceat(mix(mixed + U64(7)), start)
-        bit = U64(1) << (mixed >> U64(57) & U64(63))  # 128 parity bits: a lower bound of the symmetric difference
-        half = mixed >> U64(63) == 0
-        parity = np.bitwise_xor.reduceat(np.where(half, bit, U64(0)), start)
-        parity2 = np.bitwise_xor.reduceat(np.where(half, U64(0), bit), start)
+        parity, words = parities(mixed, line, n, start)
         if len(known) > MEMORY:
             known.clear()
         fresh = np.zeros(len(n), bool)  # equal lines of a task post once
@@ -206,10 +246,10 @@ def _lines(shared, percent: int):
         offsets = np.concatenate([[0], np.cumsum(np.bincount(owner, minlength=len(n)))]).astype(np.int32)
         return pa.RecordBatch.from_arrays(
             [
-                ids, pa.array(number.astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(signed(parity)), pa.array(signed(parity2)), pa.array(np.minimum(n, MOST).astype(np.int32)),
+                ids, pa.array(number.astype(np.int32)), pa.array(signed(d1)), pa.array(signed(d2)), binary_rows(parity, words), pa.array(np.minimum(n, MOST).astype(np.int32)),
                 pa.ListArray.from_arrays(pa.array(offsets), pa.array(signed(keys[order]))), pa.ListArray.from_arrays(pa.array(offsets), pa.array(places[order].astype(np.int32))),
             ],
-            names=["doc_id", "line_no", "d1", "d2", "parity", "parity2", "n", "keys", "places"],
+            names=["doc_id", "line_no", "d1", "d2", "parity", "n", "keys", "places"],
         )
 
     return run
@@ -222,7 +262,13 @@ def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percen
     a, b, n, m = a[some], b[some], n[some], m[some]
     long = (n == MOST) | (m == MOST)
     need = -(-percent * (n + m) // (100 + percent))
-    odd = np.bitwise_count(cols["parity"][a] ^ cols["parity"][b]).astype(np.int64) + np.bitwise_count(cols["parity2"][a] ^ cols["parity2"][b])
+    level = np.minimum(cols["level"][a], cols["level"][b])
+    odd = np.zeros(len(a), np.int64)
+    for k in range(3):
+        at, bits = (np.flatnonzero(level == k) if k or level.any() else slice(None)), cols[f"parity{k}"]
+        odd[at] = np.bitwise_count(bits[a[at]] ^ bits[b[at]]).sum(axis=1, dtype=np.int64)
+        if isinstance(at, slice):
+            break
     i, j = cols["place"][a], cols["place"][b]
     ok = ((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long
     return some[ok], odd[ok]
@@ -281,7 +327,7 @@ def _candidates(percent: int, quota: int | None, heads: int):
         for batch in batches:
             cols = {c: np.asarray(batch.column(c)) for c in ("key", "doc_id", "line_no", "ask")}
             meta = np.asarray(batch.column("meta"))
-            cols |= {"parity": np.asarray(batch.column("parity")).view(U64), "parity2": np.asarray(batch.column("parity2")).view(U64), "n": meta >> 16, "place": meta & MOST}
+            cols |= {f"parity{k}": x for k, x in enumerate(folded(batch.column("parity")))} | {"n": meta >> 16, "place": meta & MOST, "level": np.searchsorted(MORE_BITS, meta >> 16)}
             held.append(cols)
             size += len(meta)
             if size >= CHUNK:
@@ -330,7 +376,7 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     moved = materialize(moved.select("f.doc_id", "f.line_no", *(c for c in lines.columns if c not in ("doc_id", "line_no"))), "moved")
     posted = keep_hashed(keyed, firsts, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
     meta = (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta")
-    every = posted.select("doc_id", "line_no", "parity", "parity2", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", "parity2", meta)
+    every = posted.select("doc_id", "line_no", "parity", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", meta)
     posts, found, quota, heads = every.withColumn("ask", F.lit(True)), None, None, RARE
     while True:
         met = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean, key long")
