@@ -305,7 +305,7 @@ def _candidates(percent: int, quota: int | None, heads: int):
         if quota is None:
             later, earlier = [np.flatnonzero(got)], [which[got > 0]]
         x, y = np.concatenate([*later, alone]).astype(np.int64), np.concatenate([*earlier, alone]).astype(np.int64)
-        return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(untried[x]), pa.array(key[x])], names=["xd", "xl", "yd", "yl", "more", "key"])
+        return pa.RecordBatch.from_arrays([pa.array(cols[c][k]) for k in (x, y) for c in ("doc_id", "line_no")] + [pa.array(untried[x]), pa.array(key[x]), pa.array(np.where(got[x] > 0, best[x], 0) if quota is None else np.zeros(len(x), np.int64))], names=["xd", "xl", "yd", "yl", "more", "key", "odd"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[dict[str, np.ndarray]] = []
@@ -377,25 +377,42 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     posted = keep_hashed(keyed, firsts, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
     meta = (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta")
     every = posted.select("doc_id", "line_no", "parity", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", meta)
-    posts, found, quota, heads = every.withColumn("ask", F.lit(True)), None, None, RARE
-    while True:
-        met = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no").mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean, key long")
-        met = materialize(met, "met")
-        tried = materialize(met.filter("xd <> yd OR xl <> yl").select("xd", "xl", "yd", "yl").distinct(), "pairs")
+    pair, line = ["xd", "xl", "yd", "yl"], ["xd", "xl"]
+
+    def met(posts: DataFrame, quota: int | None, heads: int) -> DataFrame:
+        sorted_posts = posts.repartition("key").sortWithinPartitions("key", "doc_id", "line_no")
+        return materialize(sorted_posts.mapInArrow(_candidates(percent, quota, heads), "xd long, xl int, yd long, yl int, more boolean, key long, odd long"), "met")
+
+    def confirmed(tried: DataFrame) -> DataFrame:
         ends = tried.select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no")).union(tried.select("yd", "yl"))
         wanted = ends.groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("wanted"))
         sets = keep_hashed(text_bytes(docs), ends.select("doc_id").distinct()).dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "body", "wanted").mapInArrow(_line_sets, "doc_id long, line_no int, words array<long>")
         sets = materialize(sets, "sets")
-        full = tried.join(sets.select(F.col("doc_id").alias("xd"), F.col("line_no").alias("xl"), F.col("words").alias("xw")), ["xd", "xl"]).join(sets.select(F.col("doc_id").alias("yd"), F.col("line_no").alias("yl"), F.col("words").alias("yw")), ["yd", "yl"])
-        links = materialize(full.select("xd", "xl", "yd", "yl", "xw", "yw").mapInArrow(_confirm(percent), "xd long, xl int, yd long, yl int"), "links")
-        found = links if found is None else found.union(links).distinct()
+        full = tried.join(sets.select(F.col("doc_id").alias("xd"), F.col("line_no").alias("xl"), F.col("words").alias("xw")), line).join(sets.select(F.col("doc_id").alias("yd"), F.col("line_no").alias("yl"), F.col("words").alias("yw")), ["yd", "yl"])
+        return materialize(full.select(*pair, "xw", "yw").mapInArrow(_confirm(percent), "xd long, xl int, yd long, yl int"), "links")
+
+    # The closest partner of each line is tried first; most lines that match at all match it.
+    rows, quota, heads = met(every.withColumn("ask", F.lit(True)), None, RARE), None, RARE
+    pairs = materialize(rows.filter("xd <> yd OR xl <> yl").groupBy(*pair).agg(F.min("odd").alias("odd")), "pairs")
+    tried = materialize(pairs.groupBy(*line).agg(F.min_by(F.struct("yd", "yl"), F.struct("odd", "yd", "yl")).alias("y")).select(*line, "y.yd", "y.yl"), "tried")
+    found = confirmed(tried)
+    rest = pairs.select(*pair)
+    while True:
+        linked = found.select(*line).distinct()
         # Lines with no match so far, and their keys that hold untried partners: those lists are read further.
-        again = materialize(met.filter("more").join(links.select("xd", "xl").distinct(), ["xd", "xl"], "left_anti").select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), "key", F.lit(True).alias("ask")), "again")
-        if again.isEmpty():
+        again = materialize(rows.filter("more").join(linked, line, "left_anti").select(F.col("xd").alias("doc_id"), F.col("xl").alias("line_no"), "key", F.lit(True).alias("ask")), "again")
+        over = again.isEmpty()
+        if not over:
+            quota, heads = 64 if quota is None else quota * 32, heads if quota is None else heads * 32
+            posts = keep_hashed(every, again, "key").join(again.select("key").distinct(), "key", "left_semi")
+            rows = met(posts.join(again, ["doc_id", "line_no", "key"], "left").na.fill(False, ["ask"]), quota, heads)
+            rest = rest.union(rows.filter("xd <> yd OR xl <> yl").select(*pair))
+        rest = materialize(rest.join(linked, line, "left_anti").distinct().join(tried, pair, "left_anti"), "pairs")
+        if not rest.isEmpty():
+            found, tried = found.union(confirmed(rest)), tried.union(rest)
+        if over:
             return lines, firsts, found
-        quota, heads = 64 if quota is None else quota * 32, heads if quota is None else heads * 32
-        posts = keep_hashed(every, again, "key").join(again.select("key").distinct(), "key", "left_semi")
-        posts = posts.join(again, ["doc_id", "line_no", "key"], "left").na.fill(False, ["ask"])
+        rest = rest.limit(0)
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
