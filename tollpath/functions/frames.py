@@ -136,7 +136,8 @@ def compose(paths: DataFrame, hop: DataFrame) -> DataFrame:
 def lower_envelope(pieces: DataFrame, key: str = "query") -> DataFrame:
     """Pointwise minimum of pieces(key, grp, lo, hi, arr_lo, arr_hi, wgh), cut at piece ends and crossings.
 
-    Ties take the smaller toll, then the smaller group.  `cross` marks an interval that starts where two pieces cross.
+    Ties take the smaller toll, then the smaller group.  `cross` marks an interval that another group takes over where pieces cross.
+    A key whose pieces are all single instants keeps the best piece of each instant.
     """
     p = pieces.filter("hi > lo").withColumn("slope", F.try_divide(F.col("arr_hi") - F.col("arr_lo"), F.col("hi") - F.col("lo")))
     a, b = p.alias("a"), p.alias("b")
@@ -151,7 +152,10 @@ def lower_envelope(pieces: DataFrame, key: str = "query") -> DataFrame:
     at = lambda t: F.col("arr_lo") + F.col("slope") * (t - F.col("lo"))
     over = c.join(p, key).filter((F.col("lo") <= F.col("x0")) & (F.col("hi") >= F.col("x1")))
     best = over.groupBy(key, "x0", "x1").agg(F.max("cross").alias("cross"), F.min_by(F.struct(at(F.col("x0")).alias("arr_lo"), at(F.col("x1")).alias("arr_hi"), "wgh", "grp"), F.struct(at(mid), "wgh", "grp")).alias("v"))
-    return best.select(key, F.col("x0").alias("lo"), F.col("x1").alias("hi"), "v.arr_lo", "v.arr_hi", "v.wgh", "v.grp", "cross")
+    out = best.select(key, F.col("x0").alias("lo"), F.col("x1").alias("hi"), "v.arr_lo", "v.arr_hi", "v.wgh", "v.grp", "cross")
+    out = out.withColumn("cross", F.when(F.lag("grp").over(Window.partitionBy(key).orderBy("lo")) != F.col("grp"), F.col("cross")).otherwise(F.lit(0)))
+    instant = pieces.filter("hi = lo").groupBy(key, "lo").agg(F.min_by(F.struct("hi", "arr_lo", "arr_hi", "wgh", "grp"), F.struct("arr_lo", "wgh", "grp")).alias("v")).select(key, "lo", "v.*", F.lit(0).alias("cross"))
+    return out.unionByName(instant.join(p.select(key).distinct(), key, "left_anti"))
 
 
 def evaluate(function: DataFrame, times: DataFrame, key: str = "query") -> DataFrame:

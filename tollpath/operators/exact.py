@@ -3,21 +3,27 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.frames import lower_envelope
+from ..functions.frames import compose, first_hop, lower_envelope
+from ..functions.pwl import hi_time
 from ..model import TDGraph, settle
-from .search import shipped, spread
+from .search import fits_worker, shipped, spread
 
 
-def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str = "same_arrival", max_labels: int = 200_000, everywhere: bool = False, whole: bool = False) -> DataFrame:
+def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str = "same_arrival", max_labels: int = 200_000, everywhere: bool = False, whole: bool = False, engine: str = "auto") -> DataFrame:
     """(query, node, grp, lo, hi, arr_lo, arr_hi, wgh, status): function labels from s; the work does not depend on d.
 
-    `whole` makes a query that hits the label cap an error.
+    `whole` makes a query that hits the label cap an error.  On frames, for graphs
+    of any size, every simple path within the budget is a label and none is pruned.
     """
+    q = queries.filter("t1 <= t2").select("query", "s", "d", F.col("t1").cast("double").alias("t1"), F.col("t2").cast("double").alias("t2"), "delta")
+    if engine == "frames" or (engine == "auto" and not fits_worker(graph)):
+        return _walked(graph, q, max_hops, everywhere)
     get = shipped(graph)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -33,15 +39,34 @@ def exact_labels(graph: TDGraph, queries: DataFrame, max_hops: int, pruning: str
                         rows += [(r.query, node, k, *p, status) for p in pieces]
             yield pd.DataFrame(rows, columns=["query", "node", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh", "status"])
 
-    q = queries.filter("t1 <= t2").select("query", "s", "d", F.col("t1").cast("double").alias("t1"), F.col("t2").cast("double").alias("t2"), "delta")
     return spread(q, "query").mapInPandas(run, "query bigint, node bigint, grp bigint, lo double, hi double, arr_lo double, arr_hi double, wgh bigint, status string")
 
 
-def exact_arrival_function(graph: TDGraph, queries: DataFrame, max_hops: int = 12, pruning: str = "same_arrival", max_labels: int = 200_000, fragments: int | None = None) -> DataFrame:
+def _walked(graph: TDGraph, queries: DataFrame, max_hops: int, everywhere: bool) -> DataFrame:
+    """Function labels by one composition per hop: pieces of every simple path from s that keep to the budget."""
+    most = graph.arcs.agg(F.coalesce(F.max(hi_time(F.col("tf"))), F.lit(0.0))).first()[0]
+    last = queries.agg(F.coalesce(F.max("t2"), F.lit(0.0))).first()[0]
+    hop = settle(first_hop(graph.arcs, graph.period, int((last + max_hops * most) // graph.period) + 1), "hops")
+    ends = graph.arcs.select(F.col("arc").alias("next_arc"), "u", "v")
+    none = F.expr("CAST(array() AS array<bigint>)")
+    state = settle(queries.select(F.struct("query", "delta", F.col("s").alias("node"), none.alias("arcs"), F.array("s").alias("seen")).alias("path"), F.col("t1").alias("lo"), F.col("t2").alias("hi"), F.col("t1").alias("arr_lo"), F.col("t2").alias("arr_hi"), F.lit(0).cast("bigint").alias("wgh")), "walks")
+    waves = [state]
+    for _ in range(max_hops):
+        on = state.join(ends, F.col("path.node") == F.col("u")).filter(~F.array_contains("path.seen", F.col("v")))
+        far = F.struct("path.query", "path.delta", F.col("v").alias("node"), F.concat("path.arcs", F.array("next_arc")).alias("arcs"), F.concat("path.seen", F.array("v")).alias("seen"))
+        state = settle(compose(on.withColumn("path", far).drop("u", "v"), hop).drop("next_arc").filter("path.delta IS NULL OR wgh <= path.delta"), "walks")
+        if state.isEmpty():
+            break
+        waves.append(state)
+    out = reduce(DataFrame.union, waves).select("path.query", "path.node", F.xxhash64("path.arcs").alias("grp"), "lo", "hi", "arr_lo", "arr_hi", "wgh", F.lit("ok").alias("status"))
+    return out if everywhere else out.join(queries.select("query", F.col("d").alias("node")), ["query", "node"], "left_semi").select(*out.columns)
+
+
+def exact_arrival_function(graph: TDGraph, queries: DataFrame, max_hops: int = 12, pruning: str = "same_arrival", max_labels: int = 200_000, fragments: int | None = None, engine: str = "auto") -> DataFrame:
     """The optimum over paths of at most max_hops arcs; a search that hits max_labels is an error; has no fragment form, as none can scale."""
     if fragments is not None:
         raise ValueError("the exact solver cannot be split by fragments")
-    labels = settle(exact_labels(graph, queries, max_hops, pruning, max_labels, whole=True), "exact")
+    labels = settle(exact_labels(graph, queries, max_hops, pruning, max_labels, whole=True, engine=engine), "exact")
     return lower_envelope(labels.select("query", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"))
 
 

@@ -16,14 +16,16 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.frames import arc_load, static_bounds
+from ..functions.frames import arc_load, static_bounds, time_pieces, toll_pieces
 from ..functions.pwl import arrival
 from ..model import TDGraph, settle
-from .interval import IntervalPlan, IntervalResult, group_by_path, interval_query, relevant_breakpoints
+from .interval import IntervalPlan, IntervalResult, group_by_path, interval_query
 from .search import spread, traverse
 
 #: A fragment of more arcs than this is not handed to one task.
 FRAGMENT_ARCS = 1_000_000
+#: Rows that one search task inside a fragment may make.
+PART_ROWS = 1_000_000
 
 
 def fragment(graph: TDGraph, n: int, method: str = "lpa", slack: float = 1.3, rounds: int = 6) -> DataFrame:
@@ -46,33 +48,50 @@ def fragment(graph: TDGraph, n: int, method: str = "lpa", slack: float = 1.3, ro
         base = w.groupBy("r").agg(F.sum("load").alias("s")).withColumn("before", F.coalesce(F.sum("s").over(Window.orderBy("r").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("s")  # about 1,024 rows
         run = w.join(F.broadcast(base), "r").withColumn("sum", F.col("before") + F.sum("load").over(Window.partitionBy("r").orderBy("id").rowsBetween(Window.unboundedPreceding, Window.currentRow)))
         return run.select("id", F.least(F.lit(n - 1), F.floor((F.col("sum") - 1) * n / total)).cast("int").alias("frag"))
-    both = settle(ends.select(F.col("u").alias("id"), F.col("v").alias("other"), "load").union(ends.select(F.col("v").alias("id"), F.col("u").alias("other"), "load")).groupBy("id", "other").agg(F.sum("load").alias("load")), "links")
-    label = weight.select("id", F.col("id").alias("label"))
+    links = settle(ends.select(F.col("u").alias("id"), F.col("v").alias("other"), "load").union(ends.select(F.col("v").alias("id"), F.col("u").alias("other"), "load")).filter("id <> other").groupBy("id", "other").agg(F.sum("load").alias("load")), "links")
     limit = max(1.0, slack * total / n / 4)  # coarse clusters stay small enough to pack evenly
+    place, mass, many = weight.select("id", F.col("id").alias("cluster")), settle(weight.withColumnRenamed("load", "mass"), "mass"), 0
+    while True:  # the coarse graph is coarsened again until the driver can pack it
+        label = _grow(links, mass, limit, rounds)
+        size = label.join(mass, "id").groupBy("label").agg(F.sum("mass").alias("whole"))
+        # Clusters over the limit are cut by hash.
+        cut = settle(label.join(size, "label").select("id", F.xxhash64("label", F.pmod(F.xxhash64("id"), F.greatest(F.lit(1), F.ceil(F.col("whole") / limit)))).alias("to")), "cut")
+        place = settle(place.join(cut, place["cluster"] == cut["id"]).select(place["id"], F.col("to").alias("cluster")), "place")
+        mass = settle(cut.join(mass, "id").groupBy(F.col("to").alias("id")).agg(F.sum("mass").alias("mass")), "mass")
+        near = links.join(cut.select("id", F.col("to").alias("a")), "id").join(cut.select(F.col("id").alias("other"), F.col("to").alias("b")), "other")
+        links = settle(near.filter("a <> b").groupBy(F.col("a").alias("id"), F.col("b").alias("other")).agg(F.sum("load").alias("load")), "links")
+        before, many = many, mass.count()
+        if many <= COARSE and links.count() <= 8 * COARSE:
+            break
+        if many == before:
+            raise ValueError(f"{many} clusters cannot be coarsened further: use fewer fragments")
+    found = _pack(mass.collect(), links.collect(), n, slack * total / n)  # sizes checked above
+    table = graph.spark.createDataFrame(list(found.items()), "cluster bigint, frag int")
+    return place.join(table, "cluster").select("id", "frag")
+
+
+#: The largest coarse graph that is packed on the driver, in clusters; its links are bounded by eight times as many.
+COARSE = 100_000
+
+
+def _grow(links: DataFrame, mass: DataFrame, limit: float, rounds: int) -> DataFrame:
+    """(id, label): labels that spread along heavy links(id, other, load) while their nodes weigh no more than `limit`."""
+    label = mass.select("id", F.col("id").alias("label"))
     for k in range(rounds):
-        votes = both.join(label.withColumnRenamed("id", "other"), "other").groupBy("id", "label").agg(F.sum("load").alias("votes"))
-        room = label.join(weight, "id").groupBy("label").agg(F.sum("load").alias("mass")).filter(F.col("mass") <= limit)
+        votes = links.join(label.withColumnRenamed("id", "other"), "other").groupBy("id", "label").agg(F.sum("load").alias("votes"))
+        room = label.join(mass, "id").groupBy("label").agg(F.sum("mass").alias("whole")).filter(F.col("whole") <= limit)
         best = votes.join(room, "label").groupBy("id").agg(F.max_by("label", F.struct("votes", -F.col("label"))).alias("best"))
         move = F.pmod(F.xxhash64("id", F.lit(k)), F.lit(2)) == 0  # half of the nodes at a time, so neighbours do not swap for ever
         label = settle(label.join(best, "id", "left").select("id", F.when(move & F.col("best").isNotNull(), F.col("best")).otherwise(F.col("label")).alias("label")), "lpa")
-    # Clusters over the limit are cut by hash; the clusters are then packed by load, heaviest first.
-    mass = label.join(weight, "id").groupBy("label").agg(F.sum("load").alias("mass"))
-    cut = label.join(mass, "label").select("id", F.struct("label", F.pmod(F.xxhash64("id"), F.greatest(F.lit(1), F.ceil(F.col("mass") / limit))).alias("k")).alias("cluster"))
-    links = both.join(cut, "id").join(cut.select(F.col("id").alias("other"), F.col("cluster").alias("to")), "other").filter("cluster <> to").groupBy("cluster", "to").agg(F.sum("load").alias("load"))
-    clusters = cut.join(weight, "id").groupBy("cluster").agg(F.sum("load").alias("mass"))
-    if clusters.count() > 2_000_000:
-        return cut.select("id", F.pmod(F.xxhash64("cluster"), F.lit(n)).cast("int").alias("frag"))
-    place = _pack(clusters.collect(), links.collect(), n, slack * total / n)  # the coarse graph, bounded above
-    table = graph.spark.createDataFrame([(c[0], c[1], f) for c, f in place.items()], "label bigint, k bigint, frag int")
-    return cut.join(table, (F.col("cluster.label") == F.col("label")) & (F.col("cluster.k") == F.col("k"))).select("id", "frag")
+    return label
 
 
 def _pack(clusters, links, n: int, limit: float) -> dict:
     """Grow fragments over the coarse graph: always the lightest fragment takes its best linked cluster."""
-    mass = {tuple(r["cluster"]): r["mass"] for r in clusters}
-    near: dict[tuple, dict] = defaultdict(dict)
+    mass = {r["id"]: r["mass"] for r in clusters}
+    near: dict[int, dict] = defaultdict(dict)
     for r in links:
-        near[tuple(r["cluster"])][tuple(r["to"])] = r["load"]
+        near[r["id"]][r["other"]] = r["load"]
     left, place, load = dict(sorted(mass.items(), key=lambda x: (-x[1], x[0]))), {}, [0] * n
     pull: list[dict] = [defaultdict(int) for _ in range(n)]
     while left:
@@ -115,28 +134,31 @@ DIST = "frag int, src bigint, dst bigint, hi double, lo double, path array<bigin
 def fragment_distances(graph: TDGraph, frags: DataFrame, extra: DataFrame | None = None) -> DataFrame:
     """(frag, src, dst, hi, lo, path): inside each fragment, from and to all border nodes (and nodes of extra(id)).
 
-    One fragment is one in-memory search task, on both bounds at once; `path`
-    realises hi.
+    A search task is a fragment with some of its border nodes, as many as keep
+    its result below `PART_ROWS` rows, on both bounds at once; `path` realises hi.
     """
     b = static_bounds(graph.arcs).select("arc", "u", "v", "hi_time", "lo_time")
     inside = b.join(frags.select(F.col("id").alias("u"), F.col("frag").alias("fu")), "u").join(frags.select(F.col("id").alias("v"), F.col("frag").alias("fv")), "v").filter("fu = fv")
-    most = inside.groupBy("fu").count().agg(F.max("count")).first()[0] or 0
+    inside = settle(inside.select(F.col("fu").alias("frag"), "arc", "u", "v", "hi_time", "lo_time"), "inside")
+    most = inside.groupBy("frag").count().agg(F.max("count")).first()[0] or 0
     if most > FRAGMENT_ARCS:
         raise ValueError("a fragment is too large for one task: use more fragments")
     marks = border_nodes(graph, frags).select("id", "frag")
     if extra is not None:
-        marks = marks.union(extra.select("id").join(frags, "id").select("id", "frag")).distinct()
-    arcs = inside.select(F.col("fu").alias("frag"), "arc", "u", "v", "hi_time", "lo_time", F.lit(None).cast("bigint").alias("mark"))
-    lone = F.lit(None).cast("bigint")
-    rows = arcs.union(marks.select("frag", lone.alias("arc"), lone.alias("u"), lone.alias("v"), F.lit(None).cast("double").alias("hi_time"), F.lit(None).cast("double").alias("lo_time"), F.col("id").alias("mark")))
-
-    def solve(f: pd.DataFrame) -> pd.DataFrame:
-        frag = int(f["frag"].iloc[0])
-        marks = [int(x) for x in f["mark"].dropna()]
+        marks = marks.union(extra.select("id").join(frags, "id").select("id", "frag"))
+    marks = marks.distinct()
+    sizes = frags.groupBy("frag").agg(F.count("*").alias("nodes")).join(marks.groupBy("frag").agg(F.count("*").alias("marks")), "frag")
+    parts = settle(sizes.select("frag", F.ceil(F.col("nodes") * F.col("marks") * 2 / PART_ROWS).cast("int").alias("parts")), "parts")  # one row per fragment
+    dealt = marks.join(parts, "frag").select("frag", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int").alias("part"), F.col("id").alias("mark"))
+    copies = inside.join(parts, "frag").withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+
+    def solve(ms: pd.DataFrame, f: pd.DataFrame) -> pd.DataFrame:
+        marks = ms["mark"].tolist()
+        frag = int(ms["frag"].iloc[0]) if marks else 0
         out, into = defaultdict(list), defaultdict(list)
-        for r in f[f["arc"].notna()].itertuples(index=False):
-            out[int(r.u)].append((int(r.arc), int(r.v), r.hi_time, r.lo_time))
-            into[int(r.v)].append((int(r.arc), int(r.u), r.hi_time, r.lo_time))
+        for arc, u, v, hi, lo in zip(f["arc"].tolist(), f["u"].tolist(), f["v"].tolist(), f["hi_time"], f["lo_time"]):
+            out[u].append((arc, v, hi, lo))
+            into[v].append((arc, u, hi, lo))
 
         def run(s, adj, cost, back):
             done, heap = {}, [(0.0, (), s)]
@@ -158,7 +180,8 @@ def fragment_distances(graph: TDGraph, frags: DataFrame, extra: DataFrame | None
                     got[key] = (hi[x][0], lo[x][0], list(hi[x][1]))
         return pd.DataFrame([(frag, a, b, *v) for (a, b), v in got.items()], columns=["frag", "src", "dst", "hi", "lo", "path"])
 
-    return rows.groupBy("frag").applyInPandas(solve, DIST)
+    made = dealt.groupBy("frag", "part").cogroup(copies.groupBy("frag", "part")).applyInPandas(solve, DIST)
+    return made.groupBy("frag", "src", "dst").agg(F.min_by(F.struct("hi", "lo", "path"), F.struct("hi", "path")).alias("v")).select("frag", "src", "dst", "v.*")  # a pair of border nodes is found from both ends
 
 
 @dataclass
@@ -177,62 +200,33 @@ def build_index(graph: TDGraph, frags: DataFrame, extra: DataFrame | None = None
     return FragmentIndex(frags, settle(fragment_distances(graph, frags, extra), "distances"), settle(border_nodes(graph, frags), "borders"), settle(cross, "crossing"))
 
 
-def overlay_graph(index: FragmentIndex, ends: DataFrame, mode: str = "full") -> DataFrame:
-    """(query, src, dst, kind, cost_hi, cost_lo, path): the summary graph of ends(query, x, y).
+def overlay_graph(index: FragmentIndex, x: int, y: int, mode: str = "full") -> DataFrame:
+    """(src, dst, kind, cost_hi, cost_lo, path): the summary graph of one pair of ends.
 
     Kinds: x (x to its fragment's borders), y (borders of y's fragment to y),
     border (pairs inside a fragment), cross, and local (x to y in one fragment).
     "lean" leaves out border pairs of x's and y's own fragments; "full" has all,
-    which makes the lower bound a bound.
+    which makes the lower bound a bound.  Searches use the part of it that no
+    query changes, see `border_search`.
     """
-    d, b = index.distances, index.borders
-    f = index.frags
-    e = ends.join(f.select(F.col("id").alias("x"), F.col("frag").alias("fx")), "x").join(f.select(F.col("id").alias("y"), F.col("frag").alias("fy")), "y")
-    cols = lambda kind: ["query", "src", "dst", F.lit(kind).alias("kind"), F.col("hi").alias("cost_hi"), F.col("lo").alias("cost_lo"), "path"]
-    is_border = b.select(F.col("id").alias("b_id"))
-    x = e.select("query", F.col("x").alias("src")).join(d, "src").join(is_border, F.col("dst") == F.col("b_id")).filter("src <> dst").select(*cols("x"))
-    y = e.select("query", F.col("y").alias("dst")).join(d, "dst").join(is_border, F.col("src") == F.col("b_id")).filter("src <> dst").select(*cols("y"))
-    local = e.filter("fx = fy").select("query", F.col("x").alias("src"), F.col("y").alias("dst")).join(d, ["src", "dst"]).filter("src <> dst").select(*cols("local"))
-    pairs = d.join(is_border, F.col("src") == F.col("b_id")).drop("b_id").join(is_border, F.col("dst") == F.col("b_id")).filter("src <> dst").select("frag", "src", "dst", "hi", "lo", "path")
-    per = e.select("query", "fx", "fy")
-    skip = (F.col("frag") == F.col("fx")) | (F.col("frag") == F.col("fy"))
-    frag_of = index.borders.select("frag").distinct()
-    want = per.select("query", "fx", "fy", F.explode(F.lit([r["frag"] for r in frag_of.collect()])).alias("frag"))  # one row per query and fragment
-    border = want.filter(~skip if mode == "lean" else F.lit(True)).join(pairs, "frag").select(*cols("border"))
-    cross = index.crossing.select(F.col("u").alias("src"), F.col("v").alias("dst"), F.col("hi_time").alias("hi"), F.col("lo_time").alias("lo"), F.array("arc").alias("path"))
-    crossing = per.select("query", F.lit(1).alias("one")).join(cross.withColumn("one", F.lit(1)), "one").select(*cols("cross"))
-    return x.union(y).union(local).union(border).union(crossing)
-
-
-def overlay_distance(overlay: DataFrame, ends: DataFrame) -> DataFrame:
-    """(query, x, y, hi, lo, path): shortest over each query's summary graph, on both bounds."""
-
-    def solve(f: pd.DataFrame) -> pd.DataFrame:
-        q, x, y = int(f["query"].iloc[0]), int(f["x"].iloc[0]), int(f["y"].iloc[0])
-        adj = defaultdict(list)
-        for r in f.itertuples(index=False):
-            if r.path is not None:
-                adj[r.src].append((r.dst, r.cost_hi, r.cost_lo, tuple(r.path)))
-
-        def run(k):
-            done, heap = set(), [(0.0, (), x)]
-            while heap:
-                c, p, n = heapq.heappop(heap)
-                if n == y:
-                    return c, p
-                if n not in done:
-                    done.add(n)
-                    for e in adj.get(n, ()):
-                        if e[0] not in done:
-                            heapq.heappush(heap, (c + e[k], p + e[3], e[0]))
-            return None
-
-        hi, lo = run(1), run(2)
-        rows = [(q, x, y, hi[0], lo[0], list(hi[1]))] if hi and lo else []
-        return pd.DataFrame(rows, columns=["query", "x", "y", "hi", "lo", "path"])
-
-    j = ends.select("query", "x", "y").join(overlay, "query", "left")
-    return j.groupBy("query").applyInPandas(solve, "query bigint, x bigint, y bigint, hi double, lo double, path array<bigint>")
+    d = index.distances.filter("src <> dst")
+    is_border = index.borders.select(F.col("id").alias("b_id"))
+    own = {r["id"]: r["frag"] for r in index.frags.filter(F.col("id").isin(x, y)).collect()}  # at most two rows
+    cols = lambda kind: ["src", "dst", F.lit(kind).alias("kind"), F.col("hi").alias("cost_hi"), F.col("lo").alias("cost_lo"), "path"]
+    from_x = d.filter(F.col("src") == x).join(is_border, F.col("dst") == F.col("b_id")).select(*cols("x"))
+    to_y = d.filter(F.col("dst") == y).join(is_border, F.col("src") == F.col("b_id")).select(*cols("y"))
+    local = d.filter((F.col("src") == x) & (F.col("dst") == y)).select(*cols("local"))
+    pairs = d.join(is_border, F.col("src") == F.col("b_id")).drop("b_id").join(is_border, F.col("dst") == F.col("b_id"))
+    if mode == "lean":
+        pairs = pairs.filter(~F.col("frag").isin(*own.values()))
+    cross = index.crossing.select(F.col("u").alias("src"), F.col("v").alias("dst"), F.lit("cross"), "hi_time", "lo_time", F.array("arc"))
+    return from_x.union(to_y).union(local).union(pairs.select(*cols("border"))).union(cross)
+
+
+def overlay_distance(index: FragmentIndex, ends: DataFrame, mode: str = "full") -> DataFrame:
+    """(query, x, y, hi, lo, path) of ends(query, x, y): shortest over the summary graph, on both bounds."""
+    got = border_search(index, ends.select("query", F.col("x").alias("root"), F.col("y").alias("other")), False, mode)
+    return ends.join(got, (got["query"] == ends["query"]) & (got["node"] == ends["y"])).select(ends["query"], "x", "y", "hi", "lo", "path")
 
 
 def border_search(index: FragmentIndex, roots: DataFrame, back: bool, mode: str = "full") -> DataFrame:
@@ -293,27 +287,32 @@ def approx_arrival(graph: TDGraph, queries: DataFrame, index: FragmentIndex, mod
     return j.select("query", "node", (F.col("t1") + F.col("lo")).alias("lb"), (F.col("t1") + F.col("hi")).alias("up"), (F.col("t1") + (F.col("lo") + F.col("hi")) / 2).alias("mid"), "path")
 
 
-def fragment_candidates(graph: TDGraph, queries: DataFrame, index: FragmentIndex, kind: str = "time", mode: str = "full") -> DataFrame:
+def fragment_candidates(graph: TDGraph, queries: DataFrame, index: FragmentIndex, kind: str = "time", mode: str = "full", engine: str = "auto") -> DataFrame:
     """Candidates whose two searches are bounds from the summary graph: midpoints for lst and eat, a witness path beside them.
 
     eat_true is the arrival of the witness when it leaves at lst, by the true functions.
     """
     fore = settle(border_search(index, queries.select("query", F.col("s").alias("root"), F.col("d").alias("other")), False, mode), "fore")
     back = settle(border_search(index, queries.select("query", F.col("d").alias("root"), F.col("s").alias("other")), True, mode), "back")
-    p = relevant_breakpoints(graph, queries, kind, corridor=False)
-    j = p.join(fore.select("query", F.col("node").alias("u"), ((F.col("hi") + F.col("lo")) / 2).alias("before"), F.col("path").alias("head")), ["query", "u"])
-    j = j.join(back.select("query", F.col("node").alias("v"), ((F.col("hi") + F.col("lo")) / 2).alias("after"), F.col("path").alias("tail")), ["query", "v"])
+    mid = lambda side, node, name, path: side.select("query", F.col("node").alias(node), ((F.col("hi") + F.col("lo")) / 2).alias(name), F.col("path").alias(path))
+    # A breakpoint matters if its latest start, by the middle of the bounds, lies in the interval; no search on the whole graph tells.
+    flat = (time_pieces(graph.arcs) if kind == "time" else toll_pieces(graph.arcs, graph.period)).select("arc", "seq", F.col("lo").alias("t0"))
+    at = mid(fore, "u", "before", "head").join(queries.select("query", "t1", "t2"), "query").join(graph.arcs.select("arc", "u", "v"), "u").join(flat, "arc")
+    k0, k1 = F.ceil((F.col("t1") + F.col("before") - F.col("t0")) / graph.period), F.floor((F.col("t2") + F.col("before") - F.col("t0")) / graph.period)
+    at = at.filter(k0 <= k1).withColumn("k", F.explode(F.sequence(k0, k1))).withColumn("t", F.col("t0") + F.col("k") * graph.period)
+    j = at.drop("t1", "t2", "k", "t0").join(mid(back, "v", "after", "tail"), ["query", "v"])
     j = j.join(graph.arcs.select("arc", "tf"), "arc").withColumn("lst", F.col("t") - F.col("before")).withColumn("eat", arrival(F.col("tf"), F.col("t"), graph.period) + F.col("after"))
     j = j.join(queries.select("query", "t1", "t2"), "query").filter("lst BETWEEN t1 AND t2")
-    w = traverse(graph, j.select("query", F.lit(kind).alias("kind"), "arc", "seq", F.col("t").alias("t_"), F.col("lst").alias("t"), "eat", F.concat("head", F.array("arc"), "tail").alias("path")))
+    w = traverse(graph, j.select("query", F.lit(kind).alias("kind"), "arc", "seq", F.col("t").alias("t_"), F.col("lst").alias("t"), "eat", F.concat("head", F.array("arc"), "tail").alias("path")), engine)
     return group_by_path(w.select("query", "kind", "arc", "seq", F.col("t_").alias("t"), F.col("t").alias("lst"), "eat", "wgh", "path", F.col("arr").alias("eat_true")))
 
 
 def interval_fragment(graph: TDGraph, queries: DataFrame, n: int = 12, mode: str = "full", method: str = "lpa", plan: IntervalPlan = IntervalPlan(), index: FragmentIndex | None = None) -> IntervalResult:
     """The remaining stages are those of the sequential form."""
-    queries = queries.filter("t1 <= t2 AND s <> d")
+    queries = queries.filter("t1 <= t2")
+    wide = queries.filter("s <> d AND t1 < t2")
     index = index or build_index(graph, fragment(graph, n, method), queries.select(F.explode(F.array("s", "d")).alias("id")).distinct())
-    found = tuple(settle(fragment_candidates(graph, queries, index, k, mode), "found").drop("eat_true") for k in ("time", "toll"))
+    found = tuple(settle(fragment_candidates(graph, wide, index, k, mode, plan.engine), "found").drop("eat_true") for k in ("time", "toll"))
     return interval_query(graph, queries, plan, found)
 
 

@@ -9,8 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.frames import lower_envelope, time_pieces, toll_pieces
-from ..functions.pwl import arrival
+from ..functions.frames import compose, first_hop, lower_envelope, time_pieces, toll_pieces
+from ..functions.pwl import arrival, hi_time
 from ..model import TDGraph, settle
 from .point import point_csp
 from .search import earliest_arrival, fits_worker, latest_start, shipped, spread, static_shortest, traverse
@@ -118,7 +118,7 @@ def groups_of(cands: DataFrame) -> DataFrame:
     return cands.select("query", "grp", "path").dropDuplicates(["query", "grp"])
 
 
-def validate_points(graph: TDGraph, cands: DataFrame, dominance: str = "strict", groups: DataFrame | None = None) -> DataFrame:
+def validate_points(graph: TDGraph, cands: DataFrame, dominance: str = "strict", groups: DataFrame | None = None, engine: str = "auto") -> DataFrame:
     """Candidates that no other path of the query dominates at the same departure.
 
     All points of a group share its path, so each departure meets each distinct
@@ -126,7 +126,7 @@ def validate_points(graph: TDGraph, cands: DataFrame, dominance: str = "strict",
     """
     groups = groups if groups is not None else groups_of(cands)
     c = cands.select("query", "grp", "lst", "eat", "wgh").distinct()
-    if fits_worker(graph):
+    if engine == "local" or (engine == "auto" and fits_worker(graph)):
         get = shipped(graph)
         beats = (lambda a, w, r: a < r.eat and w < r.wgh) if dominance == "strict" else (lambda a, w, r: a <= r.eat and w <= r.wgh and (a < r.eat or w < r.wgh))
 
@@ -158,17 +158,17 @@ def validate_points(graph: TDGraph, cands: DataFrame, dominance: str = "strict",
         lost = early.union(spread(left.join(gather(block), "query"), "lst").mapInPandas(run, schema)).distinct()
     else:
         pairs = c.join(groups.select("query", F.col("grp").alias("g2"), "path"), "query").filter("grp <> g2").select("query", "grp", "lst", "eat", F.col("wgh").alias("own"), "path", F.col("lst").alias("t"))
-        t = traverse(graph, pairs)
+        t = traverse(graph, pairs, "frames")
         worse = (F.col("arr") < F.col("eat")) & (F.col("wgh") < F.col("own")) if dominance == "strict" else (F.col("arr") <= F.col("eat")) & (F.col("wgh") <= F.col("own")) & ((F.col("arr") < F.col("eat")) | (F.col("wgh") < F.col("own")))
         lost = t.filter(worse).select("query", "grp", "lst").distinct()
     return cands.join(lost, ["query", "grp", "lst"], "left_anti")
 
 
-def with_endpoints(graph: TDGraph, queries: DataFrame, cands: DataFrame, groups: DataFrame | None = None) -> DataFrame:
+def with_endpoints(graph: TDGraph, queries: DataFrame, cands: DataFrame, groups: DataFrame | None = None, engine: str = "auto") -> DataFrame:
     """Add every group's path evaluated at both ends of the interval."""
     groups = groups if groups is not None else groups_of(cands)
     ends = groups.join(queries.select("query", "t1", "t2"), "query").select("query", "grp", "path", F.explode(F.array(F.col("t1").cast("double"), F.col("t2").cast("double"))).alias("t"))
-    t = traverse(graph, ends)
+    t = traverse(graph, ends, engine)
     return cands.select("query", "grp", "path", "lst", "eat", "wgh").union(t.select("query", "grp", "path", F.col("t").alias("lst"), F.col("arr").alias("eat"), "wgh")).dropDuplicates(["query", "grp", "lst"])
 
 
@@ -203,8 +203,11 @@ def within_budget(pairs: DataFrame, queries: DataFrame, strict: bool = False) ->
     return j.filter("delta IS NULL OR wgh < delta" if strict else "delta IS NULL OR wgh <= delta").drop("delta")
 
 
-def path_functions(graph: TDGraph, queries: DataFrame, groups: DataFrame) -> DataFrame:
+def path_functions(graph: TDGraph, queries: DataFrame, groups: DataFrame, engine: str = "auto") -> DataFrame:
     """Exact (arrival, toll) pieces of every group's path over the query's interval."""
+    j = groups.join(queries.select("query", F.col("t1").cast("double").alias("t1"), F.col("t2").cast("double").alias("t2")), "query")
+    if engine == "frames" or (engine == "auto" and not fits_worker(graph)):
+        return _composed(graph, j)
     get = shipped(graph)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -213,17 +216,43 @@ def path_functions(graph: TDGraph, queries: DataFrame, groups: DataFrame) -> Dat
             rows = [(r.query, r.grp, *p) for r in f.itertuples(index=False) for p in g.path_function(r.path, r.t1, r.t2)]
             yield pd.DataFrame(rows, columns=["query", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"])
 
-    j = groups.join(queries.select("query", F.col("t1").cast("double").alias("t1"), F.col("t2").cast("double").alias("t2")), "query")
-    return spread(j, "grp").mapInPandas(run, "query bigint, grp bigint, lo double, hi double, arr_lo double, arr_hi double, wgh bigint")
+    return spread(j, "grp").mapInPandas(run, PAIRS)
+
+
+PAIRS = "query bigint, grp bigint, lo double, hi double, arr_lo double, arr_hi double, wgh bigint"
 
 
-def cheapest_groups(graph: TDGraph, queries: DataFrame) -> DataFrame:
+def _composed(graph: TDGraph, paths: DataFrame) -> DataFrame:
+    """The same pieces by one join per hop; only arcs that a path uses are unrolled, over the periods it can meet."""
+    paths = settle(paths, "paths")
+    used = paths.select(F.explode("path").alias("arc")).distinct()
+    arcs = graph.arcs.join(used, "arc", "left_semi")
+    most = arcs.agg(F.coalesce(F.max(hi_time(F.col("tf"))), F.lit(0.0))).first()[0]
+    longest, last = paths.agg(F.coalesce(F.max(F.size("path")), F.lit(0)), F.coalesce(F.max("t2"), F.lit(0.0))).first()
+    hop = settle(first_hop(arcs, graph.period, int((last + longest * most) // graph.period) + 1), "hops")
+    at = F.col("t1"), F.col("t2")
+    state = paths.select(F.struct("query", "grp", F.col("path").alias("arcs")).alias("path"), at[0].alias("lo"), at[1].alias("hi"), at[0].alias("arr_lo"), at[1].alias("arr_hi"), F.lit(0).cast("bigint").alias("wgh"))
+    for h in range(longest):
+        going = state.filter(F.size("path.arcs") > h).withColumn("next_arc", F.get("path.arcs", F.lit(h)))
+        state = settle(state.filter(F.size("path.arcs") <= h).unionByName(compose(going, hop).drop("next_arc")), "composed")
+    return state.select("path.query", "path.grp", "lo", "hi", "arr_lo", "arr_hi", "wgh")
+
+
+def cheapest_groups(graph: TDGraph, queries: DataFrame, engine: str = "auto") -> DataFrame:
     """The path of least static toll of each query, as one more group."""
     tasks = queries.select(F.col("query").alias("task"), F.col("s").alias("node"))
-    got = static_shortest(graph, tasks, "min_toll").select(F.col("task").alias("query"), F.col("node").alias("d"), "path")
+    got = static_shortest(graph, tasks, "min_toll", engine=engine).select(F.col("task").alias("query"), F.col("node").alias("d"), "path")
     return got.join(queries.select("query", "d"), ["query", "d"]).select("query", F.xxhash64("path").alias("grp"), "path")
 
 
+def instant_groups(graph: TDGraph, queries: DataFrame, engine: str = "auto") -> DataFrame:
+    """The paths of queries that no breakpoint stands for: an interval of one instant is a point query, s = d the empty path."""
+    own = queries.filter("s = d").select("query", F.expr("CAST(array() AS array<bigint>)").alias("path"))
+    point = queries.filter("s <> d AND t1 = t2")
+    got = point_csp(graph, point.select("query", "s", "d", "t1", "delta"), "same_arrival", engine=engine).filter("path IS NOT NULL").select("query", "path")
+    return own.union(got).select("query", F.xxhash64("path").alias("grp"), "path")
+
+
 @dataclass
 class IntervalResult:
     """Frames of the stages, for inspection: candidates, validated points, pieces within budget, the final function."""
@@ -239,24 +268,24 @@ class IntervalResult:
 
 def interval_query(graph: TDGraph, queries: DataFrame, plan: IntervalPlan = IntervalPlan(), found: tuple[DataFrame, DataFrame] | None = None) -> IntervalResult:
     """All stages; `found` hands over candidates of both kinds that another form has made."""
-    queries = queries.filter("t1 <= t2 AND s <> d")
-    ct, cw = found or (candidates(graph, queries, "time", plan), candidates(graph, queries, "toll", plan))
+    queries = queries.filter("t1 <= t2")
+    wide = queries.filter("s <> d AND t1 < t2")
+    ct, cw = found or (candidates(graph, wide, "time", plan), candidates(graph, wide, "toll", plan))
     ct, cw = settle(ct, "time"), settle(cw, "toll")
-    groups = groups_of(ct).union(groups_of(cw))
+    extra = instant_groups(graph, queries, plan.engine)
     if plan.cheapest:
-        groups = groups.union(cheapest_groups(graph, queries))
-    groups = settle(groups.dropDuplicates(["query", "grp"]), "groups")
-    points = settle(validate_points(graph, ct, plan.dominance, groups_of(ct)), "points")
-    wpoints = settle(validate_points(graph, cw, plan.toll_dominance, groups_of(cw)), "wpoints")
+        extra = extra.union(cheapest_groups(graph, wide, plan.engine))
+    extra = settle(extra, "extra")
+    groups = settle(groups_of(ct).union(groups_of(cw)).union(extra).dropDuplicates(["query", "grp"]), "groups")
+    points = settle(validate_points(graph, ct, plan.dominance, groups_of(ct), plan.engine), "points")
+    wpoints = settle(validate_points(graph, cw, plan.toll_dominance, groups_of(cw), plan.engine), "wpoints")
     if plan.pieces == "traverse":
-        live = points.select("query", "grp").union(wpoints.select("query", "grp")).distinct()
-        if plan.cheapest:
-            live = live.union(cheapest_groups(graph, queries).select("query", "grp")).distinct()
-        pairs = path_functions(graph, queries, groups.join(live, ["query", "grp"], "left_semi"))
+        live = points.select("query", "grp").union(wpoints.select("query", "grp")).union(extra.select("query", "grp")).distinct()
+        pairs = path_functions(graph, queries, groups.join(live, ["query", "grp"], "left_semi"), plan.engine)
     else:
-        p = with_endpoints(graph, queries, points, groups_of(points)) if plan.endpoints else points.select("query", "grp", "path", "lst", "eat", "wgh")
+        p = with_endpoints(graph, queries, points, groups_of(points), plan.engine) if plan.endpoints else points.select("query", "grp", "path", "lst", "eat", "wgh")
         tolls = wpoints.select("query", "grp", "path", "lst", "eat", "wgh").union(p).dropDuplicates(["query", "grp", "lst"]) if plan.endpoints else wpoints.select("query", "grp", "path", "lst", "eat", "wgh")
-        pairs = pair_functions(build_pieces(p), build_steps(tolls, queries, plan.joins))
+        pairs = pair_functions(build_pieces(p), build_steps(tolls, queries, plan.joins)).union(path_functions(graph, queries, extra, plan.engine))
     pairs = settle(within_budget(pairs, queries, plan.strict_budget), "pairs")
     function = settle(lower_envelope(pairs), "function")
     return IntervalResult(ct, cw, points, wpoints, pairs, function, groups)
@@ -267,9 +296,9 @@ def arrival_function(graph: TDGraph, queries: DataFrame, plan: IntervalPlan = In
     return interval_query(graph, queries, replace(plan, **changes)).function
 
 
-def opoint_region(graph: TDGraph, queries: DataFrame) -> DataFrame:
+def opoint_region(graph: TDGraph, queries: DataFrame, plan: IntervalPlan = IntervalPlan()) -> DataFrame:
     """(query, arc, seq, t, lst, eat, td): the rectangle that holds all own breakpoints of t, td being the last departure's arrival."""
-    c = candidates(graph, queries)
+    c = candidates(graph, queries, "time", plan)
     last = point_csp(graph, queries.select("query", "s", "d", F.col("t2").alias("t1"), "delta")).select("query", F.col("arr").alias("td"))
     return c.join(last, "query").select("query", "arc", "seq", "t", "lst", "eat", "td")
 

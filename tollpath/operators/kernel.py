@@ -75,7 +75,8 @@ class LocalGraph:
                 v = self.arcs[arc][1]
                 if v not in done and (near is None or v in near):
                     b = self.arrive(arc, a)
-                    heapq.heappush(heap, (b + near[v] if near else b, b, w + self.toll(arc, a), (*path, arc), v))
+                    if b < INF:
+                        heapq.heappush(heap, (b + near[v] if near else b, b, w + self.toll(arc, a), (*path, arc), v))
         return done
 
     def latest(self, d: int, tau: float, goals: set | None = None, earliest: float = -INF, near: dict | None = None) -> dict:
@@ -96,7 +97,8 @@ class LocalGraph:
                 u = self.arcs[arc][0]
                 if u not in done and (near is None or u in near):
                     b = -self.depart(arc, -neg)
-                    heapq.heappush(heap, (b + near[u] if near else b, b, (arc, *path), u))
+                    if b < INF:
+                        heapq.heappush(heap, (b + near[u] if near else b, b, (arc, *path), u))
         return done
 
     def bounds(self, x: int, back: bool) -> dict:
@@ -254,6 +256,34 @@ class LocalGraph:
         return best, "ok", made
 
 
+class SliceGraph(LocalGraph):
+    """All arcs, but their functions only for departures in one window of the period; what lies outside is unknown."""
+
+    def __init__(self, rows, period: float, start: float, length: float):
+        super().__init__(rows, period)
+        self.start, self.length = start, length
+
+    def knows(self, t: float) -> bool:
+        return (t - self.start) % self.period < self.length or self.length >= self.period
+
+    def arrive(self, arc: int, t: float) -> float:
+        return super().arrive(arc, t) if self.knows(t) else INF
+
+    def depart(self, arc: int, tau: float) -> float:
+        _, _, ts, _, arr, most, *_ = self.arcs[arc]
+        k = tau // self.period
+        while k >= (tau - most) // self.period - 1:
+            y = tau - k * self.period
+            if arr[0] <= y:
+                i = bisect_right(arr, y) - 1
+                if i + 1 < len(ts):
+                    t = k * self.period + ts[i] + (y - arr[i]) * (ts[i + 1] - ts[i]) / (arr[i + 1] - arr[i])
+                    if self.knows(t):
+                        return t
+            k -= 1
+        return -INF
+
+
 def _covers(a: list[tuple], b: list[tuple], pruning: str) -> bool:
     """Whether pieces a are everywhere at least as good as pieces b on b's domain."""
     for lo, hi, alo, ahi, w in b:

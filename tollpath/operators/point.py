@@ -24,7 +24,7 @@ def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bound
     """
     q = queries.withColumn("delta", F.col("delta") - 1) if strict_budget else queries
     if engine == "frames" or (engine == "auto" and not fits_worker(graph)):
-        return _frames(graph, q, pruning, max_hops or 1_000)
+        return _frames(graph, q, pruning, max_hops, max_labels, epsilon)
     get = shipped(graph)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -42,33 +42,48 @@ def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bound
     return spread(q.select("query", "s", "d", "t1", "delta"), "query").mapInPandas(run, ANSWER)
 
 
-def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int) -> DataFrame:
-    """The same label search in rounds of joins, for graphs of any size."""
+def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int | None, max_labels: int, epsilon: float) -> DataFrame:
+    """The same label search in rounds of joins, for graphs of any size: until no label is new, or for max_hops arcs.
+
+    A query that keeps more than max_labels labels stops there and says so.
+    """
     T, arcs = graph.period, graph.arcs
     q = queries.select("query", "s", "d", "delta")
     front = settle(queries.select("query", F.col("s").alias("node"), F.col("t1").cast("double").alias("arr"), F.lit(0).cast("bigint").alias("wgh"), F.expr("CAST(array() AS array<bigint>)").alias("path")), "labels")
-    labels = front
+    labels, capped, hops = front, None, 0
     key = ["query", "node", "arr", "wgh"]
-    for _ in range(max_hops):
+    tails = arcs.select("u").distinct().count() if epsilon else 0
+    while max_hops is None or hops < max_hops:
+        hops += 1
         # Renamed first: inside a lambda an alias of the same select would win over the column.
         j = front.withColumnRenamed("arr", "at_").join(arcs, F.col("node") == F.col("u")).join(q.select("query", "delta"), "query")
         made = j.select("query", F.col("v").alias("node"), arrival(F.col("tf"), F.col("at_"), T).alias("arr"), (F.col("wgh") + step_eval(F.col("wf"), F.col("at_"), T)).alias("wgh"), F.concat("path", F.array("arc")).alias("path"), "delta")
         made = made.filter("delta IS NULL OR wgh <= delta").groupBy(*key).agg(F.min("path").alias("path"))
         both = labels.withColumn("old", F.lit(0)).union(made.withColumn("old", F.lit(1))).groupBy(*key).agg(F.min_by("path", F.struct("old", "path")).alias("path"), F.min("old").alias("old"))
-        if pruning == "pareto":
-            low = F.min("wgh").over(Window.partitionBy("query", "node").orderBy("arr", "wgh").rowsBetween(Window.unboundedPreceding, -1))
-        else:
-            low = F.min("wgh").over(Window.partitionBy("query", "node", "arr").orderBy("wgh").rowsBetween(Window.unboundedPreceding, -1))
-        labels = settle(both.withColumn("low", low).filter("low IS NULL OR low > wgh").drop("low"), "labels")
+        both = both.withColumn("cost", F.col("wgh").cast("double"))
+        if epsilon:  # tolls compared on the grid of the rounding scheme
+            step = F.greatest(F.lit(1.0), epsilon * F.col("delta") / max(1, tails))
+            both = both.join(q.select("query", "delta"), "query").withColumn("cost", F.coalesce(F.ceil(F.col("wgh") / step).cast("double"), F.col("cost"))).drop("delta")
+        by = ["query", "node"] if pruning == "pareto" else ["query", "node", "arr"]
+        low = F.min("cost").over(Window.partitionBy(*by).orderBy("arr", "cost", "wgh").rowsBetween(Window.unboundedPreceding, -1))
+        labels = settle(both.withColumn("low", low).filter("low IS NULL OR low > cost").drop("low", "cost"), "labels")
         front = labels.filter("old = 1").drop("old")
         if front.isEmpty():
             break
         labels = labels.drop("old")
+        over = labels.groupBy("query").count().filter(F.col("count") > max_labels).select("query")
+        if not over.isEmpty():
+            over = settle(over, "capped")
+            capped = over if capped is None else capped.union(over)
+            labels, front = (settle(x.join(over, "query", "left_anti"), "labels") for x in (labels, front))
     labels = labels.select(*key, "path")
     at = labels.join(q.select("query", F.col("d").alias("node")), ["query", "node"])
     best = at.groupBy("query").agg(F.min_by(F.struct("arr", "wgh", "path"), F.struct("arr", "wgh", "path")).alias("v"))
     count = labels.groupBy("query").agg(F.count("*").alias("labels"))
-    return best.join(count, "query").select("query", "v.*", F.lit("ok").alias("status"), "labels")
+    out = best.join(count, "query").select("query", "v.*", F.lit("ok").alias("status"), "labels")
+    if capped is not None:
+        out = out.union(capped.distinct().select("query", F.lit(None).cast("double"), F.lit(None).cast("bigint"), F.lit(None).cast("array<bigint>"), F.lit("capped"), F.lit(max_labels).cast("bigint")))
+    return out
 
 
 def frozen(graph: TDGraph, at: str | float) -> TDGraph:

@@ -11,6 +11,8 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
+from functools import reduce
+from itertools import count
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
@@ -67,36 +69,46 @@ def _pick(graph: TDGraph, engine: str) -> str:
     return engine if engine != "auto" else ("local" if fits_worker(graph) else "frames")
 
 
-def relax(graph: TDGraph, tasks: DataFrame, start: str, end: str, step: Callable[[DataFrame], DataFrame], order: Callable[[str], Column], max_rounds: int, stats: SearchStats | None = None, within: DataFrame | None = None) -> DataFrame:
-    """Label-correcting rounds over frames: frontier ⋈ arcs, best label per (task, node), only changed labels go on."""
+#: Rounds after which the generations of labels are merged into one table.
+GENERATIONS = 8
+
+
+def relax(graph: TDGraph, tasks: DataFrame, start: str, end: str, step: Callable[[DataFrame], DataFrame], order: Callable[[str], Column], max_rounds: int | None = None, stats: SearchStats | None = None, within: DataFrame | None = None) -> DataFrame:
+    """Label-correcting rounds over frames: frontier ⋈ arcs, best label per (task, node), only changed labels go on.
+
+    Runs until no label changes; `max_rounds` asks for the best labels of so many
+    arcs instead, and `stats` then tells whether that cut the search.  A round
+    writes its changed labels alone; older ones stay where they are.
+    """
     stats = stats if stats is not None else SearchStats()
     began = time.time()
-    labels = frontier = settle(tasks, "labels")
-    arcs = graph.arcs
-    for _ in range(max_rounds):
+    frontier = settle(tasks, "labels")
+    kept, arcs = [frontier], graph.arcs
+    cols = [c for c in frontier.columns if c not in ("task", "node")]
+    pack = F.struct(*[F.col(c) for c in cols])
+    best = lambda rows: rows.groupBy("task", "node").agg(F.min_by(pack, order("")).alias("l"))
+    while max_rounds is None or stats.rounds < max_rounds:
         made = step(frontier.join(arcs, frontier["node"] == arcs[start]).drop("node").withColumnRenamed(end, "node"))
         if within is not None:
             made = made.join(within, ["task", "node"], "left_semi")
-        cols = [c for c in labels.columns if c not in ("task", "node")]
-        pack = lambda p="": F.struct(*[F.col(f"{p}{c}") for c in cols])
-        best = made.groupBy("task", "node").agg(F.min_by(pack(), order("")).alias("new"))
-        old = labels.select("task", "node", pack().alias("old"))
-        both = settle(old.join(best, ["task", "node"], "full"), "labels")
-        wins = F.col("new").isNotNull() & (F.col("old").isNull() | (order("new.") < order("old.")))
-        frontier = both.filter(wins).select("task", "node", "new.*")
-        labels = both.select("task", "node", F.when(wins, F.col("new")).otherwise(F.col("old")).alias("l")).select("task", "node", "l.*")
+        new, old = best(made), best(reduce(DataFrame.union, kept))
+        both = new.join(old.withColumnRenamed("l", "old"), ["task", "node"], "left")
+        frontier = settle(both.filter(F.col("old").isNull() | (order("l.") < order("old."))).select("task", "node", "l.*"), "labels")
         n = frontier.count()
         stats.rounds += 1
         stats.labels.append(n)
         if not n:
             break
+        kept.append(frontier.select(*kept[0].columns))
+        if len(kept) > GENERATIONS:
+            kept = [settle(best(reduce(DataFrame.union, kept)).select("task", "node", "l.*"), "labels")]
     else:
         stats.status = "round cap"
     stats.seconds += time.time() - began
-    return labels
+    return best(reduce(DataFrame.union, kept)).select("task", "node", "l.*")
 
 
-def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int = 1_000, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
+def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
     """(task, node, arr, wgh, path) of the earliest arrivals from tasks(task, node, t[, goal]).
 
     Order of labels: arrival, then toll, then path.  With `goals` only the row of
@@ -131,7 +143,7 @@ def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_
     return out
 
 
-def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int = 1_000, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
+def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
     """(task, node, dep, path) of the latest departures that reach tasks(task, node, t[, goal]) at t."""
     T = graph.period
     if _pick(graph, engine) == "local":
@@ -160,7 +172,7 @@ def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_roun
     return out
 
 
-def static_shortest(graph: TDGraph, tasks: DataFrame, cost: str = "hi_time", max_rounds: int = 1_000, engine: str = "auto") -> DataFrame:
+def static_shortest(graph: TDGraph, tasks: DataFrame, cost: str = "hi_time", max_rounds: int | None = None, engine: str = "auto") -> DataFrame:
     """(task, node, cost, path) on one number per arc: hi_time, lo_time, hops or min_toll."""
     price = {"hi_time": hi_time(F.col("tf")), "lo_time": lo_time(F.col("tf")), "hops": F.lit(1.0), "min_toll": F.array_min(F.transform("wf", lambda p: p["w"])).cast("double")}[cost]
     if _pick(graph, engine) == "local":
@@ -180,11 +192,13 @@ def static_shortest(graph: TDGraph, tasks: DataFrame, cost: str = "hi_time", max
     return relax(priced, begin, "u", "v", step, lambda p: F.struct(F.col(f"{p}cost"), F.col(f"{p}path")), max_rounds)
 
 
-def nodes_at_hops(graph: TDGraph, tasks: DataFrame, max_hops: int) -> DataFrame:
-    """(task, node, hops): fewest arcs from each task's node, up to max_hops; breadth-first over frames."""
+def nodes_at_hops(graph: TDGraph, tasks: DataFrame, max_hops: int | None = None) -> DataFrame:
+    """(task, node, hops): fewest arcs from each task's node, up to max_hops if given; breadth-first over frames."""
     arcs = graph.arcs.select("u", "v").distinct()
     seen = frontier = settle(tasks.select("task", "node", F.lit(0).alias("hops")), "hops")
-    for h in range(1, max_hops + 1):
+    for h in count(1):
+        if max_hops is not None and h > max_hops:
+            break
         near = frontier.join(arcs, frontier["node"] == arcs["u"]).select("task", F.col("v").alias("node")).distinct()
         frontier = settle(near.join(seen, ["task", "node"], "left_anti").withColumn("hops", F.lit(h)), "hops")
         if frontier.isEmpty():
@@ -193,7 +207,7 @@ def nodes_at_hops(graph: TDGraph, tasks: DataFrame, max_hops: int) -> DataFrame:
     return seen
 
 
-def reachable(graph: TDGraph, queries: DataFrame, max_hops: int = 1_000) -> DataFrame:
+def reachable(graph: TDGraph, queries: DataFrame, max_hops: int | None = None) -> DataFrame:
     """Queries whose destination can be reached at all."""
     far = nodes_at_hops(graph, queries.select(F.col("query").alias("task"), F.col("s").alias("node")), max_hops)
     return queries.join(far.select(F.col("task").alias("query"), F.col("node").alias("d")), ["query", "d"], "left_semi").select(*queries.columns)
@@ -244,31 +258,46 @@ def shortest_duration(graph: TDGraph, queries: DataFrame) -> DataFrame:
     return c.union(got).groupBy("query").agg(F.min_by(F.struct(F.col("t").alias("dep"), (F.col("arr") - F.col("t")).alias("duration")), F.struct(F.col("arr") - F.col("t"), "t")).alias("v")).select("query", "v.*")
 
 
-def edge_betweenness(graph: TDGraph, sources: DataFrame, cost: str = "hops") -> DataFrame:
-    """(arc, score): share of shortest paths from the given sources(node) through each arc, one canonical path per pair."""
-    tasks = sources.select(F.col("node").alias("task"), "node")
-    trees = static_shortest(graph, tasks, cost)
-    return trees.select(F.explode("path").alias("arc")).groupBy("arc").agg(F.count("*").alias("score"))
+def edge_betweenness(graph: TDGraph, sources: DataFrame, cost: str = "hops", digits: int = 6) -> DataFrame:
+    """(arc, score): over all nodes that the sources(node) reach, the share of their shortest paths that use each arc.
 
+    Distances first, then two passes over the arcs that lie on shortest paths, in
+    order of distance: how many paths reach a node, and how much of the demand
+    behind a node each of its arcs carries.  Costs that agree to `digits` decimal
+    places are equal; arcs of no cost are not counted on.
+    """
+    from ..functions.pwl import hi_time, lo_time
 
-def arrival_profile(graph: TDGraph, queries: DataFrame, max_hops: int = 12) -> DataFrame:
+    price = {"hi_time": hi_time(F.col("tf")), "lo_time": lo_time(F.col("tf")), "hops": F.lit(1.0), "min_toll": F.array_min(F.transform("wf", lambda p: p["w"])).cast("double")}[cost]
+    far = settle(static_shortest(graph, sources.select(F.col("node").alias("task"), "node"), cost).select("task", "node", F.round("cost", digits).alias("cost")), "distances")
+    arcs = graph.arcs.select("arc", "u", "v", price.alias("price")).filter("price > 0")
+    on = arcs.join(far.select("task", F.col("node").alias("u"), F.col("cost").alias("cu")), "u").join(far.select("task", F.col("node").alias("v"), F.col("cost").alias("cv")), ["task", "v"])
+    on = on.filter(F.round(F.col("cu") + F.col("price"), digits) == F.col("cv")).select("task", "arc", "u", "v", "cu", "cv")
+
+    def one(f: pd.DataFrame) -> pd.DataFrame:
+        rows = f.sort_values(["cv", "arc"], kind="stable")
+        ways, into = {int(f["task"].iloc[0]): 1.0}, {}
+        for arc, u, v in zip(rows["arc"], rows["u"], rows["v"]):
+            ways[v] = ways.get(v, 0.0) + ways[u]
+            into.setdefault(v, []).append((arc, u))
+        behind, out = dict.fromkeys(into, 1.0), []
+        for v in reversed(list(into)):  # farthest first
+            for arc, u in into[v]:
+                part = behind[v] * ways[u] / ways[v]
+                behind[u] = behind.get(u, 0.0) + part
+                out.append((arc, part))
+        return pd.DataFrame(out, columns=["arc", "score"])
+
+    return on.groupBy("task").applyInPandas(one, "arc bigint, score double").groupBy("arc").agg(F.sum("score").alias("score"))
+
+
+def arrival_profile(graph: TDGraph, queries: DataFrame, max_hops: int = 12, engine: str = "auto") -> DataFrame:
     """(query, node, lo, hi, arr_lo, arr_hi): earliest arrival functions of all nodes, tolls ignored (function-valued search)."""
-    get = shipped(graph)
-
-    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        g = get()
-        for f in frames:
-            rows = []
-            for r in f.itertuples(index=False):
-                best, status, made = g.label_functions(r.s, r.t1, r.t2, None, max_hops, "time_only")
-                if status != "ok":
-                    raise RuntimeError(f"query {r.query}: {status} at {made} labels, which is not the optimum")
-                rows += [(r.query, x, k, *p) for x, ls in best.items() for k, (_, ps) in enumerate(ls) for p in ps]
-            yield pd.DataFrame(rows, columns=["query", "node", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"])
-
-    raw = spread(queries, "query").mapInPandas(run, "query bigint, node bigint, grp bigint, lo double, hi double, arr_lo double, arr_hi double, wgh bigint")
     from ..functions.frames import lower_envelope
+    from .exact import exact_labels
 
+    free = queries.select("query", "s", "d", "t1", "t2", F.lit(None).cast("bigint").alias("delta"))
+    raw = exact_labels(graph, free, max_hops, "time_only", everywhere=True, whole=True, engine=engine).drop("status")
     keyed = raw.withColumn("key", F.concat_ws(":", "query", "node"))
     env = lower_envelope(keyed.select("key", "grp", "lo", "hi", "arr_lo", "arr_hi", "wgh"), "key")
     return env.select(F.split("key", ":")[0].cast("bigint").alias("query"), F.split("key", ":")[1].cast("bigint").alias("node"), "lo", "hi", "arr_lo", "arr_hi")

@@ -63,6 +63,29 @@ def random_time(arcs: DataFrame, k: int = 15, cap: int = 60, period: int = 2000,
     return arcs.join(fixed, "arc")
 
 
+def chained_points(arcs: DataFrame, k: int = 15, cap: int = 60, period: int = 2000, seed: int = 2) -> DataFrame:
+    """(arc, seq, t, f): k random sub-intervals; the first value is uniform up to `cap`, every other one uniform from its
+    predecessor less the time between them (0 at least) up to `cap`, so that no later departure overtakes inside the period."""
+    slot = period // k
+    t = lambda j: F.when(j == 0, 0).otherwise(j * slot + F.pmod(hashed(F.col("arc"), j, 3, seed), F.lit(slot // 2))).cast("bigint")
+
+    def after(have: Column, j: Column) -> Column:
+        last = F.element_at(have, -1)
+        low = F.greatest(F.lit(0).cast("bigint"), last["f"] - (t(j) - last["t"]))
+        return F.concat(have, F.array(F.struct(t(j).alias("t"), (low + F.pmod(hashed(F.col("arc"), j, 4, seed), F.lit(cap + 1) - low)).alias("f"))))
+
+    zero = F.lit(0).cast("bigint")
+    first = F.array(F.struct(zero.alias("t"), F.pmod(hashed(F.col("arc"), 0, 4, seed), F.lit(cap + 1)).cast("bigint").alias("f")))
+    made = arcs.select("arc", F.aggregate(F.expr(f"sequence(1L, {k - 1}L)") if k > 1 else F.expr("CAST(array() AS array<bigint>)"), first, after).alias("p"))
+    return made.select("arc", F.posexplode("p").alias("seq", "p")).select("arc", "seq", F.col("p.t").cast("double").alias("t"), F.col("p.f").cast("double").alias("f"))
+
+
+def chained_time(arcs: DataFrame, k: int = 15, cap: int = 60, period: int = 2000, seed: int = 2) -> DataFrame:
+    """Add tf: chained values, closed on the first and raised where the wrap would let a later departure overtake."""
+    fixed = nest_points(fifo_repair(chained_points(arcs, k, cap, period, seed).select("arc", "t", "f"), period), period)
+    return arcs.join(fixed, "arc")
+
+
 def edge_case_time(arcs: DataFrame, period: int = 64) -> DataFrame:
     """Add tf by arc number: slope -1, zero time, constant, a single bump."""
     mk = lambda pts: F.array(*[F.struct(F.lit(float(t)).alias("t"), F.lit(float(f)).alias("f")) for t, f in pts])

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.frames import fifo_repair, nest_points
 from ..functions.pwl import constant_tf, constant_wf
 from ..model import TDGraph
-from .generate import dyadic_time, hashed, random_time, random_toll
+from .generate import chained_time, dyadic_time, hashed, random_time, random_toll
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -45,11 +45,12 @@ def grid_arcs(spark: SparkSession, sf_dir: str, side: int | None = None, copies:
 
 
 def with_functions(arcs: DataFrame, bumps: int = 4, steps: int = 4, profile: str = "dyadic", seed: int = 1) -> TDGraph:
-    """Generated functions for arcs(arc, u, v, base): "dyadic" (period 2,048) or "random" (period 2,000)."""
+    """Generated functions for arcs(arc, u, v, base): "dyadic" (period 2,048), "random" or "chained" (period 2,000)."""
     if profile == "dyadic":
         full, period = random_toll(dyadic_time(arcs, bumps, 2048, seed), steps, 20, 2048, seed + 4), 2048
     else:
-        full, period = random_toll(random_time(arcs, bumps, 60, 2000, seed), steps, 20, 2000, seed + 4), 2000
+        make = chained_time if profile == "chained" else random_time
+        full, period = random_toll(make(arcs, bumps, 60, 2000, seed), steps, 20, 2000, seed + 4), 2000
     return TDGraph(full.select("arc", "u", "v", "tf", "wf"), float(period))
 
 
@@ -108,12 +109,12 @@ def trip_graph(spark: SparkSession, sf_dir: str, places: int = 20, cap: int = 24
 
 
 def trade_arcs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(arc, u, v, month, quarter, qty, tax): supplier nation to customer nation, thinned by a fixed rule."""
+    """(arc, u, v, month, quarter, qty, tax): supplier nation to customer nation, where they differ."""
     li = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_suppkey", "l_quantity", "l_tax", "l_extendedprice", "l_shipdate")
     o = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey")
     c = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("o_custkey"), F.col("c_nationkey").cast("bigint").alias("v"))
     s = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), F.col("s_nationkey").cast("bigint").alias("u"))
-    j = li.join(o, "l_orderkey").join(c, "o_custkey").join(s, "l_suppkey").filter(F.pmod(F.col("v") - F.col("u"), F.lit(25)).isin(1, 2, 3, 5))
+    j = li.join(o, "l_orderkey").join(c, "o_custkey").join(s, "l_suppkey").filter("u <> v")
     return j.select((F.col("u") * 25 + F.col("v")).alias("arc"), "u", "v", (F.month("l_shipdate") - 1).alias("month"), F.col("l_quantity").cast("bigint").alias("qty"), F.floor(F.col("l_tax") * 100 + 0.5).cast("bigint").alias("tax"))
 
 
