@@ -108,9 +108,10 @@ _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 
 
-def words_of(body: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(64-bit hash, first byte, end) of every word of a text, ASCII letters lower-cased; no object per word is made."""
-    raw = _LOWER[np.frombuffer(body, np.uint8)]
+def words_of(body: bytes, lower: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(64-bit hash, first byte, end) of every word of a text, ASCII letters lower-cased or as they are; no object per word is made."""
+    raw = np.frombuffer(body, np.uint8)
+    raw = _LOWER[raw] if lower else raw
     edge = np.flatnonzero(np.diff(_SPACE[raw], prepend=True, append=True))
     start, end = edge[::2], edge[1::2]
     size = end - start

@@ -18,7 +18,6 @@ columns are ignored.
 from __future__ import annotations
 
 import os
-import re
 import struct
 import uuid
 from collections.abc import Iterator
@@ -31,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, by_bytes, crc_ids, fresh_path, read_table, text_bytes
+from .common import U64, by_bytes, crc_ids, fresh_path, read_table, text_bytes, words_of
 from .packing import vocabulary_path
 
 END_ID = 2
@@ -40,10 +39,6 @@ MAGIC = b"S8BTOK02"
 #: Fixed values of the format: (ids, bits) of selectors 0 to 15; width 0 stands for a run of zeros.
 SELECTORS = ((240, 0), (120, 0), (60, 1), (30, 2), (20, 3), (15, 4), (12, 5), (10, 6), (8, 7), (7, 8), (6, 10), (5, 12), (4, 15), (3, 20), (2, 30), (1, 60))
 ESCAPE = (1 << 60) - 1
-#: Control characters that str.split takes for white space and the tokenizer does not, and the separator.
-ODD_SPACE = re.compile("[\x02\x1c-\x1f]")
-#: Stands between words that are tokenized together; texts that hold it are encoded whole.
-BETWEEN = " \x02 "
 
 
 def encode_block(ids: np.ndarray) -> bytes:
@@ -107,18 +102,18 @@ def decode_block(code: bytes | memoryview) -> np.ndarray:
 
 
 class WordIds:
-    """ids of whole texts by way of their white-space words; words met once go when the memory is full."""
+    """ids of whole texts by way of their words, the runs between ASCII white space; words met once go when the memory is full.
 
-    #: New words are tokenized this many at a time, as one text.
-    CHUNK = 500
+    Words are known by a 64-bit hash of their bytes, so that no object per word
+    is made; `bound` of them collide with a probability below 1e-7.
+    """
 
     def __init__(self, path: str, bound: int = 800_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.bound = Tokenizer.from_file(path), bound
-        (self.between,) = self.tokenizer.encode(BETWEEN, add_special_tokens=False).ids
-        self.row: dict[str, int] = {}
+        self.known, self.row = np.zeros(0, U64), np.zeros(0, np.int64)  # hashes in order, and where each word's ids are
         self.ids, self.start, self.size, self.uses = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     def _gather(self, index: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -128,40 +123,47 @@ class WordIds:
         return self.ids[np.repeat(self.start[index] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)], ends
 
     def _forget(self) -> None:
-        keep = np.flatnonzero(self.uses > 1) if (self.uses > 1).sum() < self.bound // 2 else np.zeros(0, np.int64)
-        words = list(self.row)
-        self.row = {words[k]: j for j, k in enumerate(keep.tolist())}
+        keep = self.uses > 1
+        keep = np.flatnonzero(keep) if keep.sum() < self.bound // 2 else np.zeros(0, np.int64)
+        place = np.full(len(self.uses), -1)
+        place[keep] = np.arange(len(keep))
+        stay = place[self.row] >= 0
+        self.known, self.row = self.known[stay], place[self.row[stay]]
         self.ids, ends = self._gather(keep)
         self.size = self.size[keep]
         self.start, self.uses = ends - self.size, np.zeros(len(keep), np.int64)
 
-    def _learn(self, fresh: list[str]) -> None:
-        ids, sizes = [], []
-        for lo in range(0, len(fresh), self.CHUNK):
-            part = fresh[lo : lo + self.CHUNK]
-            got = np.array(self.tokenizer.encode(BETWEEN.join(part), add_special_tokens=False).ids, np.uint32)
-            gaps = np.flatnonzero(got == self.between)
-            sizes.append(np.diff(np.concatenate([[-1], gaps, [len(got)]])) - 1)
-            ids.append(np.delete(got, gaps))
-        size = np.concatenate(sizes)
+    def _learn(self, fresh: list[str], hashes: np.ndarray) -> None:
+        found = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
+        size = np.fromiter(map(len, found), np.int64, len(found))
+        self.known, self.row = np.concatenate([self.known, hashes]), np.concatenate([self.row, len(self.size) + np.arange(len(fresh))])
+        order = np.argsort(self.known, kind="stable")
+        self.known, self.row = self.known[order], self.row[order]
         self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
-        self.size, self.ids = np.concatenate([self.size, size]), np.concatenate([self.ids, *ids])
-        self.uses = np.concatenate([self.uses, np.zeros(len(fresh), np.int64)])
-        self.row.update(zip(fresh, range(len(self.row), len(self.row) + len(fresh))))
+        self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(found), np.uint32, int(size.sum()))])
+        self.size, self.uses = np.concatenate([self.size, size]), np.concatenate([self.uses, np.zeros(len(fresh), np.int64)])
 
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
+    def _missing(self, hashes: np.ndarray) -> np.ndarray:
+        if not len(self.known):
+            return np.arange(len(hashes))
+        return np.flatnonzero(self.known[np.minimum(np.searchsorted(self.known, hashes), len(self.known) - 1)] != hashes)
+
+    def encode(self, bodies: list[bytes]) -> list[np.ndarray]:
         """One array of ids per text; equal to encoding the whole text, as no token crosses white space."""
-        if len(self.row) > self.bound:
+        if len(self.known) > self.bound:
             self._forget()
-        odd = {i for i, t in enumerate(texts) if ODD_SPACE.search(t)}
-        docs = [[] if i in odd else t.split() for i, t in enumerate(texts)]
-        if fresh := list(set().union(*docs) - self.row.keys()):
-            self._learn(fresh)
-        index = np.fromiter(map(self.row.__getitem__, chain.from_iterable(docs)), np.int64, sum(map(len, docs)))
+        whole = b"\n".join(bodies)
+        hashes, start, end = words_of(whole, lower=False)
+        names, first, inverse = np.unique(hashes, return_index=True, return_inverse=True)
+        if len(fresh := self._missing(names)):
+            at = zip(start[first[fresh]].tolist(), end[first[fresh]].tolist())
+            self._learn([whole[a:b].decode("utf-8", "replace") for a, b in at], names[fresh])
+        index = self.row[np.searchsorted(self.known, names)][inverse]
         self.uses += np.bincount(index, minlength=len(self.uses))
         flat, ends = self._gather(index)
-        cuts = np.concatenate([[0], ends])[np.cumsum([0, *map(len, docs)])]
-        return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, np.uint32) if i in odd else flat[cuts[i] : cuts[i + 1]] for i, t in enumerate(texts)]
+        begins = np.cumsum([0, *(len(b) + 1 for b in bodies)])  # where each text starts
+        cuts = np.concatenate([[0], ends])[np.searchsorted(start, begins)]
+        return [flat[a:b] for a, b in zip(cuts, cuts[1:])]
 
 
 @lru_cache(maxsize=1)
@@ -202,7 +204,7 @@ def _writer(folder: str, path: str, end_id: int):
                 sink = store.open_output_stream(temporary)
                 at = sink.write(MAGIC)
             docs += batch.column("doc_id").to_pylist()
-            for ids in words.encode([b.decode("utf-8", "replace") for b in batch.column("body").to_pylist()]):
+            for ids in words.encode(batch.column("body").to_pylist()):
                 held += [ids, np.array([end_id], np.uint32)]
                 sizes.append(len(ids) + 1)
                 waiting += len(ids) + 1
