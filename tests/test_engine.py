@@ -1,6 +1,11 @@
 """Worked examples, invariants and engine equality of the routing methods."""
 
+import os
 import random
+import shutil
+import subprocess
+import sys
+from pathlib import Path
 
 import pytest
 from pyspark.sql import functions as F
@@ -15,7 +20,7 @@ from tollpath.operators.kernel import LocalGraph, value_at
 from tollpath.operators.measures import approx_ratio, count_points, explain_cost, sample_times, scaling_report, timed, uncovered
 from tollpath.operators.point import frozen, point_csp, point_csp_budgets, point_csp_lagrange
 from tollpath.operators.retrieve import best_departure, retrieve_path
-from tollpath.operators.timepar import arrival_function_time
+from tollpath.operators.timepar import arrival_function_time, sliced_functions
 from tollpath.plans import registry as reg
 from tollpath.plans.workload import literal_queries, pick_queries
 from tollpath.sources import generate as gen
@@ -198,17 +203,79 @@ def test_time_form(spark, corner, corner_q):
     t = sample_times(q, 20, even=True)
     at = lambda f: {r["t"]: r["arr"] for r in fx.evaluate(f, t).collect()}
     seq = at(arrival_function(corner, q))
-    assert at(arrival_function_time(corner, q, 12)) == seq
-    plain = at(arrival_function_time(corner, q, 12, revalidate=False))
+    assert at(arrival_function_time(corner, q, 12, halo="full")) == seq
+    plain = at(arrival_function_time(corner, q, 12, halo="full", revalidate=False))
     assert all(plain[k] <= seq[k] for k in seq)  # slices keep at least what survives them all
-    assert arrival_function_time(corner, q, 12, halo=1).count() >= 0
+    near = at(arrival_function_time(corner, q, 12, halo=1))
+    assert near and all(near[k] >= seq[k] - 1e-9 for k in near)  # routes that leave a worker's window are missing
+
+
+def test_slices_hold_their_window_only(spark, corner):
+    cut = sliced_functions(corner, 8, 0)
+    whole = {r["arc"]: (r["tf"], r["wf"]) for r in corner.arcs.collect()}
+    assert cut.count() == 8 * len(whole)
+    for r in cut.collect():
+        tf, wf = whole[r["arc"]]
+        lo, hi = r["slice"] * 256, r["slice"] * 256 + 256
+        assert [p["t"] for p in r["tf"]] == sorted({p["t"] for a, b in zip(tf, tf[1:]) if a["t"] < hi and b["t"] > lo for p in (a, b)})
+        ends = [*(p["t"] for p in wf[1:]), 2048]
+        assert [p["t"] for p in r["wf"]] == [p["t"] for p, e in zip(wf, ends) if p["t"] < hi and e > lo]
+
+
+def test_degenerate_intervals(spark, tiny):
+    q = literal_queries(spark, [(1, 0, 3, 8, 8, 7), (2, 0, 0, 3, 9, 0), (3, 0, 0, 3, 9, -1), (4, 3, 0, 5, 5, None)])
+    rows = {r["query"]: (r["lo"], r["hi"], r["arr_lo"], r["arr_hi"], r["wgh"]) for r in arrival_function(tiny, q).collect()}
+    assert rows == {1: (8.0, 8.0, 24.0, 24.0, 6), 2: (3.0, 9.0, 3.0, 9.0, 0)}
+
+
+def test_graphs_too_large_for_a_worker(spark, tiny, monkeypatch):
+    """All three forms' last stages and both baselines answer the same on frames."""
+    q = reg.tiny_queries(spark).filter("query = 7")
+    t = reg.tiny_times(spark).filter("query = 7")
+    at = lambda f: [r["arr"] for r in fx.evaluate(f, t).orderBy("t").collect()]
+    want, label = at(arrival_function(tiny, q, corridor=False)), at(exact_arrival_function(tiny, q, 5))
+    monkeypatch.setattr(search, "LOCAL_ARCS", 0)
+    assert not search.fits_worker(tiny)
+    assert at(arrival_function(tiny, q, corridor=False)) == want
+    assert at(exact_arrival_function(tiny, q, 5)) == label == list(reg.TINY_7)
+
+
+def test_betweenness_shares_equal_paths(spark):
+    """Two equal routes from 0 to 3 halve the demand; the arc behind them carries its own end and both."""
+    g = gr.literal_graph(spark, [(0, 1, 1, 0), (0, 2, 1, 0), (1, 3, 1, 0), (2, 3, 1, 0), (3, 4, 1, 0)], 64)
+    got = {r["arc"]: r["score"] for r in search.edge_betweenness(g, spark.createDataFrame([(0,)], "node bigint"), "hi_time").collect()}
+    assert got == {0: 2.0, 1: 2.0, 2: 1.0, 3: 1.0, 4: 1.0}
+
+
+def test_caps_are_told(spark, tiny):
+    stats = search.SearchStats()
+    search.earliest_arrival(tiny, reg.tasks(spark, ((1, 0, 0.0),)), engine="frames", max_rounds=1, stats=stats).count()
+    assert stats.status == "round cap"
+    q = literal_queries(spark, [(1, 0, 3, 0, 0, 7)])
+    assert {r["status"] for r in point_csp(tiny, q, "same_arrival", engine="frames", max_labels=1).collect()} == {"capped"}
+    assert point_csp(tiny, q, engine="frames", epsilon=0.1).first()["arr"] >= 16
+
+
+def test_a_large_coarse_graph_is_coarsened_again(spark, corner, monkeypatch):
+    monkeypatch.setattr(fragpar, "COARSE", 12)
+    f = fragpar.fragment(corner, 2, "lpa")
+    assert f.count() == 25 and f.select("id").distinct().count() == 25
+    monkeypatch.setattr(fragpar, "COARSE", 0)
+    with pytest.raises(ValueError, match="coarsened"):
+        fragpar.fragment(corner, 2, "lpa")
+
+
+def test_fragment_tasks_are_bounded(spark, corner, monkeypatch):
+    frags = fragpar.fragment(corner, 2, "range")
+    whole = {tuple(r)[:5] for r in fragpar.fragment_distances(corner, frags).collect()}
+    monkeypatch.setattr(fragpar, "PART_ROWS", 20)
+    assert {tuple(r)[:5] for r in fragpar.fragment_distances(corner, frags).collect()} == whole
 
 
 def dist(spark, g, frags, x, y, mode):
     idx = fragpar.build_index(g, spark.createDataFrame(frags, "id bigint, frag int"), spark.createDataFrame([(x,), (y,)], "id bigint"))
     ends = spark.createDataFrame([(1, x, y)], "query bigint, x bigint, y bigint")
-    o = fragpar.overlay_graph(idx, ends, mode)
-    return fragpar.overlay_distance(o, ends).first()["hi"], o
+    return fragpar.overlay_distance(idx, ends, mode).first()["hi"], fragpar.overlay_graph(idx, x, y, mode)
 
 
 def test_overlays(spark):
@@ -226,7 +293,8 @@ def test_bounds_bracket_and_partitions_balance(spark, corner, corner_q):
         f = fragpar.fragment(corner, 4, method)
         assert f.count() == 25 and f.select("id").distinct().count() == 25
         stats = fragpar.fragment_stats(corner, f).collect()
-        assert max(s["balance"] for s in stats) < 2.5
+        if method != "hash":
+            assert max(s["balance"] for s in stats) < 1.6  # 25 nodes cannot be dealt more evenly than to a cluster
     q = corner_q.filter("query = 1")
     idx = fragpar.build_index(corner, fragpar.fragment(corner, 4, "range"), q.select(F.explode(F.array("s", "d")).alias("id")))
     b = fragpar.approx_arrival(corner, q, idx)
@@ -294,10 +362,11 @@ def test_measures(spark, tiny):
     assert spark.range(1).select(milli(F.lit(1.2345)).alias("x")).first()["x"] == 1235
 
 
-def test_text_tools_are_not_needed():
-    import __spark_entry__ as e
-
-    assert set(e.oracle_sql()) <= set(e.queries()) and len(reg.QUERIES) >= 74
+def test_text_tools_are_not_needed(tmp_path):
+    root = Path(reg.__file__).parents[2]
+    shutil.copytree(root, tmp_path / "r", ignore=shutil.ignore_patterns(".git", "llm", "corpus_pipeline.py", "__pycache__"))
+    code = "import __spark_entry__ as e; q = e.queries(); assert len(q) >= 100 and not [k for k in q if k.startswith('op') and k[2].isdigit()] and set(e.oracle_sql()) <= set(q)"
+    assert subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "r", env=os.environ | {"PYTHONPATH": ""}, timeout=120).returncode == 0
 
 
 def test_registered_queries_take_the_whole_lattice(spark, sf_small):
