@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+import tempfile
 import uuid
 from dataclasses import dataclass
 
@@ -53,9 +55,11 @@ class TDGraph:
 
 def work_path(spark: SparkSession, name: str) -> str:
     """A fresh path in the folder that all executors share."""
-    import tempfile
-
-    root = spark.conf.get("spark.checkpoint.dir", None) or _own.setdefault(spark.sparkContext.applicationId, tempfile.mkdtemp(prefix="tollpath-"))
+    root = spark.conf.get("spark.checkpoint.dir", None) or _own.get(spark.sparkContext.applicationId)
+    if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        root = _own[spark.sparkContext.applicationId] = tempfile.mkdtemp(prefix="tollpath-")
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
