@@ -378,6 +378,21 @@ def test_decontamination_finds_changed_and_partial_copies(spark):
     assert {r["doc_id"]: (r["items"], r["reparameterised"]) for r in got.collect()} == {1: ([1], False), 2: ([1], False), 3: ([2], True), 4: ([1], False), 5: ([], False), 6: ([], False)}
 
 
+def test_decontamination_keeps_every_row_whatever_the_blocks(spark):
+    rng = random.Random(8)
+    words = [f"word{i}" for i in range(500)]
+    items = [(k, " ".join(rng.choice(words) for _ in range(40))) for k in range(6)]
+    docs = [(1, items[0][1]), (1, items[0][1]), (2, f"{items[3][1]} and then {items[5][1]}"), (None, items[2][1]), (3, " ".join(rng.choice(words) for _ in range(90))), (4, None)]
+    d, b = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    rows = [sorted((str(r["doc_id"]), r["n_windows"], tuple(sorted(r["items"])), r["contaminated"]) for r in find_contamination(d, b, block_bytes=size).collect()) for size in (1 << 24, 300)]
+    assert rows[0] == rows[1] and len(rows[0]) == 6
+    assert [(r[0], r[2]) for r in rows[0]] == [("1", (0,)), ("1", (0,)), ("2", (3, 5)), ("3", ()), ("4", ()), ("None", (2,))]
+    # Brute force over the words as they stand: a document is hit by the items of which it holds most windows of eight words.
+    grams = lambda t: {tuple(t.split()[k : k + 8]) for k in range(len(t.split()) - 7)}
+    for (_, text), (_, _, hit, _) in zip(sorted(docs, key=lambda x: (str(x[0]), x[1] or "")), rows[0]):
+        assert hit == tuple(k for k, t in items if text and 2 * len(grams(t) & grams(text)) >= len(grams(t)))
+
+
 def test_decontamination_finds_verbatim_items_without_a_template(spark):
     values = "x 12 kg 13 kg 15 kg 18 kg 21 kg 25 kg 30 kg 36 kg 44 kg"
     names = "says Anna Bert Carl Dora Emil Fritz Gerd Hans Ida Karl Lena"

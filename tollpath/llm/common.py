@@ -6,6 +6,7 @@ so a lost executor costs a re-run of some tasks and nothing else.
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 import zlib
@@ -24,9 +25,11 @@ _own: dict[str, str] = {}
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The shared folder of this session; a temporary one only where none is set."""
+    """The shared folder of this session; a temporary one only where none is set and all runs in one process."""
     root = spark.conf.get("spark.checkpoint.dir", None) or _own.get(spark.sparkContext.applicationId)
     if not root:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = _own[spark.sparkContext.applicationId] = tempfile.mkdtemp(prefix="tollpath-")
     return root.rstrip("/")
 
@@ -167,23 +170,31 @@ def bounded_sample(rows: DataFrame, bound: int, salt: int = 7) -> DataFrame:
     return rows.filter(F.pmod(F.xxhash64(F.col("doc_id"), F.lit(salt)), F.lit(2**31)) < share)
 
 
+def bit_table(hashes: DataFrame, bits: int) -> np.ndarray:
+    """2**bits bits, those of hashes(h) set, gathered as words that are merged before they reach the driver."""
+    words = hashes.selectExpr("shiftright(h, 5) AS w", "shiftleft(1L, CAST(h & 31 AS int)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
+    table = np.zeros(1 << (bits - 5), np.uint32)
+    table[np.asarray(words["w"], np.int64)] = np.asarray(words["b"], np.int64).astype(np.uint32)
+    return table
+
+
+def bits_on(table: np.ndarray, at: np.ndarray) -> np.ndarray:
+    return ((table[at >> 5] >> (at & 31).astype(np.uint32)) & 1).astype(bool)
+
+
 def keep_hashed(rows: DataFrame, wanted: DataFrame, column: str = "doc_id", bits: int = 24, rest: bool = False) -> DataFrame:
     """Rows whose `column` may be among `wanted`: a bit table of fixed size (2**bits bits) spares a shuffle of the rest.
 
     Rows that only share a bit stay in, so an exact join must follow; `rest` gives the rows that do not stay.
     """
     h = F.pmod(F.xxhash64(column), F.lit(1 << bits))
-    words = wanted.select(h.alias("h")).selectExpr("shiftright(h, 5) AS w", "shiftleft(1L, CAST(h & 31 AS int)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
-    table = np.zeros(1 << (bits - 5), np.uint32)
-    table[np.asarray(words["w"], np.int64)] = np.asarray(words["b"], np.int64).astype(np.uint32)
-    shared = rows.sparkSession.sparkContext.broadcast(table)
+    shared = rows.sparkSession.sparkContext.broadcast(bit_table(wanted.select(h.alias("h")), bits))
     names = rows.columns
     spare = spare_name(names, "h_")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at = np.asarray(batch.column(spare), np.int64)
-            on = (shared.value[at >> 5] >> (at & 31).astype(np.uint32)) & 1
-            yield batch.select(names).filter(pa.array(on.astype(bool) != rest))
+            yield batch.select(names).filter(pa.array(bits_on(shared.value, at) != rest))
 
     return rows.withColumn(spare, h).mapInArrow(run, rows.schema)

@@ -231,20 +231,24 @@ class BenchmarkBlock:
         return *best, longest
 
 
-def _scan(shared, cover: float):
+def _scan(shared, cover: float, carry: bool = False):
+    """Hits of one block added to what earlier blocks have found; `carry` hands the text on to the next one."""
+
     def run(batches: Iterator[pa.RecordBatch], canon: Canon | None = None) -> Iterator[pa.RecordBatch]:
         block, canon = shared.value, canon or Canon()
         for batch in by_bytes(batches):
             ids = batch.column("doc_id").to_pylist()
-            rows = [(i, 0, [], False) for i in ids]
+            had = batch.select(["n_windows", "items", "reparameterised"]).to_pylist() if "items" in batch.schema.names else [{}] * len(ids)
+            rows = [(i, h.get("n_windows", 0), h.get("items", []), h.get("reparameterised", False)) for i, h in zip(ids, had)]
             template, slot, doc, word, of = canon.of(canon.learn(batch.column("body").to_pylist()))
             edge, edges = (np.searchsorted(x, np.arange(len(ids) + 1)) for x in (doc, of))
             for k in block.touched(template, slot, doc, word, of):
                 span = slice(edge[k], edge[k + 1])
                 if got := block.matches(template[span], slot[span], word[edges[k] : edges[k + 1]], cover):
-                    rows[k] = (ids[k], sum(m[1] for m in got), [m[0] for m in got], any(not m[2] for m in got))
+                    rows[k] = (ids[k], rows[k][1] + sum(m[1] for m in got), [*rows[k][2], *(m[0] for m in got)], rows[k][3] or any(not m[2] for m in got))
             types = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.bool_()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names=["doc_id", "n_windows", "items", "reparameterised"])
+            out = [pa.array(c, t) for c, t in zip(zip(*rows), types)]
+            yield pa.RecordBatch.from_arrays(out + [batch.column("body")] * carry, names=["doc_id", "n_windows", "items", "reparameterised"] + ["body"] * carry)
 
     return run
 
@@ -261,12 +265,11 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, cover: float = COV
     """doc_id, n_windows, items, reparameterised, contaminated for every document."""
     sc = docs.sparkSession.sparkContext
     schema = "doc_id long, n_windows long, items array<long>, reparameterised boolean"
-    parts = [text_bytes(docs).mapInArrow(_scan(sc.broadcast(b), cover), schema) for b in _blocks(benchmark, block_bytes)]
-    out = parts[0]
-    if len(parts) > 1:
-        for p in parts[1:]:
-            out = out.union(p)
-        out = out.groupBy("doc_id").agg(F.sum("n_windows").alias("n_windows"), F.flatten(F.collect_list("items")).alias("items"), F.max("reparameterised").alias("reparameterised"))
+    blocks = [sc.broadcast(b) for b in _blocks(benchmark, block_bytes)]
+    out = text_bytes(docs)
+    for k, block in enumerate(blocks):  # row by row through all blocks: no shuffle, and repeated rows stay rows
+        carry = k + 1 < len(blocks)
+        out = out.mapInArrow(_scan(block, cover, carry), schema + ", body binary" * carry)
     return out.withColumn("contaminated", F.size("items") > 0)
 
 

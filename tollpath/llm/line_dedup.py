@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import U64, by_bytes, keep_hashed, materialize, mix, read_table, signed, spare_name, text_bytes, words_of
+from .common import U64, bit_table, bits_on, by_bytes, keep_hashed, materialize, mix, read_table, signed, spare_name, text_bytes, words_of
 
 #: Cells of the counting sketch, and the rows it travels in.
 SKETCH = 1 << 22
@@ -43,9 +43,9 @@ RARE = 1024
 #: Text bytes and lines of one numpy step.
 STEP, BLOCK = 1 << 20, 1 << 13
 #: Lines that a task remembers, to post equal ones once.
-MEMORY = 500_000
+MEMORY = 100_000
 #: Rows of one step of the candidate search.
-CHUNK = 1 << 18
+CHUNK = 1 << 16
 WORD = U64((1 << RANK_BITS + HASH_BITS) - 1)
 LINES = "doc_id long, line_no int, d1 long, d2 long, parity binary, n int, keys array<long>, places array<int>"
 #: Parity bits of a line: 128, twice as many above the first of these sizes and four times above the second.
@@ -364,6 +364,24 @@ def _confirm(percent: int):
     return run
 
 
+def posts_under(posted: DataFrame, keys: DataFrame, bits: int = 24) -> DataFrame:
+    """Postings of posted lines whose key may be among keys(key): most lines are passed by before they are unfolded."""
+    shared = posted.sparkSession.sparkContext.broadcast(bit_table(keys.select(F.pmod("key", F.lit(1 << bits)).alias("h")), bits))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column("keys")
+            flat, size = np.asarray(lists.flatten()), np.asarray(pc.list_value_length(lists))
+            at = np.flatnonzero(bits_on(shared.value, flat & ((1 << bits) - 1)))
+            line = np.repeat(np.arange(len(size)), size)[at]
+            place = np.minimum(np.asarray(batch.column("places").flatten())[at], MOST)
+            meta = np.asarray(batch.column("n")).astype(np.int64)[line] * 65536 + place
+            same = [batch.column(c).take(pa.array(line)) for c in ("doc_id", "line_no", "parity")]
+            yield pa.RecordBatch.from_arrays([pa.array(flat[at]), *same, pa.array(meta)], names=["key", "doc_id", "line_no", "parity", "meta"])
+
+    return posted.mapInArrow(run, "key long, doc_id long, line_no int, parity binary, meta long")
+
+
 def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(lines, first line of each class of equal lines with its count, class firsts that an earlier line matches)."""
     sc = docs.sparkSession.sparkContext
@@ -404,7 +422,7 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
         over = again.isEmpty()
         if not over:
             quota, heads = 64 if quota is None else quota * 32, heads if quota is None else heads * 32
-            posts = keep_hashed(every, again, "key").join(again.select("key").distinct(), "key", "left_semi")
+            posts = posts_under(posted, again).join(again.select("key").distinct(), "key", "left_semi")
             rows = met(posts.join(again, ["doc_id", "line_no", "key"], "left").na.fill(False, ["ask"]), quota, heads)
             rest = rest.union(rows.filter("xd <> yd OR xl <> yl").select(*pair))
         rest = materialize(rest.join(linked, line, "left_anti").distinct().join(tried, pair, "left_anti"), "pairs")
