@@ -46,7 +46,7 @@ class IntervalPlan:
 def reach(graph: TDGraph, queries: DataFrame, engine: str = "auto") -> DataFrame:
     """(query, node, ea1, ea2): earliest arrivals when leaving at either end of the interval."""
     tasks = queries.select(F.explode(F.array(F.struct((F.col("query") * 2).alias("task"), F.col("s").alias("node"), F.col("t1").cast("double").alias("t")), F.struct((F.col("query") * 2 + 1).alias("task"), F.col("s").alias("node"), F.col("t2").cast("double").alias("t")))).alias("x")).select("x.*")
-    got = earliest_arrival(graph, tasks, engine=engine)
+    got = earliest_arrival(graph, tasks, engine=engine, paths=False)
     return got.groupBy(F.floor(F.col("task") / 2).cast("bigint").alias("query"), "node").agg(F.min(F.when(F.col("task") % 2 == 0, F.col("arr"))).alias("ea1"), F.min(F.when(F.col("task") % 2 == 1, F.col("arr"))).alias("ea2"))
 
 
@@ -61,7 +61,7 @@ def relevant_breakpoints(graph: TDGraph, queries: DataFrame, kind: str = "time",
     if corridor:
         last = point_csp(graph, queries.select("query", "s", "d", F.col("t2").alias("t1"), "delta"), engine=engine).filter("arr IS NOT NULL").select("query", F.col("arr").alias("td"))
         tasks = queries.join(last, "query").select(F.col("query").alias("task"), F.col("d").alias("node"), F.col("td").alias("t"))
-        bound = latest_start(graph, tasks, engine=engine).select(F.col("task").alias("query"), "node", F.col("dep").alias("ls"))
+        bound = latest_start(graph, tasks, engine=engine, paths=False).select(F.col("task").alias("query"), "node", F.col("dep").alias("ls"))
         known = bound.select("query").distinct().withColumn("has", F.lit(True))
         near = near.join(known, "query", "left").join(bound, ["query", "node"], "left").filter("has IS NULL OR ls >= ea1")
         near = near.withColumn("ea2", F.when(F.col("ls") < F.col("ea2"), F.col("ls")).otherwise(F.col("ea2"))).drop("has", "ls")

@@ -30,6 +30,16 @@ class LocalGraph:
             self.out[u].append(arc)
             self.into[v].append(arc)
 
+    @classmethod
+    def of_arrays(cls, flat: dict, period: float) -> "LocalGraph":
+        """From arrays of arcs, of the points of their functions one after another, and of where each arc's points end."""
+        parts = []
+        for kind, x, y in (("tf", "tft", "tff"), ("wf", "wft", "wfw")):
+            pairs = list(zip(flat[x].tolist(), flat[y].tolist()))
+            ends = flat[f"{kind}_ends"].tolist()
+            parts.append([pairs[lo:hi] for lo, hi in zip([0, *ends[:-1]], ends)])
+        return cls(zip(flat["arc"].tolist(), flat["u"].tolist(), flat["v"].tolist(), *parts), period)
+
     def arrive(self, arc: int, t: float) -> float:
         _, _, ts, fs, *_ = self.arcs[arc]
         x = t % self.period
@@ -106,9 +116,23 @@ class LocalGraph:
         if (x, back) not in self._bounds:
             if len(self._bounds) > 64:
                 self._bounds.clear()
-            self._bounds[x, back] = {n: c for n, (c, _) in self.static(x, lambda a: self.arcs[a][6], back=back).items()}
+            self._bounds[x, back] = self.distances(x, lambda a: self.arcs[a][6], back)
         return self._bounds[x, back]
 
+    def distances(self, x: int, cost, back: bool = False) -> dict:
+        """node -> distance for one number per arc, forwards or to x, without paths."""
+        done: dict[int, float] = {}
+        heap, ends, side = [(0.0, x)], (self.into if back else self.out), (0 if back else 1)
+        while heap:
+            c, n = heapq.heappop(heap)
+            if n not in done:
+                done[n] = c
+                for arc in ends.get(n, ()):
+                    y = self.arcs[arc][side]
+                    if y not in done:
+                        heapq.heappush(heap, (c + cost(arc), y))
+        return done
+
     def static(self, s: int, cost, goals: set | None = None, back: bool = False, inside: set | None = None) -> dict:
         """node -> (distance, path) for one number per arc, forwards or to s."""
         done: dict[int, tuple] = {}
@@ -136,32 +160,36 @@ class LocalGraph:
             t = self.arrive(arc, t)
         return t, w
 
-    def constrained(self, s: int, d: int, t: float, delta: int | None, pruning: str = "pareto", bounds: bool = True, max_labels: int = 1_000_000, epsilon: float = 0.0, max_hops: int | None = None) -> tuple[tuple | None, str, int]:
+    def constrained(self, s: int, d: int, t: float, delta: int | None, pruning: str = "pareto", bounds: bool = True, max_labels: int = 1_000_000, epsilon: float = 0.0, max_hops: int | None = None, priority: str = "arrival") -> tuple[tuple | None, str, int]:
         """((arrival, toll, path) or None, status, labels made) of a budget-constrained point query.
 
         "pareto" drops labels with no earlier arrival and no smaller toll; it is
         exact when tolls are constant in time.  "same_arrival" drops only at
         equal arrivals and is exact.  `bounds` discards what cannot reach d
         within the budget; `epsilon` rounds tolls up to a grid when comparing.
+        `priority` "toll" asks for the least toll first, then the earliest arrival.
         """
+        cheapest = priority == "toll"
         limit = INF if delta is None else delta
         if s == d:
             return (t, 0, ()) if limit >= 0 else None, "ok", 1
-        cheap = {x: c for x, (c, _) in self.static(d, lambda a: min(self.arcs[a][8]), back=True).items()} if bounds and delta is not None else {}
+        cheap = self.distances(d, lambda a: min(self.arcs[a][8]), True) if bounds and delta is not None else {}
         if bounds and delta is not None and cheap.get(s, INF) > limit:
             return None, "ok", 0
         step = max(1.0, epsilon * limit / max(1, len(self.out))) if epsilon and delta is not None else 0.0
         kept: dict[int, list] = defaultdict(list)
-        heap, made = [(t, 0, (), s)], 1
+        heap, made = [(0, t, (), s) if cheapest else (t, 0, (), s)], 1
         while heap:
             a, w, path, x = heapq.heappop(heap)
+            if cheapest:
+                a, w = w, a
             if x == d:
                 return (a, w, path), "ok", made
             mine = kept[x]
             key = -(-w // step) if step else w
             hops = len(path) if max_hops is not None else 0  # a label with fewer hops left is not dominated by one with more used
             if pruning == "pareto":
-                if any(q <= key and h <= hops for _, q, h in mine):
+                if any((b <= a if cheapest else q <= key) and h <= hops for b, q, h in mine):
                     continue
             elif any(b == a and q <= key and h <= hops for b, q, h in mine):
                 continue
@@ -176,7 +204,8 @@ class LocalGraph:
                 made += 1
                 if made > max_labels:
                     return None, "capped", made
-                heapq.heappush(heap, (self.arrive(arc, a), nw, (*path, arc), v))
+                b = self.arrive(arc, a)
+                heapq.heappush(heap, (nw, b, (*path, arc), v) if cheapest else (b, nw, (*path, arc), v))
         return None, "ok", made
 
     def hop_pieces(self, arc: int, lo: float, hi: float) -> list[tuple]:

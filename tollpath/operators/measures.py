@@ -46,6 +46,20 @@ def count_points(function: DataFrame) -> DataFrame:
     return point_kinds(function)
 
 
+def communication(index, ends: DataFrame) -> DataFrame:
+    """(query, to_borders, between_borders): distances that fragments send for ends(query, x, y), from and to the ends and among border nodes.
+
+    The latter are sent once per graph here; a form that asks anew sends them with every query.
+    """
+    border = index.borders.select(F.col("id").alias("b"))
+    d = index.distances.filter("src <> dst").select("src", "dst")
+    out = d.join(border, F.col("dst") == F.col("b")).groupBy(F.col("src").alias("x")).agg(F.count("*").alias("out"))
+    into = d.join(border, F.col("src") == F.col("b")).groupBy(F.col("dst").alias("y")).agg(F.count("*").alias("into"))
+    pairs = d.join(border, F.col("src") == F.col("b")).drop("b").join(border, F.col("dst") == F.col("b")).count()
+    j = ends.join(out, "x", "left").join(into, "y", "left").na.fill(0, ["out", "into"])
+    return j.select("query", (F.col("out") + F.col("into")).alias("to_borders"), F.lit(pairs).cast("bigint").alias("between_borders"))
+
+
 def timed(make: Callable[[], DataFrame]) -> tuple[float, DataFrame]:
     """(seconds, frame): the plan run to the end without keeping its rows."""
     began = time.time()

@@ -15,16 +15,17 @@ from .search import fits_worker, shipped, spread
 ANSWER = "query bigint, arr double, wgh bigint, path array<bigint>, status string, labels bigint"
 
 
-def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bounds: bool = True, max_labels: int = 1_000_000, max_hops: int | None = None, epsilon: float = 0.0, strict_budget: bool = False, engine: str = "auto") -> DataFrame:
+def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bounds: bool = True, max_labels: int = 1_000_000, max_hops: int | None = None, epsilon: float = 0.0, strict_budget: bool = False, engine: str = "auto", priority: str = "arrival") -> DataFrame:
     """(query, arr, wgh, path, status, labels) for queries(query, s, d, t1, delta); no row where no route exists.
 
     pruning="pareto" is exact while tolls do not change in time; "same_arrival"
     is exact always and keeps more labels.  A label cap that was hit shows in
-    `status` (then arr is null).  delta null means no budget.
+    `status` (then arr is null).  delta null means no budget.  priority="toll"
+    asks for the least toll first, then the earliest arrival.
     """
     q = queries.withColumn("delta", F.col("delta") - 1) if strict_budget else queries
     if engine == "frames" or (engine == "auto" and not fits_worker(graph)):
-        return _frames(graph, q, pruning, max_hops, max_labels, epsilon)
+        return _frames(graph, q, pruning, max_hops, max_labels, epsilon, priority)
     get = shipped(graph)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -33,7 +34,7 @@ def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bound
             rows = []
             for r in f.itertuples(index=False):
                 delta = None if pd.isna(r.delta) else int(r.delta)
-                got, status, made = g.constrained(r.s, r.d, r.t1, delta, pruning, bounds, max_labels, epsilon, max_hops)
+                got, status, made = g.constrained(r.s, r.d, r.t1, delta, pruning, bounds, max_labels, epsilon, max_hops, priority)
                 if got is not None or status != "ok":
                     a, w, p = got or (None, None, None)
                     rows.append((r.query, a, w, None if p is None else list(p), status, made))
@@ -42,7 +43,7 @@ def point_csp(graph: TDGraph, queries: DataFrame, pruning: str = "pareto", bound
     return spread(q.select("query", "s", "d", "t1", "delta"), "query").mapInPandas(run, ANSWER)
 
 
-def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int | None, max_labels: int, epsilon: float) -> DataFrame:
+def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int | None, max_labels: int, epsilon: float, priority: str = "arrival") -> DataFrame:
     """The same label search in rounds of joins, for graphs of any size: until no label is new, or for max_hops arcs.
 
     A query that keeps more than max_labels labels stops there and says so.
@@ -78,7 +79,7 @@ def _frames(graph: TDGraph, queries: DataFrame, pruning: str, max_hops: int | No
             labels, front = (settle(x.join(over, "query", "left_anti"), "labels") for x in (labels, front))
     labels = labels.select(*key, "path")
     at = labels.join(q.select("query", F.col("d").alias("node")), ["query", "node"])
-    best = at.groupBy("query").agg(F.min_by(F.struct("arr", "wgh", "path"), F.struct("arr", "wgh", "path")).alias("v"))
+    best = at.groupBy("query").agg(F.min_by(F.struct("arr", "wgh", "path"), F.struct(*(["wgh", "arr"] if priority == "toll" else ["arr", "wgh"]), "path")).alias("v"))
     count = labels.groupBy("query").agg(F.count("*").alias("labels"))
     out = best.join(count, "query").select("query", "v.*", F.lit("ok").alias("status"), "labels")
     if capped is not None:

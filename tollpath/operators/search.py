@@ -14,7 +14,9 @@ from dataclasses import dataclass, field
 from functools import reduce
 from itertools import count
 
+import numpy as np
 import pandas as pd
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -36,22 +38,51 @@ class SearchStats:
 
 
 def fits_worker(graph: TDGraph) -> bool:
-    m, k = graph.size()
+    m, k = _remembered(graph, "size", graph.size)
     return m <= LOCAL_ARCS and k <= LOCAL_POINTS
 
 
+#: What is known of the graphs searched last: their sizes and, if small enough, their copies on the workers.
+_known: dict[int, dict] = {}
+KNOWN = 6
+
+
+def _remembered(graph: TDGraph, what: str, make: Callable):
+    """Made once per graph, which is taken to stay as it was read; the frame is held, so that its identity stays its own."""
+    mine = _known.setdefault(id(graph.arcs), {"frame": graph.arcs})
+    if what not in mine:
+        while len(_known) > KNOWN:
+            old = _known.pop(next(k for k in _known if k != id(graph.arcs)))
+            if "copy" in old:
+                old["copy"][1].unpersist()
+        mine[what] = make()
+    return mine[what]
+
+
+def _flat(graph: TDGraph) -> dict[str, np.ndarray]:
+    """A graph as a few arrays: arcs in order, their points one after another, and where each arc's points end."""
+    lists = [F.col(f"{f}.{x}").alias(f + x) for f, x in (("tf", "t"), ("tf", "f"), ("wf", "t"), ("wf", "w"))]
+    table = graph.arcs.select("arc", "u", "v", *lists).orderBy("arc").toArrow()
+    out = {c: table[c].to_numpy() for c in ("arc", "u", "v")}
+    for c in ("tft", "tff", "wft", "wfw"):
+        column = table[c].combine_chunks()
+        out[c] = column.flatten().to_numpy()
+        out[f"{c[:2]}_ends"] = np.cumsum(pc.list_value_length(column).to_numpy())
+    return out
+
+
 def shipped(graph: TDGraph) -> Callable[[], LocalGraph]:
-    """A graph of checked size on the workers; built once per Python process."""
+    """A graph of checked size on the workers: sent once, built once per Python process."""
     if not fits_worker(graph):
         raise ValueError("the graph is too large for the workers; use the frames engine")
-    rows = [(r["arc"], r["u"], r["v"], [tuple(p) for p in r["tf"]], [tuple(p) for p in r["wf"]]) for r in graph.arcs.select("arc", "u", "v", "tf", "wf").orderBy("arc").collect()]
-    shared = graph.spark.sparkContext.broadcast(rows)
-    period, token = graph.period, time.time_ns()
+    token, shared = _remembered(graph, "copy", lambda: (time.time_ns(), graph.spark.sparkContext.broadcast(_flat(graph))))
+    period = graph.period
 
     def get() -> LocalGraph:
         if token not in _built:
-            _built.clear()
-            _built[token] = LocalGraph(shared.value, period)
+            if len(_built) > 1:
+                _built.clear()
+            _built[token] = LocalGraph.of_arrays(shared.value, period)
         return _built[token]
 
     return get
@@ -108,11 +139,12 @@ def relax(graph: TDGraph, tasks: DataFrame, start: str, end: str, step: Callable
     return best(reduce(DataFrame.union, kept)).select("task", "node", "l.*")
 
 
-def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
+def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None, paths: bool = True) -> DataFrame:
     """(task, node, arr, wgh, path) of the earliest arrivals from tasks(task, node, t[, goal]).
 
     Order of labels: arrival, then toll, then path.  With `goals` only the row of
-    each task's goal is returned.  Unreachable nodes have no row.
+    each task's goal is returned.  Unreachable nodes have no row.  Without `paths`
+    the path may be null.
     """
     T = graph.period
     if _pick(graph, engine) == "local":
@@ -125,7 +157,7 @@ def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_
                 for r in f.itertuples(index=False):
                     got = g.earliest(r.node, r.t, {r.goal} if goals else None)
                     keep = [(r.goal, got[r.goal])] if goals and r.goal in got else ([] if goals else got.items())
-                    rows += [(r.task, x, a, w, list(p)) for x, (a, w, p) in keep]
+                    rows += [(r.task, x, a, w, list(p) if paths else None) for x, (a, w, p) in keep]
                 yield pd.DataFrame(rows, columns=["task", "node", "arr", "wgh", "path"])
 
         return spread(tasks).mapInPandas(run, LABELS)
@@ -143,7 +175,7 @@ def earliest_arrival(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_
     return out
 
 
-def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None) -> DataFrame:
+def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_rounds: int | None = None, engine: str = "auto", stats: SearchStats | None = None, paths: bool = True) -> DataFrame:
     """(task, node, dep, path) of the latest departures that reach tasks(task, node, t[, goal]) at t."""
     T = graph.period
     if _pick(graph, engine) == "local":
@@ -156,7 +188,7 @@ def latest_start(graph: TDGraph, tasks: DataFrame, goals: bool = False, max_roun
                 for r in f.itertuples(index=False):
                     got = g.latest(r.node, r.t, {r.goal} if goals else None)
                     keep = [(r.goal, got[r.goal])] if goals and r.goal in got else ([] if goals else got.items())
-                    rows += [(r.task, x, d, list(p)) for x, (d, p) in keep]
+                    rows += [(r.task, x, d, list(p) if paths else None) for x, (d, p) in keep]
                 yield pd.DataFrame(rows, columns=["task", "node", "dep", "path"])
 
         return spread(tasks).mapInPandas(run, "task bigint, node bigint, dep double, path array<bigint>")

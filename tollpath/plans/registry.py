@@ -19,13 +19,13 @@ from ..model import TDGraph, settle
 from ..operators import fragpar, search
 from ..operators.exact import brute_force, exact_arrival_function, exact_at
 from ..operators.interval import IntervalPlan, arrival_function, candidates, interval_query, opoint_region, path_functions, points_exact, relevant_breakpoints, validate_points, within_budget
-from ..operators.measures import approx_ratio, count_points, explain_cost, sample_times, uncovered
+from ..operators.measures import approx_ratio, communication, count_points, explain_cost, sample_times, uncovered
 from ..operators.point import frozen, point_csp, point_csp_budgets, point_csp_lagrange, static_csp
 from ..operators.retrieve import best_departure, retrieve_path
 from ..operators.timepar import arrival_function_time, sliced_breakpoints, sliced_functions, time_candidates
 from ..sources import generate as gen
 from ..sources import graphs as gr
-from ..streaming.hops import hourly
+from ..streaming.hops import enriched, hourly, matched
 from . import oracle as o
 from . import workload
 from .workload import literal_queries
@@ -442,6 +442,11 @@ def _(spark, sf):
     return point_csp(frozen(lattice(spark, sf), "lo"), corner_queries(spark, sf), "pareto", max_hops=HOPS).select("query", milli(F.col("arr")).alias("arr"), "wgh", F.size("path").alias("hops"), "status")
 
 
+@query("point_csp_toll_first", o.sql([*CQ, *LEAST[:-1], "zt AS (SELECT query, min({'w': wgh, 'a': arr}) AS m FROM (" + " UNION ALL ".join(f"SELECT * FROM z{_i}" for _i in range(HOPS + 1)) + ") JOIN qq USING (query) WHERE node = d GROUP BY query)"], f"SELECT query, {o.milli('m.a')} AS arr, m.w AS wgh FROM zt"))
+def _(spark, sf):
+    return point_csp(frozen(lattice(spark, sf), "lo"), corner_queries(spark, sf), "pareto", max_hops=HOPS, priority="toll").select("query", milli(F.col("arr")).alias("arr"), "wgh")
+
+
 @query("static_csp_baseline", o.sql([*CQ, *LEAST, *o.walk("SELECT zb.query AS key, t1 AS arr, CAST(0 AS BIGINT) AS wgh, m.p AS path FROM zb JOIN qq ON qq.query = zb.query", HOPS, o.T, "sw")], f"SELECT zb.query, {o.milli('m.a')} AS static_arr, {o.milli('x.arr')} AS arr, x.wgh FROM zb JOIN sw{HOPS} x ON x.key = zb.query"))
 def _(spark, sf):
     return static_csp(lattice(spark, sf), corner_queries(spark, sf), "lo", max_hops=HOPS).select("query", milli(F.col("static_arr")).alias("static_arr"), milli(F.col("arr")).alias("arr"), "wgh")
@@ -832,6 +837,11 @@ def _(spark, sf):
     return overlay(spark, sf, "full")
 
 
+@query("fragment_communication", o.sql([*CQ, *INSIDE[len(CORNER) :]], "SELECT query, (SELECT count(*) FROM hi15 h WHERE h.src = qq.s AND h.dst <> h.src AND h.dst IN (SELECT id FROM bd)) + (SELECT count(*) FROM hi15 h WHERE h.dst = qq.d AND h.dst <> h.src AND h.src IN (SELECT id FROM bd)) AS to_borders, (SELECT count(*) FROM hi15 h WHERE h.src <> h.dst AND h.src IN (SELECT id FROM bd) AND h.dst IN (SELECT id FROM bd)) AS between_borders FROM qq"))
+def _(spark, sf):
+    return communication(index(spark, sf), corner_queries(spark, sf).select("query", F.col("s").alias("x"), F.col("d").alias("y")))
+
+
 @query("overlay_lean")
 def _(spark, sf):
     return overlay(spark, sf, "lean")
@@ -991,6 +1001,36 @@ def _(spark, sf):
     return hourly(gr.observations(gr.table(spark, sf, "events"))).select(F.unix_timestamp("hour").alias("hour"), "place", "n", "toll")
 
 
+ZONES = "zn AS (SELECT CAST(n_nationkey AS INT) AS place, n_name AS zone FROM nation)"
+
+
+@query("stream_enriched_replay", f"WITH {TRIP}, {ZONES} SELECT event_id, zone FROM ob LEFT JOIN zn USING (place)")
+def _(spark, sf):
+    zones = gr.table(spark, sf, "nation").select(F.col("n_nationkey").cast("int").alias("place"), F.col("n_name").alias("zone"))
+    return enriched(gr.observations(gr.table(spark, sf, "events")), zones).select("event_id", "zone")
+
+
+@query("stream_matched_replay", "SELECT a.user_id AS who, a.event_id AS dep_id, b.event_id AS arr_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOURS")
+def _(spark, sf):
+    ob = gr.observations(gr.table(spark, sf, "events"))
+    return matched(ob, ob).select("who", "dep_id", "arr_id")
+
+
+@query("trip_pivot", f"WITH {TRIP} SELECT place, CAST(sum(CASE WHEN hour(ts) // 6 = 0 THEN toll END) AS BIGINT) AS q0, CAST(sum(CASE WHEN hour(ts) // 6 = 1 THEN toll END) AS BIGINT) AS q1, CAST(sum(CASE WHEN hour(ts) // 6 = 2 THEN toll END) AS BIGINT) AS q2, CAST(sum(CASE WHEN hour(ts) // 6 = 3 THEN toll END) AS BIGINT) AS q3 FROM ob GROUP BY place")
+def _(spark, sf):
+    ob = gr.observations(gr.table(spark, sf, "events")).select(F.col("place").cast("bigint").alias("place"), F.concat(F.lit("q"), F.floor(F.hour("ts") / 6)).alias("q"), "toll")
+    return ob.groupBy("place").pivot("q", ["q0", "q1", "q2", "q3"]).agg(F.sum("toll"))
+
+
+RECURSIVE = "WITH RECURSIVE walk AS (SELECT CAST(0 AS BIGINT) AS node, 0 AS hops UNION ALL SELECT a.v, w.hops + 1 FROM walk w JOIN {arcs} a ON a.u = w.node WHERE w.hops < 3) SELECT node, min(hops) AS hops FROM walk GROUP BY node"
+
+
+@query("sql_recursive_hops", o.sql(o.trade(), "SELECT * FROM (" + RECURSIVE.format(arcs="(SELECT DISTINCT u, v FROM arcs WHERE (v - u + 25) % 25 IN (1, 2))") + ")"))
+def _(spark, sf):
+    traded(spark, sf).arcs.filter("pmod(v - u, 25) IN (1, 2)").select("u", "v").distinct().createOrReplaceTempView("near_arcs")
+    return spark.sql(RECURSIVE.format(arcs="near_arcs"))
+
+
 @query("sql_udtf_route", "SELECT * FROM (VALUES (0, CAST(0 AS BIGINT), CAST(1 AS BIGINT), CAST(8000 AS BIGINT)), (1, 4, 2, 10000), (2, 3, 3, 18000)) v(hop, arc, node, arr)")
 def _(spark, sf):
     from ..sqlapi import register

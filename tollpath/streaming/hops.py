@@ -65,6 +65,21 @@ def sessions(obs: DataFrame, gap: str = "6 hours") -> DataFrame:
     return obs.groupBy(F.session_window("ts", gap).alias("s"), "who").agg(F.count("*").alias("n")).select("who", F.col("s.start").alias("start"), F.col("s.end").alias("end"), "n")
 
 
+def enriched(obs: DataFrame, zones: DataFrame) -> DataFrame:
+    """Observations with what a static table zones(place, ...) says of their place; streams and tables alike."""
+    return obs.join(zones, "place", "left")
+
+
+def matched(departures: DataFrame, arrivals: DataFrame, within: str = "6 hours") -> DataFrame:
+    """(who, dep_id, arr_id, dep, arr): each departure with the same one's arrivals in the time that follows; both may be streams.
+
+    The watermarks let either side's state go once no partner can come.
+    """
+    a = departures.select(F.col("who"), F.col("event_id").alias("dep_id"), F.col("ts").alias("dep")).withWatermark("dep", within)
+    b = arrivals.select(F.col("who").alias("who_b"), F.col("event_id").alias("arr_id"), F.col("ts").alias("arr")).withWatermark("arr", within)
+    return a.join(b, (F.col("who") == F.col("who_b")) & (F.col("arr") > F.col("dep")) & (F.col("arr") <= F.col("dep") + F.expr(f"INTERVAL {within}"))).select("who", "dep_id", "arr_id", "dep", "arr")
+
+
 def run_all(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Drive a stream over what is there now into a memory table (tests and replays)."""
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
