@@ -41,11 +41,11 @@ RANK_BITS, HASH_BITS = 7, 44
 #: A word that occurs more often is common; the bound on the list of a rare word.
 RARE = 1024
 #: Text bytes and lines of one numpy step.
-STEP, BLOCK = 1 << 20, 1 << 13
+STEP, BLOCK = 1 << 19, 1 << 13
 #: Lines that a task remembers, to post equal ones once.
 MEMORY = 100_000
 #: Rows of one step of the candidate search.
-CHUNK = 1 << 16
+CHUNK = 1 << 15
 WORD = U64((1 << RANK_BITS + HASH_BITS) - 1)
 LINES = "doc_id long, line_no int, d1 long, d2 long, parity binary, n int, keys array<long>, places array<int>"
 #: Parity bits of a line: 128, twice as many above the first of these sizes and four times above the second.
@@ -73,7 +73,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = (words_of(b"\n".join(batch.column("body").to_pylist()))[0] & U64(SKETCH - 1)).astype(np.uint32)
         held.append(cells)
         many += len(cells)
-        if many > CHUNK * 8:
+        if many > CHUNK * 16:
             add()
     add()
     parts = np.split(total.astype("<u4"), SLICES)
@@ -262,23 +262,27 @@ def _plausible(cols: dict[str, np.ndarray], a: np.ndarray, b: np.ndarray, percen
     a, b, n, m = a[some], b[some], n[some], m[some]
     long = (n == MOST) | (m == MOST)
     need = -(-percent * (n + m) // (100 + percent))
-    level = np.minimum(cols["level"][a], cols["level"][b])
-    odd = np.zeros(len(a), np.int64)
-    for k in range(3):
-        at, bits = (np.flatnonzero(level == k) if k or level.any() else slice(None)), cols[f"parity{k}"]
-        odd[at] = np.bitwise_count(bits[a[at]] ^ bits[b[at]]).sum(axis=1, dtype=np.int64)
-        if isinstance(at, slice):
-            break
+    # The fewest bits first, for all; then as many as both lines have.
+    odd = np.bitwise_count(cols["left"][a] ^ cols["left"][b]).astype(np.int64) + np.bitwise_count(cols["right"][a] ^ cols["right"][b])
     i, j = cols["place"][a], cols["place"][b]
-    ok = ((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long
-    return some[ok], odd[ok]
+    ok = np.flatnonzero(((odd <= n + m - 2 * need) & (np.minimum(i, j) + np.minimum(n - i, m - j) >= need)) | long)
+    some, odd = some[ok], odd[ok]
+    level = np.minimum(cols["level"][a[ok]], cols["level"][b[ok]])
+    if level.any():
+        a, b, most, long = a[ok], b[ok], (n + m - 2 * need)[ok], long[ok]
+        for k in (1, 2):
+            at = np.flatnonzero(level == k)
+            odd[at] = np.bitwise_count(cols[f"parity{k}"][a[at]] ^ cols[f"parity{k}"][b[at]]).sum(axis=1, dtype=np.int64)
+        ok = np.flatnonzero((odd <= most) | long)
+        some, odd = some[ok], odd[ok]
+    return some, odd
 
 
 def _candidates(percent: int, quota: int | None, heads: int):
     """Earlier lines that each line may match, among rows sorted by key.
 
     A line is held against the first `heads` lines of each of its keys and takes
-    the one whose parity is closest, or, with a quota, the first so many; where
+    the one whose parity is closest (the first that is close enough), or, with a quota, the first so many; where
     that leaves lines untried, `more` says so (with the line itself as its
     partner if it has none).  No more of a key is held.
     """
@@ -288,8 +292,9 @@ def _candidates(percent: int, quota: int | None, heads: int):
         first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(many), 0))
         got, later, earlier = np.zeros(many, np.int64), [], []
         best, which = np.full(many, 1 << 20), np.arange(many)
+        near = (100 - percent) * cols["n"] // (100 + percent)  # half of what may differ: such a partner will do
         rows, j = np.flatnonzero(cols["ask"]), 0
-        while j < heads and len(rows := rows[(rows - first[rows] > j) & (got[rows] < (quota or many))]):
+        while j < heads and len(rows := rows[(rows - first[rows] > j) & (best[rows] > near[rows] if quota is None else got[rows] < quota)]):
             ok, odd = _plausible(cols, rows, first[rows] + j, percent)
             x = rows[ok]
             got[x] += 1
@@ -300,7 +305,7 @@ def _candidates(percent: int, quota: int | None, heads: int):
                 later.append(x)
                 earlier.append(first[x] + j)
             j += 1
-        untried = cols["ask"] & ((np.arange(many) - first > heads) | (got > 1 if quota is None else got >= quota))
+        untried = cols["ask"] & ((np.arange(many) - first > heads) | ((got > 1) | (best <= near) if quota is None else got >= quota))
         alone = np.flatnonzero(untried & (got == 0))
         if quota is None:
             later, earlier = [np.flatnonzero(got)], [which[got > 0]]
@@ -327,7 +332,8 @@ def _candidates(percent: int, quota: int | None, heads: int):
         for batch in batches:
             cols = {c: np.asarray(batch.column(c)) for c in ("key", "doc_id", "line_no", "ask")}
             meta = np.asarray(batch.column("meta"))
-            cols |= {f"parity{k}": x for k, x in enumerate(folded(batch.column("parity")))} | {"n": meta >> 16, "place": meta & MOST, "level": np.searchsorted(MORE_BITS, meta >> 16)}
+            few, *more = folded(batch.column("parity"))
+            cols |= {"left": few[:, 0].copy(), "right": few[:, 1].copy()} | {f"parity{k}": x for k, x in enumerate(more, 1)} | {"n": meta >> 16, "place": meta & MOST, "level": np.searchsorted(MORE_BITS, meta >> 16)}
             held.append(cols)
             size += len(meta)
             if size >= CHUNK:
@@ -391,8 +397,8 @@ def line_links(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame
     # A class stands under its first line of the corpus, whichever of its lines a task read first.
     keyed = lines.filter(F.size("keys") > 0)
     moved = keep_hashed(keyed, firsts, "d1").join(firsts, ["d1", "d2"], "left").dropDuplicates(["d1", "d2"]).withColumn("f", F.coalesce("f", F.struct("doc_id", "line_no")))
-    moved = materialize(moved.select("f.doc_id", "f.line_no", *(c for c in lines.columns if c not in ("doc_id", "line_no"))), "moved")
-    posted = keep_hashed(keyed, firsts, "d1", rest=True).union(moved.select(*lines.columns))  # a line of a class of one is its first
+    moved = moved.select("f.doc_id", "f.line_no", "parity", "n", "keys", "places")
+    posted = materialize(keep_hashed(keyed, firsts, "d1", rest=True).select(*moved.columns).union(moved), "posted")  # a line of a class of one is its first
     meta = (F.col("n").cast("long") * 65536 + F.least(F.col("k.places"), F.lit(MOST))).alias("meta")
     every = posted.select("doc_id", "line_no", "parity", "n", F.explode(F.arrays_zip("keys", "places")).alias("k")).select(F.col("k.keys").alias("key"), "doc_id", "line_no", "parity", meta)
     pair, line = ["xd", "xl", "yd", "yl"], ["xd", "xl"]
