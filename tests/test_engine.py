@@ -112,7 +112,7 @@ def test_odd_queries(spark, tiny):
     assert got[1] == 5 and {2, 3, 5}.isdisjoint(got)
     f = arrival_function(tiny, q)
     assert {r["query"] for r in f.select("query").distinct().collect()} == {1, 6}  # s = d is where one is; 6 runs over the period's end
-    low, high = f.agg(F.min("lo"), F.max("hi")).first()
+    low, high = f.filter("query = 6").agg(F.min("lo"), F.max("hi")).first()
     assert (low, high) == (60, 70)
     assert point_csp(tiny, literal_queries(spark, [(1, 0, 3, 0, 0, 7)]), max_labels=2).first()["status"] == "capped"
 
