@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from ..functions.frames import lower_envelope, time_pieces, toll_pieces
 from ..model import LOCAL_ARCS, TDGraph, settle
+from .corridor import for_intervals
 from .interval import CANDIDATES, IntervalPlan, IntervalResult, group_by_path, groups_of, instant_groups, interval_query, path_functions, validate_points, within_budget
 from .kernel import SliceGraph
 from .point import point_csp
@@ -73,6 +74,8 @@ def bounded_breakpoints(graph: TDGraph, queries: DataFrame, kind: str = "time",
 
 def sliced_breakpoints(graph: TDGraph, queries: DataFrame, n: int, kind: str = "time", corridor: bool = True) -> DataFrame:
     """Possible breakpoints with the slice of the period that they lie in."""
+    if corridor:
+        graph = for_intervals(graph, queries)
     return bounded_breakpoints(graph, queries, kind, corridor).withColumn("slice", F.floor(F.pmod("t", F.lit(graph.period)) / (graph.period / n)).cast("int"))
 
 
@@ -81,6 +84,8 @@ def time_candidates(graph: TDGraph, queries: DataFrame, n: int = 12, kind: str =
 
     A breakpoint whose route leaves what its worker knows yields no candidate.
     """
+    if plan.corridor:
+        graph = for_intervals(graph, queries)
     if graph.arcs.count() > LOCAL_ARCS:
         raise ValueError("a slice holds every arc once; graphs of more arcs take the fragment form or the sequential one on frames")
     T = graph.period
@@ -119,12 +124,17 @@ def interval_time(graph: TDGraph, queries: DataFrame, n: int = 12, halo: str | i
     """All stages; revalidate=False is the plain union of what the slices keep."""
     queries = queries.filter("t1 <= t2")
     wide = queries.filter("s <> d AND t1 < t2")
-    ct, cw = (settle(time_candidates(graph, wide, n, k, halo, plan), "sliced") for k in ("time", "toll"))
+    near = for_intervals(graph, wide) if plan.corridor else graph
+    ct, cw = (settle(time_candidates(near, wide, n, k, halo, plan), "sliced") for k in ("time", "toll"))
     if revalidate:
-        return interval_query(graph, queries, plan, (ct.drop("slice"), cw.drop("slice")))
-    pt, pw = settle(sliced_validation(graph, ct, plan.dominance), "kept"), settle(sliced_validation(graph, cw, plan.toll_dominance), "kept")
-    groups = settle(groups_of(pt).union(groups_of(pw)).union(instant_groups(graph, queries, plan.engine)).dropDuplicates(["query", "grp"]), "groups")
-    pairs = settle(within_budget(path_functions(graph, queries, groups, plan.engine), queries, plan.strict_budget), "pairs")
+        return interval_query(graph, queries, plan, (ct.drop("slice"), cw.drop("slice")), near)
+    pt, pw = settle(sliced_validation(near, ct, plan.dominance), "kept"), settle(sliced_validation(near, cw, plan.toll_dominance), "kept")
+    extra = settle(instant_groups(graph, queries, plan.engine), "extra")
+    found = settle(groups_of(pt).union(groups_of(pw)).dropDuplicates(["query", "grp"]), "groups")
+    pairs = path_functions(near, queries, found.join(extra, ["query", "grp"], "left_anti"), plan.engine)
+    if not extra.isEmpty():
+        pairs = pairs.union(path_functions(graph, queries, extra, plan.engine))
+    pairs, groups = settle(within_budget(pairs, queries, plan.strict_budget), "pairs"), found.union(extra).dropDuplicates(["query", "grp"])
     return IntervalResult(ct, cw, pt, pw, pairs, settle(lower_envelope(pairs), "function"), groups)
 
 
