@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from tollpath.llm import registry
+from tollpath.llm import line_dedup, registry
 from tollpath.llm.decontaminate import find_contamination
 from tollpath.llm.language import LanguageModel, identify, language_stage, train
 from tollpath.llm.line_dedup import HASH_BITS, line_dedup_stage, postings, removed_lines
@@ -132,6 +132,28 @@ def test_line_dedup_with_many_near_copies_of_a_line(spark):
     assert {tuple(r) for r in gone.collect()} == brute_lines(docs)
 
 
+def test_line_dedup_tries_every_line_of_a_key_without_listing_pairs(spark, monkeypatch):
+    """Lines that are close to many and match few: links stay below one a line, steps and blocks cut a key anywhere."""
+    rng = random.Random(6)
+    base = [f"b{k}" for k in range(30)]
+    lines = []
+    for k in range(900):
+        x = base.copy()
+        for _ in range(rng.choice([2, 3, 3, 4, 4])):
+            x[rng.randrange(30)] = f"z{rng.randrange(400)}"
+        lines.append(" ".join(x))
+    docs = spark.createDataFrame([(k, "\n".join(lines[k * 20 : k * 20 + 20])) for k in range(45)], "doc_id long, text string")
+    want = brute_lines(docs)
+    for chunk, rare, askers in ((1 << 15, 1024, 1 << 16), (64, 4, 1 << 16), (64, 4, 7)):
+        monkeypatch.setattr(line_dedup, "CHUNK", chunk)
+        monkeypatch.setattr(line_dedup, "RARE", rare)
+        monkeypatch.setattr(line_dedup, "ASKERS", askers)
+        _, _, links = line_dedup.line_links(docs)
+        links = links.collect()
+        assert len(links) == len({(r["xd"], r["xl"]) for r in links}) <= 900
+        assert {tuple(r) for r in line_dedup.removed_lines(docs)[1].collect()} == want
+
+
 @pytest.mark.parametrize("files", [1, 3])
 def test_line_classes_stand_under_their_first_line_in_any_order(spark, tmp_path, files):
     rng = random.Random(11)
