@@ -5,7 +5,7 @@ import pytest
 
 from tollpath.plans import registry as reg
 
-NAMES = ["brute_force"]
+NAMES = ["brute_force", "candidates_tiny"]
 
 
 @pytest.mark.parametrize("name", NAMES)
