@@ -5,7 +5,7 @@ import pytest
 
 from tollpath.plans import registry as reg
 
-NAMES = ["brute_force", "candidates_tiny", "fig_latest_departure", "prune_counterexample", "split_interval"]
+NAMES = ["brute_force", "candidates_tiny", "fig_latest_departure", "prune_counterexample", "split_interval", "sample_times"]
 
 
 @pytest.mark.parametrize("name", NAMES)
