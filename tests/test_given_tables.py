@@ -5,7 +5,7 @@ import pytest
 
 from tollpath.plans import registry as reg
 
-NAMES = ["brute_force", "candidates_tiny", "fig_latest_departure", "prune_counterexample", "split_interval", "sample_times", "sql_udf_eval"]
+NAMES = ["brute_force", "candidates_tiny", "fig_latest_departure", "prune_counterexample", "split_interval", "sample_times", "sql_udf_eval", "sql_udtf_route"]
 
 
 @pytest.mark.parametrize("name", NAMES)
