@@ -154,6 +154,24 @@ def test_line_dedup_tries_every_line_of_a_key_without_listing_pairs(spark, monke
         assert {tuple(r) for r in line_dedup.removed_lines(docs)[1].collect()} == want
 
 
+def test_line_dedup_moves_no_text_and_only_sets_that_may_match(spark, monkeypatch):
+    """Sets are taken where texts are read, and a line that asks again brings those it may match, not all of its key."""
+    rng = random.Random(8)
+    lines = [" ".join(["common", *(f"w{rng.randrange(40)}" for _ in range(12))]) for _ in range(400)]
+    docs = spark.createDataFrame([(k, "\n".join(lines[k * 20 : k * 20 + 20])) for k in range(20)], "doc_id long, text string")
+    made, keep = [], line_dedup.materialize
+
+    def spy(df, name):
+        made.append((name, df._jdf.queryExecution().executedPlan().toString(), keep(df, name)))
+        return made[-1][2]
+
+    monkeypatch.setattr(line_dedup, "materialize", spy)
+    assert {tuple(r) for r in removed_lines(docs)[1].collect()} == brute_lines(docs)
+    sets = [(plan, df.count()) for name, plan, df in made if name == "sets"]
+    assert sets and all("Exchange" not in plan for plan, _ in sets)
+    assert all(n < 200 for _, n in sets[1:])
+
+
 @pytest.mark.parametrize("files", [1, 3])
 def test_line_classes_stand_under_their_first_line_in_any_order(spark, tmp_path, files):
     rng = random.Random(11)
