@@ -56,3 +56,15 @@ def test_no_distance_of_pairs_is_kept(spark, monkeypatch):
     rows = g.arcs.select("arc", "u", "v").orderBy("arc").collect()
     want = brute(*(np.array([r[c] for r in rows]) for c in ("u", "v")), np.ones(len(rows)), range(3))
     assert {r["arc"]: r["score"] for r in got} == pytest.approx({r["arc"]: s for r, s in zip(rows, want) if s})
+
+
+def test_a_net_of_prices_has_its_own_limit(spark, monkeypatch):
+    """A graph whose functions are too many for a worker: prices alone fit, so no distances of pairs are written."""
+    g = gr.literal_graph(spark, gr.SPLIT[1], gr.SPLIT[0])
+    nodes = g.arcs.selectExpr("u AS node").distinct()
+    want = {r["arc"]: r["score"] for r in search.edge_betweenness(g, nodes, "hi_time").collect()}
+    monkeypatch.setattr(search, "LOCAL_ARCS", 0)
+    monkeypatch.setattr(search, "static_shortest", None)
+    assert not search.fits_worker(g)
+    got = {r["arc"]: r["score"] for r in search.edge_betweenness(g, nodes, "hi_time").collect()}
+    assert got == want and len(want) == 8
