@@ -68,3 +68,15 @@ def test_a_net_of_prices_has_its_own_limit(spark, monkeypatch):
     assert not search.fits_worker(g)
     got = {r["arc"]: r["score"] for r in search.edge_betweenness(g, nodes, "hi_time").collect()}
     assert got == want and len(want) == 8
+
+
+def test_sources_are_dealt_to_many_tasks(spark):
+    """As many shuffle partitions as tasks: the exchange of the sources' distinct() must not replace the dealing."""
+    g = gr.literal_graph(spark, gr.SPLIT[1], gr.SPLIT[0])
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", max(8, spark.sparkContext.defaultParallelism * 2))
+    try:
+        plan = search.edge_betweenness(g, g.arcs.selectExpr("u AS node").distinct(), "hi_time")._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert "REPARTITION_BY_NUM" in plan
